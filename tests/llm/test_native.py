@@ -1,0 +1,139 @@
+import hashlib
+import random
+import re
+from collections import Counter
+
+import pytest
+from pyspark.sql import functions as F
+
+from growcp.llm import entries, mixing, pii, quality_rules, sharding
+
+SMALL = "/root/testdata/sf0.001"
+ODD = [
+    None, "", " \n ", "one", "a b c a b c", "x@y", "a@b.com.x@y.org", "a@b.c_d@e.f", "mail me: jo.x+1@ex-1.co.uk.", "1.2.3.4.5.6.7.8", "300.1.1.1 and 010.001.0.255",
+    "card 4111 1111 1111 1111 or 4111-1111-1111-1112", "4111111111111111 5500005555555559x6", "+1 (555) 123-4567 or +49 ((((( 1", "call 555-123-4567 now", "IBAN GB82 WEST 1234 5698 7654 32 ok",
+    "ssn 123-45-6789", "😀 a@b.cc 😀 +12345678 9", "x" * 50000 + "@", "1." * 20000, "a." * 20000 + "@" + "b." * 20000 + "c", "\n".join(["same line"] * 30), "word " * 20000, "1 2 " * 9,
+]
+
+
+def frame(spark):
+    rows = [(i if i != 4 else None, t, None if i % 5 == 0 else f"s{i % 3}", "x", i) for i, t in enumerate(ODD)]
+    rows += [(100, "a b c", "s1", "x", 1)] * 3
+    return spark.createDataFrame(rows, "doc_id long, text string, source string, kind string, spans int")
+
+
+def brute_spans(t):
+    kinds = {
+        "email": (r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", lambda m: True),
+        "ip": (r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", lambda m: all(int(x) <= 255 for x in m.split("."))),
+        "card": (r"[0-9]([\x20-]?[0-9])+", lambda m: 16 <= len(d := re.sub("[^0-9]", "", m)) <= 19 and sum(sum(divmod(int(c) * (1 + i % 2), 10)) for i, c in enumerate(d[::-1])) % 10 == 0),
+        "phone": (r"\+[0-9][\x20().0-9-]+[0-9]", lambda m: 8 <= len(re.sub("[^0-9]", "", m)) <= 15),
+    }
+    return [(k, m.start(), m.end()) for k, (p, ok) in kinds.items() for m in re.finditer(p, t) if ok(m[0])]
+
+
+def test_pii_base_spans(spark):
+    docs = frame(spark).where("doc_id is null or doc_id not in (18, 20)").select("doc_id", "text").union(spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text"))
+    got = pii.find(docs, [F.col("text"), F.col("doc_id")]).collect()
+    assert len(got) == docs.count()
+    for r in got:
+        assert [(s.kind, s.start, s.end) for s in r.base_spans] == brute_spans(r.text or ""), r.text
+        assert {(s.kind, s.start, s.end) for s in r.base_spans} <= {(s.kind, s.start, s.end) for s in r.spans}
+
+
+def test_pii_added_kinds_long_texts_and_redaction(spark):
+    got = {r.doc_id: r for r in pii.find(frame(spark), [F.col("doc_id"), F.col("text")]).collect()}
+    assert [s.kind for s in got[15].spans] == ["iban"]
+    assert [s.kind for s in got[16].spans] == ["id_number"]
+    assert [s.kind for s in got[14].spans] == ["local_phone"]
+    assert len(got[20].base_spans) == 1 and got[20].base_spans[0].start == 0
+    cut = {r.doc_id: r.t for r in pii.find(frame(spark), [F.col("doc_id"), F.col("text")]).select("doc_id", pii.redacted(F.col("text"), F.col("spans")).alias("t")).collect()}
+    assert cut[8] == "mail me: [EMAIL]." and cut[0] is None and cut[17] == "😀 [EMAIL] 😀 [PHONE]"
+    assert pii.find(frame(spark).limit(0), [F.col("doc_id")]).count() == 0
+
+
+def test_pii_query_digest(spark):
+    texts = {r.doc_id: r.text for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect()}
+    for r in entries.op4_pii(spark, SMALL).collect():
+        spans = brute_spans(texts[r.doc_id] or "")
+        assert r.base_sha256 == hashlib.sha256(",".join(f"{k}:{a}:{b}" for k, a, b in spans).encode()).hexdigest()
+        assert r.n_card == sum(k == "card" for k, _, _ in spans)
+
+
+def brute_stats(t):
+    ws = re.findall(r"[^\x20\x09-\x0D]+", t)
+    seen = Counter(zip(ws, ws[1:], ws[2:]))
+    covered = {i + j for i in range(len(ws) - 2) if seen[tuple(ws[i : i + 3])] > 1 for j in range(3)}
+    lines = [x for x in t.split("\n") if re.search(r"[^\x20\x09-\x0D]", x)]
+    return len(ws), sum(map(len, ws)), len(re.findall(r"[#*$%&|<>]", t)), len(lines) - len(set(lines)), len(covered)
+
+
+def test_quality_statistics(spark):
+    docs = frame(spark).select("doc_id", "text").union(spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text"))
+    for r in quality_rules.statistics(docs, "text", [F.col("text")]).collect():
+        assert (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) == brute_stats(r.text or ""), (r.text or "")[:50]
+
+
+def test_quality_rules_learn_and_keep(spark):
+    sf = "/root/testdata/sf0.01"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    rules = quality_rules.fit(docs, labels)
+    assert rules
+    judged = quality_rules.judge(docs, rules, [F.col("doc_id")]).join(labels, "doc_id").where("not base_failed").collect()
+    good = [r for r in judged if r.quality == 1]
+    bad = [r for r in judged if r.quality == 0]
+    assert sum(r.kept for r in good) >= 0.98 * len(good)
+    assert sum(not r.kept for r in bad) >= 0.8 * len(bad)
+    assert quality_rules.fit(docs, labels.limit(0)) == []
+    assert quality_rules.judge(frame(spark).limit(0), rules, [F.col("doc_id")]).count() == 0
+
+
+def test_shards_near_equal_and_gapless(spark):
+    for docs, shards in ((spark.read.parquet("/root/testdata/sf0.01/documents.parquet"), 8), (frame(spark), 3), (frame(spark).limit(0), 8)):
+        rows = sharding.shard_documents(docs, shards=shards).collect()
+        assert len(rows) == docs.count()
+        by = Counter()
+        slots = {}
+        for r in rows:
+            by[r.shard] += r.size
+            slots.setdefault(r.shard, []).append(r.slot)
+        assert all(sorted(x) == list(range(len(x))) for x in slots.values())
+        if rows:
+            assert max(by.values()) - min(by.get(s, 0) for s in range(shards)) <= 4 * max(r.size for r in rows)
+    assert len({r.shard for r in sharding.shard_documents(spark.read.parquet("/root/testdata/sf0.01/documents.parquet"), target_bytes=500_000).collect()}) == 5
+
+
+def test_targets_water_filling():
+    got = mixing.targets({"a": 10, "b": 100, None: 1000})
+    assert got["a"] == 30 and got["b"] == 300 and abs(sum(got.values()) - 1110) < 1e-6
+
+
+def test_pivot_keeps_the_sum():
+    import numpy as np
+
+    rng = np.random.default_rng(3)
+    size, part = rng.integers(1, 900, 500).astype(float), np.full(500, 0.37)
+    out = mixing.pivot(size, part, rng.random(500))
+    assert ((out > 0) & (out < 1)).sum() <= 1
+    assert abs((size * out).sum() - (size * part).sum()) < 1e-6
+
+
+@pytest.mark.parametrize("bucket_rows, fan_in", [(2048, 256), (7, 3)])
+def test_mix_meets_targets(spark, monkeypatch, bucket_rows, fan_in):
+    monkeypatch.setattr(mixing, "BUCKET_ROWS", bucket_rows)
+    monkeypatch.setattr(mixing, "FAN_IN", fan_in)
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rows = mixing.mix(docs).collect()
+    assert sorted(r.doc_id for r in rows) == sorted(r.doc_id for r in docs.select("doc_id").collect())
+    taken, goal, most = Counter(), {}, Counter()
+    for r in rows:
+        assert 0 <= r.copies <= 3
+        taken[r.source] += r.copies * r.size
+        goal[r.source], most[r.source] = r.target, max(most[r.source], r.size)
+    assert all(abs(taken[s] - goal[s]) <= most[s] for s in goal)
+    assert sorted(map(tuple, rows)) == sorted(map(tuple, mixing.mix(docs).collect()))
+
+
+def test_mix_odd_rows(spark):
+    assert mixing.mix(frame(spark)).count() == frame(spark).count()
+    assert mixing.mix(frame(spark).limit(0)).count() == 0
