@@ -16,6 +16,27 @@ from growcp.session import ship_package
 SLICE_BYTES = 4 << 20
 
 
+class Memo(dict):
+    """Remembered results of a function of a word. Two generations: when the young one is full it becomes the
+    old one, and what is asked for again moves back; so common words stay and memory is bounded."""
+
+    def __init__(self, make: Callable, most: int):
+        super().__init__()
+        self.make, self.half, self.old = make, most // 2, {}
+
+    def __missing__(self, word):
+        found = self.old.get(word)
+        if found is None:
+            found = self.make(word)
+            if len(word) > 256:
+                return found
+        if len(self) >= self.half:
+            self.old = dict(self)
+            self.clear()
+        self[word] = found
+        return found
+
+
 def slices(batch: pa.RecordBatch, text_index: int = 1) -> Iterator[pa.RecordBatch]:
     """Cut a batch where its text column passes ``SLICE_BYTES``."""
     lengths = pc.fill_null(pc.binary_length(batch.column(text_index)), 0).to_pylist()

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql.types import BinaryType, LongType, StructField, StructType
 
-from growcp.llm.arrow_rows import map_texts
+from growcp.llm.arrow_rows import Memo, map_texts
 
 #: Distinct space-led words whose ids a worker keeps; beyond it the cache starts anew.
 CACHE_WORDS = 600_000
@@ -78,7 +78,7 @@ class ByteBpe:
         texts = [self.pieces.id_to_piece(i) for i in range(size)]
         self.whole = {t: i for i, t in enumerate(texts)}
         self.bytes_of = [t.translate(back).encode("latin-1") for t in texts]
-        self.known: dict[str, bytes] = {}
+        self.known = Memo(self._encode_word, CACHE_WORDS)
 
     @classmethod
     def opened(cls, model: bytes, pattern: str) -> "ByteBpe":
@@ -104,17 +104,7 @@ class ByteBpe:
         The pattern never joins a white-space run's end (but for one space) with what stands before it, so
         words led by at most one space are encoded apart and remembered.
         """
-        known = self.known
-        if len(known) > CACHE_WORDS:
-            known.clear()
-        words = _WORDS.findall(text)
-        for w in [w for w in set(words) if w not in known]:
-            known[w] = self._encode_word(w)
-        ids = b"".join(map(known.__getitem__, words))
-        if len(words) and max(map(len, words)) > 4096:
-            for w in [w for w in known if len(w) > 4096]:
-                del known[w]
-        return ids
+        return b"".join(map(self.known.__getitem__, _WORDS.findall(text)))
 
     def decode(self, ids: bytes) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, np.frombuffer(ids, dtype="<u4").tolist()))

@@ -21,11 +21,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import BinaryType, LongType, StructField, StructType
 
-from growcp.llm.arrow_rows import map_texts
+from growcp.llm.arrow_rows import Memo, map_texts
 
 #: Distinct words and piece pairs that a worker remembers; beyond it the cache starts anew.
 CACHE_WORDS = 500_000
 CACHE_PAIRS = 1_000_000
+#: Characters of a word whose table is shared, and how many such tables are remembered.
+HEAD, CACHE_HEADS = 6, 100_000
 _SPACE = "▁"
 _CUT = re.compile(f"{_SPACE}+[^{_SPACE}]*")
 _OPEN: dict[str, "PrefixCounter"] = {}
@@ -52,14 +54,19 @@ class PrefixCounter:
         self.raw = sentencepiece.SentencePieceProcessor(model_proto=proto.SerializeToString())
         self.longest = max(map(len, plain))
         self.plain = set(plain)
-        whole = self.raw.encode(plain, out_type=str)
-        self.valid = {p for p, found in zip(plain, whole) if found == [p]}
-        self.pairs: dict[tuple[str, str], bool] = {}
+        self.pieces = [p for p, found in zip(plain, self.raw.encode(plain, out_type=str)) if found == [p]]
+        self.valid = {p: k for k, p in enumerate(self.pieces)}
+        self.reach: dict[str, int] = {}
+        for p in self.pieces:
+            self.reach[p[-3:]] = max(len(p), self.reach.get(p[-3:], 0))
+        self.pairs: dict[int, bool] = {}
         self.runs = [0, *(len(self.raw.encode(_SPACE * j)) for j in range(1, 97))]
         self.period = max(n for n in range(1, 17) if _SPACE * n in self.plain)
         if any(self.runs[j] != self.runs[j - self.period] + 1 for j in range(self.period + 1, 97)):
             raise ValueError("runs of spaces do not merge with the expected period")
-        self.known: dict[str, tuple[bytes, int]] = {}
+        self.known = Memo(self._chunk, CACHE_WORDS // 4)
+        self.spaced = Memo(lambda word: self._chunk(_SPACE + word), CACHE_WORDS)
+        self.heads = Memo(self._head, CACHE_HEADS)
 
     @classmethod
     def opened(cls, model: bytes) -> "PrefixCounter":
@@ -75,73 +82,86 @@ class PrefixCounter:
         over = -(-(n - len(self.runs) + 1) // self.period)
         return self.runs[n - over * self.period] + over
 
-    def _fits(self, left: str, right: str) -> bool:
-        ok = self.pairs.get((left, right))
-        if ok is None:
-            if len(self.pairs) > CACHE_PAIRS:
-                self.pairs.clear()
-            ok = self.pairs[left, right] = self.raw.encode(left + right, out_type=str) == [left, right]
+    def _fits(self, code: int) -> bool:
+        """Whether two pieces (numbers in one code) stay apart when what they spell is encoded."""
+        pair = [self.pieces[k] for k in divmod(code, len(self.pieces))]
+        if len(self.pairs) > CACHE_PAIRS:
+            self.pairs.clear()
+        ok = self.pairs[code] = self.raw.encode("".join(pair), out_type=str) == pair
         return ok
 
-    def _word(self, word: str) -> tuple[list[int], list[bool]]:
-        """Counts at the prefixes 1..n of a space-led word; at each whether the space stands alone as first piece."""
-        counts, last, alone = [0], [""], [True]
-        valid, pairs, longest = self.valid, self.pairs, self.longest
-        for end in range(1, len(word) + 1):
-            for start in range(max(0, end - longest), end):
-                piece = word[start:end]
-                if piece in valid:
+    def _extend(self, word: str, counts: list[int], last: list[int], back: list[int]) -> None:
+        """Fill the table on to the end of the word: per prefix its count, its last piece (-1: none, bytes) and
+        where that piece starts."""
+        find, pairs, reach, size = self.valid.get, self.pairs, self.reach.get, len(self.pieces)
+        for end in range(len(counts), len(word) + 1):
+            start = end - reach(word[end - 3 : end], 2) if end > 2 else 0
+            for start in range(start if start > 0 else 0, end):
+                piece = find(word[start:end])
+                if piece is not None:
                     before = last[start]
-                    if start and before is not None:
-                        fits = pairs.get((before, piece))
-                        if not (self._fits(before, piece) if fits is None else fits):
+                    if before >= 0:
+                        code = before * size + piece
+                        if not (pairs[code] if code in pairs else self._fits(code)):
                             continue
                     counts.append(counts[start] + 1)
                     last.append(piece)
-                    alone.append(alone[start] if start else piece == _SPACE)
+                    back.append(start)
                     break
             else:
                 counts.append(counts[end - 1] + len(word[end - 1].encode()))
-                last.append(None)
-                alone.append(alone[end - 1] if end > 1 else False)
-        return counts[1:], alone[1:]
-
-    def _chunk(self, chunk: str, first: bool) -> tuple[bytes, int]:
-        """Changes of the count at each character of a chunk, one signed byte each; the chunk's count."""
+                last.append(-1)
+                back.append(end - 1)
+
+    def _head(self, head: str) -> tuple[list[int], list[int], list[int]]:
+        table = [0], [-1], [0]
+        self._extend(head, *table)
+        return table
+
+    def _word(self, word: str) -> tuple[list[int], list[int]]:
+        """Counts at the prefixes 0..n of a space-led word, and where the last piece of each starts. Words share
+        the tables of their first characters."""
+        if len(word) <= HEAD:
+            counts, _, back = self._head(word)
+            return counts, back
+        counts, last, back = (x.copy() for x in self.heads[word[:HEAD]])
+        self._extend(word, counts, last, back)
+        return counts, back
+
+    def _chunk(self, chunk: str, first: bool = False) -> bytes:
+        """Changes of the count at each character of a chunk, one signed byte each."""
         word = chunk.lstrip(_SPACE)
         spaces = len(chunk) - len(word)
         if spaces == 1 and not first:
             counts = self._word(chunk)[0]
-        else:
-            counts = [self._run(j) for j in range(1, spaces + 1)]
-            if word:
-                inner, alone = self._word((_SPACE if spaces else "") + word)
-                for c, a in zip(inner[1:] if spaces else inner, alone[1:] if spaces else alone):
-                    counts.append(c if not spaces else c - 1 + self._run(spaces) if a else c + self._run(spaces - 1))
-            if first and self.prefix:
-                counts = counts[1:]
-        return bytes([(b - a) & 0xFF for a, b in zip([0, *counts], counts)]), (counts[-1] if counts else 0)
+            return bytes([(b - a) & 0xFF for a, b in zip(counts, counts[1:])])
+        counts = [self._run(j) for j in range(1, spaces + 1)]
+        if word:
+            led = (_SPACE if spaces else "") + word
+            inner, back = self._word(led)
+            alone = [False] * len(inner)  # whether the space is the first piece, by itself
+            for end in range(1, len(inner)):
+                alone[end] = alone[back[end]] if back[end] else led[:end] == _SPACE
+            for c, a in zip(inner[1 + bool(spaces) :], alone[1 + bool(spaces) :]):
+                counts.append(c if not spaces else c - 1 + self._run(spaces) if a else c + self._run(spaces - 1))
+        if first and self.prefix:
+            counts = counts[1:]
+        return bytes([(b - a) & 0xFF for a, b in zip([0, *counts], counts)])
 
     def changes(self, text: str) -> tuple[bytes, int]:
         """Per code point of ``text`` the change of the count of the prefix ending there; the whole count."""
         if not text:
             return b"", 0
-        known = self.known
-        if len(known) > CACHE_WORDS:
-            known.clear()
+        if self.prefix and text[0] != " " and "  " not in text and _SPACE not in text:
+            first, *rest = text.split(" ")
+            found = self._chunk(_SPACE + first, True) + b"".join(map(self.spaced.__getitem__, rest))
+            return found, int(np.frombuffer(found, dtype=np.int8).sum(dtype=np.int64))
         normal = self.prefix + text.replace(" ", _SPACE)
         head = "" if normal[0] == _SPACE else re.match(f"[^{_SPACE}]*", normal)[0]
         chunks = _CUT.findall(normal, len(head))
-        if head:
-            found = [self._chunk(head, False)]
-        else:
-            found, chunks = [self._chunk(chunks[0], True)], chunks[1:]
-        for c in [c for c in set(chunks) if c not in known]:
-            known[c] = self._chunk(c, False)
-        found += map(known.__getitem__, chunks)
-        for c in [c for c in set(chunks) if len(c) > 4096]:
-            del known[c]
-        return b"".join(x for x, _ in found), sum(n for _, n in found)
+        start = self._chunk(head) if head else self._chunk(chunks.pop(0), True)
+        found = start + b"".join(map(self.known.__getitem__, chunks))
+        return found, int(np.frombuffer(found, dtype=np.int8).sum(dtype=np.int64))
 
 
 def prefix_counts(df: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
