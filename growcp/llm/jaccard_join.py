@@ -12,7 +12,8 @@ class, and classes are joined:
    shortest inverted lists are merged by counting, the longest are probed by binary search for the candidates
    that remain, and those that reach the overlap link. Classes that are connected already are not compared.
    Large clusters are first joined in random blocks, twice; what then lies outside a cluster's largest
-   component is joined with all blocks.
+   component is joined with all blocks. Before that, large clusters are clustered anew by themselves, with a
+   table that counts only their shingles, which takes apart what met by chance.
 
 Nothing is capped: a shingle, a class or a cluster that holds a third of all texts is split, not dropped.
 
@@ -33,17 +34,27 @@ from pyspark.sql import functions as F
 
 from growcp.llm.arrow_rows import slices
 from growcp.llm.components import components
-from growcp.llm.shingle_sets import set_keys, shingle_sets
+from growcp.llm.shingle_sets import mix, set_keys, shingle_sets
 from growcp.session import ship_package, stage
 
 #: A link needs 100 * intersection >= SHARE * union.
 SHARE = 75
 #: Hashed counters of shingles (fixed, whatever the input), and counters in a row of the table.
-COUNTERS, STRIP = 1 << 21, 1 << 16
+COUNTER_BITS = 23
+COUNTERS, STRIP = 1 << COUNTER_BITS, 1 << 18
+#: Shingles gathered before they are counted at once.
+COUNTED = 4 << 20
 #: Groups of shingles that travel together.
 GROUPS = 512
-#: Classes joined in one block; bytes of packed postings and of texts that a task should get.
-BLOCK, POSTING_BYTES, TEXT_BYTES = 1024, 16 << 20, 8 << 20
+#: Bytes of packed postings that a task should get.
+POSTING_BYTES = 16 << 20
+#: A cluster with more classes or shingles is large and joined in random blocks of at most so many.
+LARGE, LARGE_SHINGLES = 1024, 1 << 20
+BLOCK, BLOCK_SHINGLES = 128, 1 << 18
+#: Classes of a block where blocks are joined with each other; shingles of blocks that are joined at a time.
+ACROSS, JOINED = 512, 1 << 20
+#: Times that large clusters are clustered anew among themselves, with counters of their own.
+REFINED = 2
 #: Rows (of three longs) up to which the members of clusters are broadcast to the scan of texts.
 BROADCAST_ROWS = 400_000
 _POSTING = np.dtype([("t", "<u4"), ("k", "<i8"), ("n", "<u4")])
@@ -60,21 +71,28 @@ def _texts(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 def _measure(batches):
     """Rows (doc_id, n, k) of texts, then rows (strip, counts) of the counters that this task has filled."""
-    counts = np.zeros(COUNTERS, dtype=np.int64)
+    counts = np.zeros(COUNTERS, dtype=np.int32)
     names = ["doc_id", "n", "k", "strip", "counts"]
     types = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
+    held, waiting = [], 0
     for batch in batches:
         for part in slices(batch):
             hashes, ends = shingle_sets(part.column(1))
             n = np.diff(ends)
-            counts += np.bincount((hashes >> np.uint64(64 - 21)).astype(np.int64), minlength=COUNTERS)
+            held.append((hashes >> np.uint64(64 - COUNTER_BITS)).astype(np.int32))
+            waiting += len(hashes)
+            if waiting > COUNTED:
+                counts += np.bincount(np.concatenate(held), minlength=COUNTERS).astype(np.int32)
+                held, waiting = [], 0
             keys = pa.array(set_keys(hashes, ends), mask=n == 0)
             none = [pa.nulls(len(n), t) for t in types[3:]]
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n), keys, *none], names=names)
+    if held:
+        counts += np.bincount(np.concatenate(held), minlength=COUNTERS).astype(np.int32)
     for s in range(COUNTERS // STRIP):
         strip = counts[s * STRIP : (s + 1) * STRIP]
         if strip.any():
-            packed = zlib.compress(np.minimum(strip, 65535).astype("<u2").tobytes(), 1)
+            packed = zlib.compress(np.minimum(strip, 255).astype(np.uint8).tobytes(), 1)
             yield pa.RecordBatch.from_arrays([pa.nulls(1, t) for t in types[:3]] + [pa.array([s], pa.int32()), pa.array([packed], pa.binary())], names=names)
 
 
@@ -82,27 +100,28 @@ def _add_strips(batches):
     sums: dict[int, np.ndarray] = {}
     for b in batches:
         for s, c in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-            got = np.frombuffer(zlib.decompress(c), dtype="<u2").astype(np.int64)
+            got = np.frombuffer(zlib.decompress(c), dtype=np.uint8).astype(np.int64)
             sums[s] = sums[s] + got if s in sums else got
     for s, x in sums.items():
         level = np.minimum(255, 8 * np.log2(x + 1)).astype(np.uint8)
         yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([level.tobytes()], pa.binary())], names=["strip", "counts"])
 
 
-def _postings(level):
-    """Packed postings of the rarest shingles of each text, by group of shingles."""
+def _postings(level, clustered: bool):
+    """Packed postings of the rarest shingles of each text, by group of shingles; apart by cluster if there is one."""
 
     def run(batches):
         rank = np.frombuffer(level.value, dtype=np.uint8)
-        sent: set[int] = set()
+        sent: set[tuple[int, int]] = set()
         for batch in batches:
             for part in slices(batch, 0):
                 hashes, ends = shingle_sets(part.column(0))
                 n, keys = np.diff(ends), set_keys(hashes, ends)
+                salts = part.column(1).to_numpy() if clustered else np.zeros(len(n), dtype=np.int64)
                 picked, owner = [], []
-                order_key = rank[(hashes >> np.uint64(64 - 21)).astype(np.int64)]
+                order_key = rank[(hashes >> np.uint64(64 - COUNTER_BITS)).astype(np.int64)]
                 for i in np.flatnonzero(n):
-                    if (key := int(keys[i])) in sent:
+                    if (key := (int(keys[i]), int(salts[i]))) in sent:
                         continue
                     if len(sent) < 2_000_000:
                         sent.add(key)
@@ -113,6 +132,8 @@ def _postings(level):
                 if not picked:
                     continue
                 h, who = np.concatenate(picked), np.concatenate(owner)
+                if clustered:
+                    h = mix(h ^ mix(salts[who].view(np.uint64)))
                 post = np.empty(len(h), dtype=_POSTING)
                 post["t"], post["k"], post["n"] = (h >> np.uint64(9)) & np.uint64(0xFFFFFFFF), keys[who], n[who]
                 group = (h & np.uint64(GROUPS - 1)).astype(np.int64)
@@ -241,34 +262,69 @@ def joined(sets: list[np.ndarray]) -> np.ndarray:
 
 
 def _verify(batches):
-    sets, keys = [], []
+    """Links inside each (cluster, block), whose rows come one after another; small ones are joined together."""
+    sets: dict[int, np.ndarray] = {}
+    held, last = 0, None
+
+    def flush():
+        keys = np.array(sorted(sets), dtype=np.int64)
+        return _links_of(keys, joined([sets[k] for k in keys.tolist()]))
+
     for b in batches:
         for part in slices(b):
             hashes, ends = shingle_sets(part.column(1))
-            wanted = part.column(0).to_pylist()
+            wanted, at = part.column(0).to_pylist(), list(zip(part.column(2).to_pylist(), part.column(3).to_pylist()))
             got = set_keys(hashes, ends)
             for i, k in enumerate(wanted):
-                if ends[i + 1] > ends[i] and int(got[i]) == k:
-                    sets.append(hashes[ends[i] : ends[i + 1]])
-                    keys.append(k)
-    if not keys:
-        return
-    unique, at = np.unique(np.array(keys, dtype=np.int64), return_index=True)
-    yield _links_of(unique, joined([sets[i] for i in at]))
-
-
-def _blocks(size: str):
-    return F.ceil(F.col(size) / BLOCK).cast("long")
+                if at[i] != last and held > JOINED:
+                    yield flush()
+                    sets, held = {}, 0
+                last = at[i]
+                if ends[i + 1] > ends[i] and int(got[i]) == k and k not in sets:
+                    sets[k] = hashes[ends[i] : ends[i + 1]].copy()
+                    held += len(sets[k])
+    if sets:
+        yield flush()
+
+
+def _near(members: DataFrame, docs: DataFrame) -> DataFrame:
+    """Texts of members (doc_id, k, ..), which are broadcast only up to a bound."""
+    known = members.withColumnRenamed("doc_id", "member")
+    few = members.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+    return docs.join(F.broadcast(known) if few else known, F.col("doc_id") == F.col("member"))
 
 
 def _join_blocks(members: DataFrame, docs: DataFrame) -> DataFrame:
     """Verified links (a, b) between classes of one (cluster, block); members: doc_id, k, cluster, block."""
-    rows = members.count()
-    known = members.withColumnRenamed("doc_id", "member")
-    read = docs.join(F.broadcast(known) if rows <= BROADCAST_ROWS else known, F.col("doc_id") == F.col("member"))
-    parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), rows // (4 * BLOCK))
-    dealt = read.select("k", "text", "cluster", "block").repartition(parts, "cluster", "block")
-    return stage(dealt.select("k", "text").mapInArrow(_verify, "a long, b long"), "links")
+    parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), members.count() // 2048)
+    dealt = _near(members, docs).select("k", "text", "cluster", "block").repartition(parts, "cluster", "block").sortWithinPartitions("cluster", "block")
+    return stage(dealt.mapInArrow(_verify, "a long, b long"), "links")
+
+
+def _table(seen: DataFrame) -> np.ndarray:
+    """Levels of the counters, from the strips that tasks have filled; of fixed size."""
+    strips = seen.where("strip is not null").select("strip", "counts").repartition(COUNTERS // STRIP, "strip").mapInArrow(_add_strips, "strip int, counts binary").collect()
+    level = np.zeros(COUNTERS, dtype=np.uint8)
+    for r in strips:
+        level[r.strip * STRIP : (r.strip + 1) * STRIP] = np.frombuffer(r.counts, dtype=np.uint8)
+    return level
+
+
+def _chained(texts: DataFrame, level: np.ndarray, shingles: int, clustered: bool) -> DataFrame:
+    """(node, root) of clusters of classes that meet in lists of rare shingles; texts: text and, if clustered, cluster."""
+    spark = texts.sparkSession
+    shared = spark.sparkContext.broadcast(level.tobytes())
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), shingles // 4 * _POSTING.itemsize // POSTING_BYTES)
+    posts = texts.mapInArrow(_postings(shared, clustered), "part int, posts binary").repartition(parts, "part")
+    return components(posts.mapInArrow(_chain, "a long, b long"))
+
+
+def _sized(placed: DataFrame) -> DataFrame:
+    sizes = placed.groupBy("cluster").agg(F.count(F.lit(1)).alias("size"), F.sum("n").alias("weight")).where("size > 1")
+    return placed.join(sizes, "cluster")
+
+
+_IS_LARGE = "size > {} or weight > {}"
 
 
 def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -276,29 +332,34 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     spark = df.sparkSession
     ship_package(spark)
     docs = _texts(df, id_col, text_col)
-    seen = stage(docs.mapInArrow(_measure, "doc_id long, n long, k long, strip int, counts binary"), "sets")
-    strips = seen.where("strip is not null").select("strip", "counts").repartition(COUNTERS // STRIP, "strip").mapInArrow(_add_strips, "strip int, counts binary").collect()
-    level = np.zeros(COUNTERS, dtype=np.uint8)
-    for r in strips:
-        level[r.strip * STRIP : (r.strip + 1) * STRIP] = np.frombuffer(r.counts, dtype=np.uint8)
+    form = "doc_id long, n long, k long, strip int, counts binary"
+    seen = stage(docs.mapInArrow(_measure, form), "sets")
     own = seen.where("strip is null").select("doc_id", "n", "k")
     total = own.agg(F.sum("n")).first()[0] or 0
-    shared = spark.sparkContext.broadcast(level.tobytes())
-    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), total // 4 * _POSTING.itemsize // POSTING_BYTES)
-    posts = docs.select("text").mapInArrow(_postings(shared), "part int, posts binary").repartition(parts, "part")
-    clusters = components(posts.mapInArrow(_chain, "a long, b long"))
-
-    classes = stage(own.where("k is not null").groupBy("k").agg(F.min("doc_id").alias("first")), "classes")
-    placed = stage(
-        clusters.withColumnRenamed("node", "k").join(classes, "k").where("first is not null").select(F.col("first").alias("doc_id"), "k", F.col("root").alias("cluster")), "placed"
-    )
-    sizes = placed.groupBy("cluster").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
-    sized = placed.join(sizes, "cluster")
-    blocks = lambda salt: F.pmod(F.xxhash64(F.col("k"), F.lit(salt)), _blocks("size"))
-    dealt = sized.select("doc_id", "k", "cluster", F.explode(F.when(_blocks("size") == 1, F.array(F.lit(0).cast("long"))).otherwise(F.array(blocks(1), _blocks("size") + blocks(2)))).alias("block"))
-    links = _join_blocks(dealt, docs)
-
-    large = stage(sized.where(_blocks("size") > 1), "large")
+    clusters = _chained(docs.select("text"), _table(seen), total, False)
+
+    classes = stage(own.where("k is not null").groupBy("k").agg(F.min("doc_id").alias("first"), F.min("n").alias("n")), "classes")
+    place = lambda found: found.withColumnRenamed("node", "k").join(classes, "k").where("first is not null").select(F.col("first").alias("doc_id"), "k", "n", F.col("root").alias("cluster"))
+    sized = stage(_sized(place(clusters)), "placed0")
+    is_large = _IS_LARGE.format(LARGE, LARGE_SHINGLES)
+    for again in range(REFINED):
+        large = sized.where(is_large)
+        held = large.agg(F.count(F.lit(1)), F.sum("n")).first()
+        if not held[0]:
+            break
+        members = stage(large.select("doc_id", "k", "cluster"), "members")
+        texts = _near(members, docs)
+        strips = stage(texts.select("doc_id", "text").mapInArrow(_measure, form).where("strip is not null"), "strips")
+        finer = place(_chained(texts.select("text", "cluster"), _table(strips), held[1], True))
+        sized = stage(sized.where(f"not ({is_large})").unionByName(_sized(finer)), f"placed{again + 1}")
+        if sized.where(is_large).count() > 0.7 * held[0]:
+            break
+    blocks = lambda salt: F.pmod(F.xxhash64(F.col("k"), F.lit(salt)), _blocks(BLOCK))
+    one = F.array(F.lit(0).cast("long"))
+    dealt = sized.select("doc_id", "k", "cluster", F.explode(F.when(F.expr(is_large), F.array(blocks(1), _blocks(BLOCK) + blocks(2))).otherwise(one)).alias("block"))
+    links = _join_blocks(stage(dealt, "dealt"), docs)
+
+    large = stage(sized.where(is_large), "large")
     if large.limit(1).count():
         links = links.union(_across(large, links, docs))
     whole = components(links)
@@ -309,16 +370,22 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     return linked.unionByName(own.where("k is null").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
 
 
+def _blocks(rows: int):
+    return F.greatest(F.ceil(F.col("size") / rows), F.ceil(F.col("weight") / BLOCK_SHINGLES)).cast("long")
+
+
 def _across(large: DataFrame, links: DataFrame, docs: DataFrame) -> DataFrame:
     """Links between blocks of large clusters: members outside a cluster's largest component against all members."""
     so_far = components(links).withColumnRenamed("node", "k")
-    named = stage(large.join(so_far, "k", "left").select("doc_id", "k", "cluster", "size", F.coalesce("root", "k").alias("root")), "named")
-    held = named.groupBy("cluster", "root").agg(F.count(F.lit(1)).alias("held"))
-    main = held.groupBy("cluster").agg(F.max_by("root", F.struct("held", F.col("root"))).alias("main"), (F.sum("held") - F.max("held")).alias("open")).where("open > 0")
+    named = stage(large.join(so_far, "k", "left").select("doc_id", "k", "n", "cluster", "size", "weight", F.coalesce("root", "k").alias("root")), "named")
+    held = named.groupBy("cluster", "root").agg(F.count(F.lit(1)).alias("held"), F.sum("n").alias("weight"))
+    main = held.groupBy("cluster").agg(F.max_by("root", F.struct("held", "root")).alias("main"), (F.sum("held") - F.max("held")).alias("open"), (F.sum("weight") - F.max_by("weight", F.struct("held", "root"))).alias("open_weight")).where("open > 0")
     left = named.join(main, "cluster")
-    chunks = F.ceil(F.col("open") / BLOCK).cast("long")
+    chunks = F.greatest(F.ceil(F.col("open") / ACROSS), F.ceil(F.col("open_weight") / BLOCK_SHINGLES)).cast("long")
+    whole = _blocks(ACROSS)
     chunk = F.pmod(F.xxhash64("k", F.lit(3)), chunks)
-    block = F.pmod(F.xxhash64("k", F.lit(4)), _blocks("size"))
-    asks = left.where("root <> main").select("doc_id", "k", "cluster", (chunk * _blocks("size")).alias("from"), F.explode(F.sequence(F.lit(0).cast("long"), _blocks("size") - 1)).alias("b")).select("doc_id", "k", "cluster", (F.col("from") + F.col("b")).alias("block"))
-    answers = left.select("doc_id", "k", "cluster", block.alias("b"), _blocks("size").alias("n"), F.explode(F.sequence(F.lit(0).cast("long"), chunks - 1)).alias("c")).select("doc_id", "k", "cluster", (F.col("c") * F.col("n") + F.col("b")).alias("block"))
-    return _join_blocks(asks.union(answers).distinct(), docs)
+    block = F.pmod(F.xxhash64("k", F.lit(4)), whole)
+    zero = F.lit(0).cast("long")
+    asks = left.where("root <> main").select("doc_id", "k", "cluster", (chunk * whole).alias("from"), F.explode(F.sequence(zero, whole - 1)).alias("b")).select("doc_id", "k", "cluster", (F.col("from") + F.col("b")).alias("block"))
+    answers = left.select("doc_id", "k", "cluster", block.alias("b"), whole.alias("n"), F.explode(F.sequence(zero, chunks - 1)).alias("c")).select("doc_id", "k", "cluster", (F.col("c") * F.col("n") + F.col("b")).alias("block"))
+    return _join_blocks(stage(asks.union(answers).distinct(), "across"), docs)

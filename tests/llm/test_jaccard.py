@@ -75,7 +75,8 @@ def test_local_join_is_exact():
 
 @pytest.mark.parametrize("block", [1024, 8])
 def test_join_equals_brute_force(spark, monkeypatch, block):
-    monkeypatch.setattr(jaccard_join, "BLOCK", block)
+    for name in ("LARGE", "BLOCK", "ACROSS"):
+        monkeypatch.setattr(jaccard_join, name, block)
     rng = random.Random(9)
     texts = [None, "", " \n", "A b", "a B", "x " * 3000, "same words here now again and again"] * 2
     texts += family(rng, 60, 40, 3) + family(rng, 40, 40, 6) + [t for _ in range(10) for t in family(rng, 6, 80, 5)]
