@@ -37,12 +37,12 @@ class Memo(dict):
         return found
 
 
-def slices(batch: pa.RecordBatch, text_index: int = 1) -> Iterator[pa.RecordBatch]:
-    """Cut a batch where its text column passes ``SLICE_BYTES``."""
+def slices(batch: pa.RecordBatch, text_index: int = 1, most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
+    """Cut a batch where its text column passes ``most`` bytes."""
     lengths = pc.fill_null(pc.binary_length(batch.column(text_index)), 0).to_pylist()
     start = held = 0
     for i, n in enumerate(lengths):
-        if held and held + n > SLICE_BYTES:
+        if held and held + n > most:
             yield batch.slice(start, i - start)
             start, held = i, 0
         held += n
@@ -50,7 +50,7 @@ def slices(batch: pa.RecordBatch, text_index: int = 1) -> Iterator[pa.RecordBatc
         yield batch.slice(start)
 
 
-def map_texts(df: DataFrame, id_col: str, text_col: str, make: Callable[[], Callable], schema: StructType) -> DataFrame:
+def map_texts(df: DataFrame, id_col: str, text_col: str, make: Callable[[], Callable], schema: StructType, most: int = SLICE_BYTES) -> DataFrame:
     """Apply ``make()`` (called once a task) to (ids, texts) column pairs, giving the columns of ``schema``.
 
     Only the two named columns are read, so other columns may have any name. No shuffle.
@@ -61,7 +61,7 @@ def map_texts(df: DataFrame, id_col: str, text_col: str, make: Callable[[], Call
     def run(batches):
         each = make()
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, 1, most):
                 columns = each(part.column(0), part.column(1))
                 yield pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(c, type=f.type) for c, f in zip(columns, arrow)], schema=arrow)
 

@@ -6,7 +6,7 @@ from growcp import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from growcp.llm import byte_bpe, jaccard_join, mixing, pii, quality_rules, sharding, token_counts
+from growcp.llm import byte_bpe, chat_formats, embedding_dedup, jaccard_join, language_id, mixing, pii, quality_rules, sharding, token_counts
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -23,11 +23,27 @@ def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"), "copies")
 
 
+def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    held_out = F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 == 2, F.lit(False))
+    docs = _table(spark, sf_dir, "documents")
+    model = language_id.fit(docs.where(~held_out & F.col("doc_id").isNotNull()))
+    found = language_id.identify(docs, model)
+    return found.select("doc_id", held_out.alias("held_out"), "lang_pred", "score", "spans")
+
+
 def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = pii.find(_table(spark, sf_dir, "documents"), [F.col("doc_id")])
     return found.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2(pii.written(F.col("base_spans")), 256).alias("base_sha256"), pii.written(F.col("spans")).alias("spans"))
 
 
+def op5_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_dedup.near_duplicates(_table(spark, sf_dir, "embeddings"))
+
+
+def op6_chat_formats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat_formats.rotate(_table(spark, sf_dir, "conversations"))
+
+
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     counted = token_counts.prefix_counts(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
     return counted.select("doc_id", "n_bytes", "n_tokens", token_counts.over(4096).alias("over_limit"))
@@ -52,7 +68,10 @@ def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_byte_bpe": op1_byte_bpe,
     "op2_mixing": op2_mixing,
+    "op3_language_id": op3_language_id,
     "op4_pii": op4_pii,
+    "op5_embedding_dedup": op5_embedding_dedup,
+    "op6_chat_formats": op6_chat_formats,
     "op7_token_counts": op7_token_counts,
     "op8_quality_rules": op8_quality_rules,
     "op9_kd_sharding": op9_kd_sharding,
