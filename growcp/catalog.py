@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from growcp.plans import tensor_queries
+from growcp.plans import relational_queries, stream_queries, tensor_queries  # noqa: F401
 from growcp.plans.registry import ORACLES, QUERIES
 
 __all__ = ["ORACLES", "QUERIES", "flagship"]
