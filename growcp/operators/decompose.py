@@ -17,6 +17,8 @@ from growcp.session import drop_staged, stage
 
 #: Bytes of all factors together up to which they are held on the driver and sent to tasks as arrays.
 LOCAL_FACTOR_BYTES = 64 << 20
+#: Non-zeros that one task works through in a sweep.
+CELL_TASK_ROWS = 250_000
 
 
 @dataclass
@@ -93,7 +95,8 @@ class IncrementalCP:
 
     def _partitioned(self, coo: DataFrame, shape):
         spark, order = coo.sparkSession, order_of(coo)
-        nnz = coo.count()
+        hists = partitioning.histograms(coo, shape)
+        nnz = int(hists[1].sum()) if shape[0] else 0
         p = self.parts or partitioning.default_parts(spark, nnz, order)
         maps = []
         for n in range(1, order + 1):
@@ -101,10 +104,10 @@ class IncrementalCP:
             if p == 1:
                 maps.append(partitioning.Parts(np.zeros(shape[n - 1], np.int64), np.array([nnz]), [(0, shape[n - 1])]))
                 continue
-            nnz_of = partitioning.histogram(coo, n, shape[n - 1])
+            nnz_of = hists[n]
             maps.append(partitioning.greedy(nnz_of, own) if self.partitioner == "greedy" else partitioning.maxmin(nnz_of, own))
-        tasks = max(1, min(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-nnz // 50_000)))
-        dealt = partitioning.assign_cells(coo, maps).repartition(tasks, "cell").persist()
+        self._tasks = max(1, -(-nnz // CELL_TASK_ROWS))
+        dealt = partitioning.assign_cells(coo, maps).repartition(self._tasks, "cell").persist()
         return dealt, {n: m.loads for n, m in enumerate(maps, 1)}, nnz
 
     def _norm(self, cells: DataFrame) -> float:
@@ -128,12 +131,12 @@ class IncrementalCP:
         for _ in range(self.max_iter):
             began = time.time()
             for n in range(1, order + 1):
-                m = kernels.mttkrp_numpy(cells, now, n)
+                m = kernels.mttkrp_numpy(cells, now, n, self._tasks)
                 k = len(old[n])
                 weigh, solve = products.retained_solver(n, self.mu)
                 now[n] = np.concatenate([(old[n] @ weigh + m[:k]) @ solve, m[k:] @ products.fresh_solver(n)])
                 products.set_mode(n, now[n], old[n])
-            inner = float((m * now[order]).sum()) if self.reuse else float((kernels.mttkrp_numpy(cells, now, 1) * now[1]).sum())
+            inner = float((m * now[order]).sum()) if self.reuse else float((kernels.mttkrp_numpy(cells, now, 1, self._tasks) * now[1]).sum())
             model.seconds.append(time.time() - began)
             if self._settled(model, products, norm, inner):
                 break

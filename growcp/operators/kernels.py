@@ -19,6 +19,8 @@ from growcp.session import ship_package
 
 #: Bytes of factor rows that are broadcast at most; larger factors are joined by shuffle or routed to cells.
 BROADCAST_BYTES = 256 << 20
+#: Bytes of all tasks' partial sums together up to which they come to the driver without a shuffle.
+PARTIAL_BYTES = 64 << 20
 
 
 def rank_of(factor: DataFrame) -> int:
@@ -93,8 +95,11 @@ def split_rows(rows: DataFrame, old_size: int) -> tuple[DataFrame, DataFrame]:
     return rows.where(F.col("idx") < old_size), rows.where(F.col("idx") >= old_size)
 
 
-def mttkrp_numpy(coo: DataFrame, factors: dict[int, np.ndarray], n: int) -> np.ndarray:
-    """The kernel with factors of a checked size sent to tasks as arrays; the sums, as large as one factor, come back."""
+def mttkrp_numpy(coo: DataFrame, factors: dict[int, np.ndarray], n: int, tasks: int | None = None) -> np.ndarray:
+    """The kernel with factors of a checked size sent to tasks as arrays; the sums, as large as one factor, come back.
+
+    ``tasks``: how many tasks the tensor has, if known; few small partial sums need no shuffle.
+    """
     total = sum(f.nbytes for f in factors.values())
     if total > BROADCAST_BYTES:
         raise ValueError(f"factors of {total} bytes are not broadcast; use a joining strategy")
@@ -123,9 +128,11 @@ def mttkrp_numpy(coo: DataFrame, factors: dict[int, np.ndarray], n: int) -> np.n
             yield pa.RecordBatch.from_arrays([pa.array(used), *(pa.array(sums[used, r]) for r in range(rank))], names=schema.names)
 
     partial = coo.select(index(n), *(index(k) for k in others), "v").mapInArrow(run, schema)
-    table = partial.groupBy("idx").agg(*(F.sum(c).alias(c) for c in names(rank, "m"))).toArrow()
     out = np.zeros((rows, rank))
-    out[table.column("idx").to_numpy()] = np.stack([table.column(c).to_numpy() for c in names(rank, "m")], axis=1)
+    if rows * rank * 8 * (tasks or 1 << 20) > PARTIAL_BYTES:  # else the few partial sums are added here
+        partial = partial.groupBy("idx").agg(*(F.sum(c).alias(c) for c in names(rank, "m")))
+    table = partial.toArrow()
+    np.add.at(out, table.column("idx").to_numpy(), np.stack([table.column(c).to_numpy() for c in names(rank, "m")], axis=1))
     shared.destroy()
     return out
 
@@ -186,10 +193,11 @@ def inner_direct(coo: DataFrame, factors: dict[int, DataFrame]) -> DataFrame:
 
 def init_rows(spark, mode: int, lo: int, hi: int, rank: int, seed: int = 1) -> DataFrame:
     """Start rows lo..hi-1 of a mode: uniform numbers in (0, 1) that depend on seed, mode, index and column alone."""
-    draw = lambda r: ((F.col("id") * 7919 + (r * 104729 + mode * 1299709 + seed * 15485863)) % 9973 + 1) / F.lit(9974.0)
+    bend = F.col("id") % 9973
+    draw = lambda r: ((bend * bend * 31 + bend * (7919 * (r + 1) + 104729 * mode) + (r * r * 613 + mode * 1299709 + seed * 15485863)) % 9973 + 1) / F.lit(9974.0)
     return spark.range(lo, hi).select(F.col("id").alias("idx"), *(draw(r).alias(f"f{r}") for r in range(rank)))
 
 
 def init_numpy(mode: int, lo: int, hi: int, rank: int, seed: int = 1) -> np.ndarray:
-    idx, r = np.arange(lo, hi, dtype=np.int64)[:, None], np.arange(rank, dtype=np.int64)[None, :]
-    return ((idx * 7919 + r * 104729 + mode * 1299709 + seed * 15485863) % 9973 + 1) / 9974.0
+    bend, r = np.arange(lo, hi, dtype=np.int64)[:, None] % 9973, np.arange(rank, dtype=np.int64)[None, :]
+    return ((bend * bend * 31 + bend * (7919 * (r + 1) + 104729 * mode) + r * r * 613 + mode * 1299709 + seed * 15485863) % 9973 + 1) / 9974.0

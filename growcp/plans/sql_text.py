@@ -30,7 +30,7 @@ def factor(i: str, r: int, mode: int) -> str:
 
 
 def start(i: str, r: int, mode: int, seed: int = 1) -> str:
-    return f"((({i} * 7919 + {r * 104729 + mode * 1299709 + seed * 15485863}) % 9973 + 1) / 9974.0)"
+    return f"((({i} % 9973) * ({i} % 9973) * 31 + ({i} % 9973) * {7919 * (r + 1) + 104729 * mode} + {r * r * 613 + mode * 1299709 + seed * 15485863}) % 9973 + 1) / 9974.0"
 
 
 def box(shape, names=("i1", "i2", "i3", "i4")) -> str:

@@ -135,5 +135,5 @@ def planted(spark, shape: tuple[int, ...], rank: int, noise: float = 0.0, seed:
 
 
 def planted_entry(i, r: int, mode: int, seed: int):
-    """Entry of a planted factor: a number in [0, 1) with little relation between columns."""
-    return ((i * 7919 + i * i * 31 + r * 104729 * (i % 7 + 1) + mode * 1299709 + seed * 611953) % 10007) / 10007.0
+    """Entry of a planted factor: a number in [-0.5, 0.5) with little relation between columns."""
+    return ((i * 7919 + i * i * 31 + r * 104729 * (i % 7 + 1) + mode * 1299709 + seed * 611953) % 10007) / 10007.0 - 0.5
