@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -13,7 +14,27 @@ from pyspark.sql.types import StructType
 from growcp.session import ship_package
 
 #: UTF-8 bytes of text handled at once in a Python worker; longer single texts form a batch alone.
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 2_000_000
+
+
+def release() -> None:
+    """Give freed memory back to the system: workers are used again, by other stages too."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc only
+    if trim is not None:
+        trim(0)
+
+
+def trimmed(run: Callable) -> Callable:
+    """A function of batches that releases memory when its task ends."""
+
+    def inner(batches):
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return inner
 
 
 class Memo(dict):
@@ -67,4 +88,4 @@ def map_texts(df: DataFrame, id_col: str, text_col: str, make: Callable[[], Call
 
     from pyspark.sql import functions as F
 
-    return df.select(F.col(id_col), F.col(text_col).cast("string")).mapInArrow(run, schema)
+    return df.select(F.col(id_col), F.col(text_col).cast("string")).mapInArrow(trimmed(run), schema)

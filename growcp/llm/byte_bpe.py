@@ -23,7 +23,7 @@ from pyspark.sql.types import BinaryType, LongType, StructField, StructType
 from growcp.llm.arrow_rows import Memo, map_texts
 
 #: Distinct space-led words whose ids a worker keeps; beyond it the cache starts anew.
-CACHE_WORDS = 600_000
+CACHE_WORDS = 240_000
 #: Unicode white space, as Rust's regular expressions have it (fixed values).
 WHITE = "\\t\\n\\x0b\\x0c\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
 _WORDS = re.compile(f" ?[^{WHITE}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+")

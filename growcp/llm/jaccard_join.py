@@ -32,7 +32,7 @@ import pyarrow.compute as pc  # noqa: F401  loads pa.compute
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from growcp.llm.arrow_rows import slices
+from growcp.llm.arrow_rows import slices, trimmed
 from growcp.llm.components import components
 from growcp.llm.shingle_sets import mix, set_keys, shingle_sets
 from growcp.session import ship_package, stage
@@ -53,6 +53,8 @@ LARGE, LARGE_SHINGLES = 1024, 1 << 20
 BLOCK, BLOCK_SHINGLES = 128, 1 << 18
 #: Classes of a block where blocks are joined with each other; shingles of blocks that are joined at a time.
 ACROSS, JOINED = 512, 1 << 20
+#: Entries of long lists probed for at a time.
+PROBED = 500_000
 #: Times that large clusters are clustered anew among themselves, with counters of their own.
 REFINED = 2
 #: Rows (of three longs) up to which the members of clusters are broadcast to the scan of texts.
@@ -247,10 +249,11 @@ def joined(sets: list[np.ndarray]) -> np.ndarray:
             now = able[rank < tries]
             seen = hits[now].astype(np.int64)
             if len(long_):
-                for a in range(0, len(now), 4096):
-                    wanted = long_[:, None] * count + now[None, a : a + 4096]
+                some = max(1, PROBED // len(long_))
+                for a in range(0, len(now), some):
+                    wanted = long_[:, None] * count + now[None, a : a + some]
                     at = np.searchsorted(probe, wanted)
-                    seen[a : a + 4096] += (probe[np.minimum(at, len(probe) - 1)] == wanted).sum(axis=0)
+                    seen[a : a + some] += (probe[np.minimum(at, len(probe) - 1)] == wanted).sum(axis=0)
             for y in now[seen >= least_overlap(size[q] + size[now])]:
                 if root[y] != root[q]:
                     low, high = sorted((root[y], root[q]))
@@ -298,12 +301,12 @@ def _join_blocks(members: DataFrame, docs: DataFrame) -> DataFrame:
     """Verified links (a, b) between classes of one (cluster, block); members: doc_id, k, cluster, block."""
     parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), members.count() // 2048)
     dealt = _near(members, docs).select("k", "text", "cluster", "block").repartition(parts, "cluster", "block").sortWithinPartitions("cluster", "block")
-    return stage(dealt.mapInArrow(_verify, "a long, b long"), "links")
+    return stage(dealt.mapInArrow(trimmed(_verify), "a long, b long"), "links")
 
 
 def _table(seen: DataFrame) -> np.ndarray:
     """Levels of the counters, from the strips that tasks have filled; of fixed size."""
-    strips = seen.where("strip is not null").select("strip", "counts").repartition(COUNTERS // STRIP, "strip").mapInArrow(_add_strips, "strip int, counts binary").collect()
+    strips = seen.where("strip is not null").select("strip", "counts").repartition(COUNTERS // STRIP, "strip").mapInArrow(trimmed(_add_strips), "strip int, counts binary").collect()
     level = np.zeros(COUNTERS, dtype=np.uint8)
     for r in strips:
         level[r.strip * STRIP : (r.strip + 1) * STRIP] = np.frombuffer(r.counts, dtype=np.uint8)
@@ -315,8 +318,8 @@ def _chained(texts: DataFrame, level: np.ndarray, shingles: int, clustered: bool
     spark = texts.sparkSession
     shared = spark.sparkContext.broadcast(level.tobytes())
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), shingles // 4 * _POSTING.itemsize // POSTING_BYTES)
-    posts = texts.mapInArrow(_postings(shared, clustered), "part int, posts binary").repartition(parts, "part")
-    return components(posts.mapInArrow(_chain, "a long, b long"))
+    posts = texts.mapInArrow(trimmed(_postings(shared, clustered)), "part int, posts binary").repartition(parts, "part")
+    return components(posts.mapInArrow(trimmed(_chain), "a long, b long"))
 
 
 def _sized(placed: DataFrame) -> DataFrame:
@@ -333,7 +336,7 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     ship_package(spark)
     docs = _texts(df, id_col, text_col)
     form = "doc_id long, n long, k long, strip int, counts binary"
-    seen = stage(docs.mapInArrow(_measure, form), "sets")
+    seen = stage(docs.mapInArrow(trimmed(_measure), form), "sets")
     own = seen.where("strip is null").select("doc_id", "n", "k")
     total = own.agg(F.sum("n")).first()[0] or 0
     clusters = _chained(docs.select("text"), _table(seen), total, False)
@@ -349,7 +352,7 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
             break
         members = stage(large.select("doc_id", "k", "cluster"), "members")
         texts = _near(members, docs)
-        strips = stage(texts.select("doc_id", "text").mapInArrow(_measure, form).where("strip is not null"), "strips")
+        strips = stage(texts.select("doc_id", "text").mapInArrow(trimmed(_measure), form).where("strip is not null"), "strips")
         finer = place(_chained(texts.select("text", "cluster"), _table(strips), held[1], True))
         sized = stage(sized.where(f"not ({is_large})").unionByName(_sized(finer)), f"placed{again + 1}")
         if sized.where(is_large).count() > 0.7 * held[0]:
