@@ -23,7 +23,6 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, DoubleType, IntegerType, StringType, StructField, StructType
 
 from growcp.llm import arrow_rows
-from growcp.llm.arrow_rows import Memo
 from growcp.session import ship_package
 
 #: Labelled texts of one language that are learnt from, about; chosen by a hash of their ids.
@@ -32,7 +31,7 @@ BUCKETS, GRAMS = 1 << 16, (1, 2, 3, 4)
 SMOOTH, FLOOR, SWITCH = 0.5, -6.0, 8.0
 #: Share of a language's letters from which a script counts as one of its own.
 OWN_SCRIPT = 0.005
-CACHE_WORDS = 300_000
+CACHE_WORDS = 500_000
 UNKNOWN = "und"
 #: First and last code points of scripts (fixed values).
 SCRIPTS = {
@@ -58,6 +57,8 @@ _OPEN: dict[int, "Labeller"] = {}
 
 def script_of(word: str) -> int:
     """Number of the script of the word's first letter that has one; one past the last for none."""
+    if "a" <= word[0] <= "z":
+        return 0
     for c in map(ord, word):
         for lo, hi, k in _RANGES:
             if lo <= c <= hi:
@@ -65,10 +66,27 @@ def script_of(word: str) -> int:
     return len(SCRIPTS)
 
 
-def grams_of(word: str) -> list[int]:
-    """Hashed n-grams of the word with its ends marked."""
-    marked = f" {word.lower()} ".encode()
-    return [zlib.crc32(marked[i : i + n]) % BUCKETS for n in GRAMS for i in range(len(marked) - n + 1)]
+def grams_of(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Hashed byte n-grams of words with their ends marked by spaces, for all words at once: (bucket, word number)."""
+    data = np.frombuffer((" " + " ".join(words) + " ").lower().encode(), dtype=np.uint8)
+    space = data == 32
+    owner = np.cumsum(space) - 1
+    wide = data.astype(np.uint64)
+    buckets, owners = [], []
+    for n in GRAMS:
+        count = len(data) - n + 1
+        if count < 1:
+            continue
+        code = np.full(count, n, dtype=np.uint64)
+        apart = ~space[:count] if n == 1 else np.ones(count, dtype=bool)
+        for k in range(n):
+            code = (code << np.uint64(8)) | wide[k : k + count]
+            if 0 < k < n - 1:
+                apart &= ~space[k : k + count]
+        at = np.flatnonzero(apart)
+        buckets.append(((code[at] * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(48)).astype(np.int64) % BUCKETS)
+        owners.append(owner[at])
+    return np.concatenate(buckets), np.concatenate(owners)
 
 
 def _count(langs: list[str]):
@@ -76,13 +94,13 @@ def _count(langs: list[str]):
         grams = np.zeros((len(langs), BUCKETS), dtype=np.int64)
         scripts = np.zeros((len(langs), len(SCRIPTS) + 1), dtype=np.int64)
         number = {name: k for k, name in enumerate(langs)}
-        known = Memo(lambda w: (np.array(grams_of(w)), script_of(w)), CACHE_WORDS // 10)
         for batch in batches:
             for lang, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                for word in _LETTERS.findall(text):
-                    at, script = known[word]
-                    np.add.at(grams[number[lang]], at, 1)
-                    scripts[number[lang], script] += len(word)
+                words = _LETTERS.findall(text)
+                if words:
+                    grams[number[lang]] += np.bincount(grams_of(words)[0], minlength=BUCKETS)
+                    for word in words:
+                        scripts[number[lang], script_of(word)] += len(word)
         full = np.flatnonzero(grams.any(axis=1))
         packed = [zlib.compress(np.concatenate([grams[k], scripts[k]]).tobytes(), 1) for k in full]
         yield pa.RecordBatch.from_arrays([pa.array(full, pa.int32()), pa.array(packed, pa.binary())], names=["lang", "counts"])
@@ -124,18 +142,54 @@ class Labeller:
 
     def __init__(self, model: dict):
         self.langs, self.logp, self.own = model["langs"], model.get("logp"), model.get("own")
-        self.scores = Memo(self._score, CACHE_WORDS)
-
-    def _score(self, word: str) -> bytes:
-        """Log-probability of each language given the word, as bytes; the same for all if none has its script."""
-        able = self.own[:, script_of(word)]
-        if not able.any():
-            return np.full(len(self.langs), -math.log(len(self.langs)), dtype=np.float32).tobytes()
-        s = self.logp[:, grams_of(word)].sum(axis=1, dtype=np.float64) / len(GRAMS) * 2
-        s = np.where(able, s, -np.inf)
-        s -= s.max()
-        s -= math.log(np.exp(s).sum())
-        return np.maximum(s, FLOOR).astype(np.float32).tobytes()
+        self.scores: dict[str, bytes] = {}
+
+    def learn_words(self, words: list[list[str]]) -> None:
+        """Put the score of each new word (log-probability of each language given the word) into ``scores``."""
+        fresh = {w for own in words for w in own if w not in self.scores}
+        if not fresh:
+            return
+        if len(self.scores) + len(fresh) > CACHE_WORDS:
+            self.scores.clear()
+            fresh = set().union(*words)
+        new = list(fresh)
+        bucket, owner = grams_of(new)
+        s = np.stack([np.bincount(owner, weights=row[bucket], minlength=len(new)) for row in self.logp], axis=1) * (2 / len(GRAMS))
+        able = self.own[:, [script_of(w) for w in new]].T  # words in a script of no language tell nothing
+        s = np.where(able.any(axis=1, keepdims=True), np.where(able, s, -np.inf), 0.0)
+        s -= s.max(axis=1, keepdims=True)
+        s -= np.log(np.exp(s).sum(axis=1, keepdims=True))
+        data, width = np.maximum(s, FLOOR).astype(np.float32).tobytes(), 4 * len(self.langs)
+        self.scores.update((w, data[i * width : (i + 1) * width]) for i, w in enumerate(new))
+
+    def path_of(self, words: list[list[str]]) -> np.ndarray:
+        """Language number of each word, texts one after another.
+
+        A text keeps one language k throughout if no run of words gains ``SWITCH`` by any others over k, as each
+        departure costs that at least; the path is searched for in the other texts.
+        """
+        self.learn_words(words)
+        states = len(self.langs)
+        out, hard, at = [], [], 0
+        for i, own in enumerate(words):
+            s = np.frombuffer(b"".join(map(self.scores.__getitem__, own)), dtype=np.float32).reshape(len(own), states)
+            if len(own) and states > 1:
+                k = int(s.sum(axis=0).argmax())
+                gain = np.delete(s, k, axis=1).max(axis=1) - s[:, k]
+                run = np.concatenate([[0.0], np.cumsum(gain, dtype=np.float64)])
+                if (run - np.minimum.accumulate(run)).max() >= SWITCH:
+                    hard.append((i, at))
+                out.append(np.full(len(own), k))
+            else:
+                out.append(np.zeros(len(own), dtype=np.int64))
+            at += len(own)
+        path = np.concatenate(out) if out else np.zeros(0, dtype=np.int64)
+        if hard:
+            found, start = self.paths([words[i] for i, _ in hard]), 0
+            for i, at in hard:
+                path[at : at + len(words[i])] = found[start : start + len(words[i])]
+                start += len(words[i])
+        return path
 
     def paths(self, words: list[list[str]]) -> np.ndarray:
         """Language number of each word, texts one after another: Viterbi over all texts at once, a step a word.
@@ -178,7 +232,7 @@ class Labeller:
         words = [_LETTERS.findall(t) for t in texts]
         if not self.langs:
             return [UNKNOWN] * len(texts), [0.0] * len(texts), [[]] * len(texts)
-        path = self.paths(words)
+        path = self.path_of(words)
         names, shares, spans, at = [], [], [], 0
         for text, own in zip(texts, words):
             here = path[at : at + len(own)]

@@ -96,7 +96,8 @@ def test_paths_equal_plain_viterbi(spark):
     labeller = language_id.Labeller(language_id.fit(docs))
     texts = [r.text for r in docs.limit(60).collect()] + [""]
     words = [language_id._LETTERS.findall(t) for t in texts]
-    got, at = labeller.paths(words), 0
+    got, at = labeller.path_of(words), 0
+    assert labeller.paths(words).tolist() == got.tolist()
     for own in words:
         if own:
             scores = [np.frombuffer(labeller.scores[w], dtype=np.float32).astype(float).tolist() for w in own]
