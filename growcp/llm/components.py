@@ -1,13 +1,64 @@
-"""Connected components of a link table, by alternating star contractions; nothing is gathered on the driver."""
+"""Connected components of a link table; nothing is gathered on the driver.
+
+Tasks first contract the links that they hold to stars. What then has at most ``ONE_TASK`` links is finished by
+one task, whose memory that bounds; anything larger goes through alternating star contractions, in rounds.
+"""
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from growcp.session import stage
+from growcp.session import ship_package, stage
 
 MOST_ROUNDS = 60
+#: Links that one task works through at a time (16 bytes each, some ten times that while it does).
+ONE_TASK = 1_000_000
+
+
+def merge_labels(count: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Smallest index of each index's component under links a - b."""
+    label = np.arange(count)
+    while True:
+        low = np.minimum(label[a], label[b])
+        new = label.copy()
+        np.minimum.at(new, label[a], low)
+        np.minimum.at(new, label[b], low)
+        np.minimum.at(new, a, low)
+        np.minimum.at(new, b, low)
+        while not np.array_equal(jump := new[new], new):
+            new = jump
+        if (new == label).all():
+            return label
+        label = new
+
+
+def _contract(whole: bool):
+    """Stars (node, root) of the links held; ``whole`` also names roots by themselves."""
+
+    def stars(pairs):
+        a, b = (np.concatenate(x) for x in zip(*pairs))
+        keys, index = np.unique(np.concatenate([a, b]), return_inverse=True)
+        root = keys[merge_labels(len(keys), index[: len(a)], index[len(a) :])]
+        some = np.ones(len(keys), dtype=bool) if whole else keys != root
+        return pa.RecordBatch.from_arrays([pa.array(keys[some]), pa.array(root[some])], names=["node", "root"])
+
+    def run(batches):
+        held, count = [], 0
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            held.append((batch.column(0).to_numpy(), batch.column(1).to_numpy()))
+            count += batch.num_rows
+            if count > ONE_TASK and not whole:
+                yield stars(held)
+                held, count = [], 0
+        if held:
+            yield stars(held)
+
+    return run
 
 
 def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
@@ -17,8 +68,12 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     neighbours likewise. Minima are taken by partial aggregation and joined back, so a node with very many
     links is never gathered whole.
     """
-    pairs = links.where(F.col(a) != F.col(b))
-    edges = stage(pairs.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct(), "edges")
+    ship_package(links.sparkSession)
+    pairs = links.where(F.col(a) != F.col(b)).select(F.col(a).cast("long").alias("a"), F.col(b).cast("long").alias("b"))
+    held = stage(pairs.mapInArrow(_contract(False), "node long, root long"), "stars")
+    if held.count() <= ONE_TASK:
+        return stage(held.coalesce(1).mapInArrow(_contract(True), "node long, root long"), "components")
+    edges = stage(held.select(F.col("node").alias("u"), F.col("root").alias("v")).distinct(), "edges")
     mark = _mark(edges)
     for k in range(MOST_ROUNDS):
         if not mark[0]:

@@ -24,8 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from growcp.llm.components import components
-from growcp.llm.jaccard_join import merge_labels
+from growcp.llm.arrow_rows import trimmed
+from growcp.llm.components import components, merge_labels
 from growcp.session import ship_package, stage
 
 THRESHOLD = 0.93
@@ -158,15 +158,15 @@ def near_duplicates(df: DataFrame, threshold: float = THRESHOLD, seed: int = 11,
     most = classes.groupBy("label").count().agg(F.max("count")).first()[0] or 0
     k, tables = plan(most, threshold)
     source = classes.select(F.col("h1").alias("rep"), "mult", "label", "v")
-    light = source.mapInArrow(_bucket_rows(k, tables, seed, False), "label long, t int, bucket long")
+    light = source.mapInArrow(trimmed(_bucket_rows(k, tables, seed, False)), "label long, t int, bucket long")
     cut = stage(light.groupBy("label", "t", "bucket").count().where(F.col("count") > BLOCK).select("label", "t", "bucket", F.ceil(F.col("count") / BLOCK).cast("int").alias("chunks")), "cut")
     n_cut = cut.count()
-    full = source.mapInArrow(_bucket_rows(k, tables, seed, True), "label long, t int, bucket long, rep long, mult long, vector binary, dim int, signs binary")
+    full = source.mapInArrow(trimmed(_bucket_rows(k, tables, seed, True)), "label long, t int, bucket long, rep long, mult long, vector binary, dim int, signs binary")
     met = full.join(F.broadcast(cut) if n_cut <= BROADCAST_BUCKETS else cut, ["label", "t", "bucket"], "left").withColumn("chunks", F.coalesce("chunks", F.lit(1)))
     met = met.withColumn("chunk", F.pmod(F.xxhash64("rep"), "chunks").cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
     dealt = met.select("label", "t", "bucket", F.least("chunk", "other").alias("a"), F.greatest("chunk", "other").alias("b"), "chunk", "rep", "mult", "vector", "dim", "signs")
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), classes.count() * tables * 500 // TASK_BYTES)
-    found = stage(dealt.repartition(parts, "label", "t", "bucket", "a", "b").mapInArrow(_compare(threshold), "a long, b long, n long"), "found")
+    found = stage(dealt.repartition(parts, "label", "t", "bucket", "a", "b").mapInArrow(trimmed(_compare(threshold)), "a long, b long, n long"), "found")
     degree = found.groupBy(F.col("a").alias("h1")).agg(F.sum("n").alias("n"))
     roots = components(found.select("a", "b"))
     named = classes.select("h1", "h2", "rep", "mult").join(degree, "h1", "left").join(roots.withColumnRenamed("node", "h1"), "h1", "left")

@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from growcp.llm.arrow_rows import slices, trimmed
-from growcp.llm.components import components
+from growcp.llm.components import components, merge_labels
 from growcp.llm.shingle_sets import mix, set_keys, shingle_sets
 from growcp.session import ship_package, stage
 
@@ -148,23 +148,6 @@ def _postings(level, clustered: bool):
     return run
 
 
-def merge_labels(count: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Smallest index of each index's component under links a - b."""
-    label = np.arange(count)
-    while True:
-        low = np.minimum(label[a], label[b])
-        new = label.copy()
-        np.minimum.at(new, label[a], low)
-        np.minimum.at(new, label[b], low)
-        np.minimum.at(new, a, low)
-        np.minimum.at(new, b, low)
-        while (jump := new[new]).tolist() != new.tolist():
-            new = jump
-        if (new == label).all():
-            return label
-        label = new
-
-
 def _links_of(keys: np.ndarray, label: np.ndarray) -> pa.RecordBatch:
     root = np.full(len(keys), np.iinfo(np.int64).max)
     np.minimum.at(root, label, keys)

@@ -52,7 +52,9 @@ def family(rng, n, base_len, edits):
     return out
 
 
-def test_components_of_chains_and_stars(spark):
+@pytest.mark.parametrize("one_task", [1_000_000, 0])
+def test_components_of_chains_and_stars(spark, monkeypatch, one_task):
+    monkeypatch.setattr(components, "ONE_TASK", one_task)
     rng = random.Random(2)
     links = [(i, i + 1) for i in range(200)] + [(1000, 1000 + i) for i in range(1, 300)] + [(5, 5), (7, 6)]
     rng.shuffle(links)
@@ -77,6 +79,7 @@ def test_local_join_is_exact():
 def test_join_equals_brute_force(spark, monkeypatch, block):
     for name in ("LARGE", "BLOCK", "ACROSS"):
         monkeypatch.setattr(jaccard_join, name, block)
+    monkeypatch.setattr(components, "ONE_TASK", 1_000_000 if block > 100 else 50)
     rng = random.Random(9)
     texts = [None, "", " \n", "A b", "a B", "x " * 3000, "same words here now again and again"] * 2
     texts += family(rng, 60, 40, 3) + family(rng, 40, 40, 6) + [t for _ in range(10) for t in family(rng, 6, 80, 5)]
