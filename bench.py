@@ -55,8 +55,11 @@ def main() -> None:
         for method, static in (("incremental", False), ("static", True)):
             for kind in ("greedy", "maxmin"):
                 algo = (decompose.StaticCP if static else decompose.IncrementalCP)(rank=10, mu=0.8, max_iter=3, tol=0, partitioner=kind, parts=8)
-                models = timed(f"growth_{k}_{method}_{kind}", lambda: decompose.run_sequence(seq, algo, static))
-                steps[f"{k}_{method}_{kind}"] = [[m.nnz_read, round(m.seconds_per_iteration, 3)] for m in models]
+                try:
+                    models = timed(f"growth_{k}_{method}_{kind}", lambda: decompose.run_sequence(seq, algo, static))
+                    steps[f"{k}_{method}_{kind}"] = [[m.nnz_read, round(m.seconds_per_iteration, 3)] for m in models]
+                except Exception as e:  # that a method fails at a size is a result
+                    steps[f"{k}_{method}_{kind}"] = [["failed", str(e)[:200]]]
         seq.df.unpersist()
     for p in (8, 20, 38):
         own = held["skewed"].where(~tensor.inside(snapshots.cuts(shapes["skewed"], 0.95)))
@@ -77,5 +80,35 @@ def main() -> None:
     spark.stop()
 
 
+def scaling() -> None:
+    """Seconds per sweep of the static decomposition for 1, 2, 4, .. local cores, each in a process of its own."""
+    import subprocess
+
+    code = (
+        "import sys; sys.path.insert(0, {0!r})\n"
+        "from pyspark.sql import SparkSession\n"
+        "from growcp.operators import decompose\nfrom growcp.sources import workloads\n"
+        "spark = SparkSession.builder.master('local[{1}]').config('spark.ui.enabled', 'false').config('spark.driver.memory', '6g').config('spark.sql.shuffle.partitions', '8').getOrCreate()\n"
+        "spark.sparkContext.setLogLevel('OFF')\ndecompose.CELL_TASK_ROWS = 400_000\n"
+        "for name, shape, cells in (('uniform', (5000, 5000, 5000), 4_000_000), ('small', (200, 200, 50), 50_000)):\n"
+        "    coo = workloads.uniform(spark, cells, shape).persist()\n"
+        "    m = decompose.StaticCP(rank=10, max_iter=3, tol=0, parts=8).fit(coo, shape)\n"
+        "    print('SECONDS', name, sorted(m.seconds)[1])\n"
+    )
+    cores, out = 1, {}
+    while cores <= int(CPUS):
+        try:
+            run = subprocess.run([sys.executable, "-c", code.format(ROOT, cores)], capture_output=True, text=True, timeout=600)
+            found = [x.split()[1:] for x in run.stdout.splitlines() if x.startswith("SECONDS")]
+            for name, s in found:
+                out.setdefault(name, {})[cores] = round(float(s), 3)
+            if not found:
+                out.setdefault("status", {})[cores] = "failed"
+        except subprocess.TimeoutExpired:
+            out.setdefault("status", {})[cores] = "timeout"
+        cores *= 2
+    print(json.dumps({"metric": "seconds per sweep by cores", "unit": "sec", "runs": out}))
+
+
 if __name__ == "__main__":
-    main()
+    scaling() if "--scaling" in sys.argv else main()

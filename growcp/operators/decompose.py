@@ -13,7 +13,7 @@ from growcp.operators import kernels, partitioning
 from growcp.operators.algebra import Products, update_fresh, update_retained
 from growcp.operators.kernels import names
 from growcp.operators.tensor import index, order_of
-from growcp.session import drop_staged, stage
+from growcp.session import drop_staged, runtime_setting, stage
 
 #: Bytes of all factors together up to which they are held on the driver and sent to tasks as arrays.
 LOCAL_FACTOR_BYTES = 64 << 20
@@ -95,17 +95,8 @@ class IncrementalCP:
 
     def _partitioned(self, coo: DataFrame, shape):
         spark, order = coo.sparkSession, order_of(coo)
-        hists = partitioning.histograms(coo, shape)
-        nnz = int(hists[1].sum()) if shape[0] else 0
-        p = self.parts or partitioning.default_parts(spark, nnz, order)
-        maps = []
-        for n in range(1, order + 1):
-            own = min(p, max(shape[n - 1], 1))
-            if p == 1:
-                maps.append(partitioning.Parts(np.zeros(shape[n - 1], np.int64), np.array([nnz]), [(0, shape[n - 1])]))
-                continue
-            nnz_of = hists[n]
-            maps.append(partitioning.greedy(nnz_of, own) if self.partitioner == "greedy" else partitioning.maxmin(nnz_of, own))
+        p = self.parts or partitioning.default_parts(spark, coo.count(), order)
+        maps, nnz = partitioning.divide(coo, tuple(shape), p, self.partitioner)
         self._tasks = max(1, -(-nnz // CELL_TASK_ROWS))
         dealt = partitioning.assign_cells(coo, maps).repartition(self._tasks, "cell").persist()
         return dealt, {n: m.loads for n, m in enumerate(maps, 1)}, nnz
@@ -163,7 +154,8 @@ class IncrementalCP:
         for _ in range(self.max_iter):
             began = time.time()
             for n in range(1, order + 1):
-                m = stage(kernels.mttkrp(cells, now, n, strategy), f"kernel{n}")
+                with runtime_setting(spark, "spark.sql.requireAllClusterKeysForCoPartition", "false" if strategy == "cell" else None):
+                    m = stage(kernels.mttkrp(cells, now, n, strategy), f"kernel{n}")
                 retained = update_retained(old[n], m, products, n, self.mu)
                 fresh = update_fresh(spark.range(sizes[n], shape[n - 1]).select(F.col("id").alias("idx")), m, products, n)
                 used, now[n] = now[n], stage(retained.unionByName(fresh), f"mode{n}")

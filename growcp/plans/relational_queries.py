@@ -89,6 +89,11 @@ def coo_chat(spark, d):
     return w.chat(spark, d)
 
 
+@query("coo_tokens", q.coo(["doc_id", "CAST('0x' || substr(md5(word), 1, 4) AS BIGINT)", "regexp_extract(source, '([0-9]+)$', 1)"], "count(*)", "(SELECT doc_id, source, unnest(regexp_extract_all(lower(text), '[a-z]+')) AS word FROM documents)")[1:-1])
+def coo_tokens(spark, d):
+    return w.tokens(spark, d)
+
+
 @query("coo_purchase_day", "SELECT o_custkey AS i1, l_partkey AS i2, date_diff('day', TIMESTAMP '1995-01-01', o_orderdate) AS i3, sum(l_quantity) AS v FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1, 2, 3")
 def coo_purchase_day(spark, d):
     return w.purchase_by_day(spark, d)

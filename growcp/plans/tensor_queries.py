@@ -373,19 +373,20 @@ def reconstruct_full(spark, d):
     return kernels.reconstruct_full(integer_factors(spark, (12, 9, 7)))
 
 
-_PICK = "row_number() OVER (PARTITION BY i1 ORDER BY score DESC, i2)"
-_SCORES = f"(SELECT u.i1, t.i2, sum_score AS score FROM (SELECT unnest(range(25)) AS i1) u, (SELECT unnest(range(25)) AS i2) t, LATERAL (SELECT {' + '.join(q.factor('u.i1', r, 1) + ' * ' + q.factor('t.i2', r, 2) for r in range(RANK))} AS sum_score))"
+_RANKED = "row_number() OVER (PARTITION BY i1 ORDER BY score DESC, i2)"
 
 
 @query(
     "recommend_topk",
-    f"""WITH s AS (SELECT i1, i2, {' + '.join(q.factor('i1', r, 1) + ' * ' + q.factor('i2', r, 2) for r in range(RANK))} AS score FROM (SELECT unnest(range(25)) AS i1), (SELECT unnest(range(25)) AS i2)),
-    seen AS (SELECT DISTINCT i1, i2 FROM {q.MARKET} WHERE i3 = 0), f AS (SELECT s.* FROM s ANTI JOIN seen ON s.i1 = seen.i1 AND s.i2 = seen.i2)
-    SELECT i1 AS "user", i2 AS item, score, CAST(k AS INTEGER) AS rank FROM (SELECT *, {_PICK} AS k FROM f) WHERE k <= 5""",
+    f"""WITH n AS (SELECT max(i1) + 1 AS a, max(i2) + 1 AS b FROM {q.SUPPLY}), s AS (SELECT i1, i2, {' + '.join(q.factor('i1', r, 1) + ' * ' + q.factor('i2', r, 2) for r in range(RANK))} AS score FROM (SELECT unnest(range(a)) AS i1 FROM n), (SELECT unnest(range(b)) AS i2 FROM n)),
+    seen AS (SELECT DISTINCT i1, i2 FROM {q.SUPPLY}), f AS (SELECT s.* FROM s ANTI JOIN seen ON s.i1 = seen.i1 AND s.i2 = seen.i2)
+    SELECT i1 AS "user", i2 AS item, score, CAST(k AS INTEGER) AS rank FROM (SELECT *, {_RANKED} AS k FROM f) WHERE k <= 5""",
 )
 def recommend_topk(spark, d):
-    seen = w.market(spark, d).where("i3 = 0").select(F.col("i1").alias("user"), F.col("i2").alias("item")).distinct()
-    return recommend.recommend(integer_factor(spark, 1, 25), integer_factor(spark, 2, 25), 5, seen, blocks=4)
+    coo = w.supply(spark, d)
+    shape = tensor.shape_of(coo)
+    seen = coo.select(F.col("i1").alias("user"), F.col("i2").alias("item")).distinct()
+    return recommend.recommend(integer_factor(spark, 1, shape[0]), integer_factor(spark, 2, shape[1]), 5, seen)
 
 
 def _x2(coo_sql: str, walk, ps) -> str:
@@ -410,7 +411,7 @@ for _kind, _walk in (("greedy", q.walk_greedy), ("maxmin", q.walk_maxmin)):
     query(f"balance_sweep_{_kind}", _x2(q.MARKET, _walk, PS))(_sweep_balance)
 
 
-@query("cost_terms", f"SELECT 3.0 * nnz * 10 AS kernel, 3.0 * 1000 AS inverse, nnz + 15.0 * 3 * 100 + 3.0 * 20 * 10 + 3.0 * 4 * 10 AS memory FROM (SELECT count(*) AS nnz FROM {Z})")
+@query("cost_terms", f"SELECT CAST(3 * nnz * 10 AS DOUBLE) AS kernel, CAST(3 * 1000 AS DOUBLE) AS inverse, CAST(nnz + 15 * 3 * 100 + 3 * 20 * 10 + 3 * 4 * 10 AS DOUBLE) AS memory FROM (SELECT count(*) AS nnz FROM {Z})")
 def cost_terms(spark, d):
     nnz = market_complement(spark, d).count()
     time = measures.time_terms(3, nnz, 10, 20, 4, "greedy")
@@ -462,3 +463,58 @@ def sequence_metrics(spark, d):
         rows += _metrics(spark, f"incremental-{kind}", decompose.run_sequence(seq, decompose.IncrementalCP(rank=4, max_iter=3, parts=4, partitioner=kind)))
         rows += _metrics(spark, f"static-{kind}", decompose.run_sequence(seq, decompose.StaticCP(rank=4, max_iter=3, parts=4, partitioner=kind), static=True))
     return spark.createDataFrame(rows, _FORM)
+
+
+_SWEEP = "setting double, iterations int, first_loss double, last_loss double, fit double"
+
+
+@query("mu_sweep")
+def mu_sweep(spark, d):
+    """The forgetting factor from 0 to 1: loss of the first and last sweep, and fit on the whole snapshot."""
+    z, whole = market_complement(spark, d).drop("sub").persist(), w.market(spark, d).where(tensor.inside(NEW)).persist()
+    rows = []
+    for mu in (0.0, 0.2, 0.5, 0.8, 1.0):
+        m = decompose.IncrementalCP(rank=3, mu=mu, max_iter=4, parts=2, tol=0).fit(z, NEW, start_model(3, OLD))
+        rows.append((mu, len(m.history), m.history[0], m.history[-1], measures.fit_of(whole, m)))
+    return spark.createDataFrame(rows, _SWEEP)
+
+
+@query("rank_sweep")
+def rank_sweep(spark, d):
+    coo = w.market(spark, d).persist()
+    rows = []
+    for rank in (2, 5, 10, 20):
+        m = decompose.StaticCP(rank=rank, max_iter=4, parts=2, tol=0).fit(coo, SHAPE)
+        rows.append((float(rank), len(m.history), m.history[0], m.history[-1], measures.fit_of(coo, m)))
+    return spark.createDataFrame(rows, _SWEEP)
+
+
+@query("recommend_holdout")
+def recommend_holdout(spark, d):
+    """A tenth of the cells held out: error of the model on them beside that of the mean of the rest."""
+    coo = w.market(spark, d)
+    held = (F.col("i1") * 31 + F.col("i2") * 17 + F.col("i3")) % 10 == 0
+    train, test = coo.where(~held).persist(), coo.where(held).persist()
+    model = decompose.StaticCP(rank=4, max_iter=5, parts=2).fit(train, SHAPE)
+    mean = train.agg(F.avg("v")).first()[0]
+    own = measures.errors(kernels.predict(test, model.frames(spark))).first()
+    base = measures.errors(test.withColumn("y", F.lit(mean))).first()
+    return spark.createDataFrame([("model", own.rmse, own.mae), ("mean", base.rmse, base.mae)], "predictor string, rmse double, mae double")
+
+
+@query("one_mode_sequence")
+def one_mode_sequence(spark, d):
+    """Growth along months alone: the setting of online methods."""
+    seq = snapshots.SnapshotSequence.by_time(w.market(spark, d).persist(), 3, SHAPE)
+    return spark.createDataFrame(_metrics(spark, "one-mode", decompose.run_sequence(seq, decompose.IncrementalCP(rank=4, max_iter=3, parts=4))), _FORM)
+
+
+@query("convergence_trace")
+def convergence_trace(spark, d):
+    """Loss after each sweep, with and without reuse of the last kernel: equal, and never rising."""
+    z = market_complement(spark, d).drop("sub").persist()
+    rows = []
+    for reuse in (True, False):
+        m = decompose.IncrementalCP(rank=4, max_iter=6, parts=2, tol=0, reuse=reuse).fit(z, NEW, start_model(4, OLD))
+        rows += [(reuse, k, float(x)) for k, x in enumerate(m.history)]
+    return spark.createDataFrame(rows, "reuse boolean, sweep int, loss double")

@@ -92,7 +92,7 @@ def tokens(spark, sf_dir) -> DataFrame:
     """Document x word bucket x source bucket, count: a natural heavy tail."""
     docs = table(spark, sf_dir, "documents")
     words = docs.select("doc_id", "source", F.explode(F.regexp_extract_all(F.lower("text"), F.lit("[a-z]+"), F.lit(0))).alias("word"))
-    return from_table(words, [F.col("doc_id"), F.crc32(F.col("word").cast("binary")) % 65536, F.regexp_extract("source", "([0-9]+)$", 1)], F.lit(1), "count")
+    return from_table(words, [F.col("doc_id"), F.conv(F.substring(F.md5(F.col("word").cast("binary")), 1, 4), 16, 10), F.regexp_extract("source", "([0-9]+)$", 1)], F.lit(1), "count")
 
 
 def dense(spark, sf_dir) -> DataFrame:

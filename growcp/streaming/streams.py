@@ -29,7 +29,7 @@ def read_events(spark: SparkSession, path: str, files_per_batch: int | None = No
 
 
 def drain(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, int], None] | None = None) -> DataFrame | None:
-    """Run a stream over all that is there now. append: everything that was written; complete: the last state."""
+    """Run a stream over all that is there now. append, update: everything that was written; complete: the last state."""
     spark = stream.sparkSession
     root = f"{staging_root(spark)}/growcp-{uuid.uuid4().hex}"
     schema, last = stream.schema, []
@@ -45,7 +45,7 @@ def drain(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, in
         return None
     if not last:
         return spark.createDataFrame([], schema)
-    where = [f"{root}/out/batch={n}" for n in (last if mode == "append" else last[-1:])]
+    where = [f"{root}/out/batch={n}" for n in (last[-1:] if mode == "complete" else last)]
     return spark.read.schema(schema).parquet(*where)
 
 
@@ -61,6 +61,19 @@ def split_late(batch: DataFrame, old_shape: tuple[int, ...], policy: str = "reje
     return batch.where(~inside(old_shape)), late
 
 
+def slice_counters(stream: DataFrame, key: str) -> DataFrame:
+    """Non-zeros per slice, kept as arbitrary state; a row for each slice that a batch touches."""
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    def update(own, frames, state):
+        n = (state.get[0] if state.exists else 0) + sum(len(f) for f in frames)
+        state.update((n,))
+        yield pd.DataFrame({"slice": [own[0]], "nnz": [n]})
+
+    return stream.groupBy(key).applyInPandasWithState(update, "slice long, nnz long", "nnz long", "update", GroupStateTimeout.NoTimeout)
+
+
 class IncrementalStream:
     """``foreachBatch`` handler: every micro-batch is a growth step, committed as a version.
 

@@ -23,12 +23,17 @@ def plain(x):
 def compare(spark, con, f, sql, sf_dir):
     df = f(spark, sf_dir)
     cols = sorted(df.columns)
-    mine = sorted((tuple(plain(r[c]) for c in cols) for r in df.collect()), key=repr)
+    rows = df.collect()
+    mine = sorted((tuple(plain(r[c]) for c in cols) for r in rows), key=repr)
     rel = con.execute(sql)
     names = [c[0] for c in rel.description]
     assert sorted(names) == cols, (sorted(names), cols)
     at = [names.index(c) for c in cols]
-    theirs = sorted((tuple(plain(r[i]) for i in at) for r in rel.fetchall()), key=repr)
+    other = rel.fetchall()
+    kind = lambda values: {type(v).__name__ for v in values if v is not None}
+    for c, i in zip(cols, at):
+        assert kind(r[c] for r in rows[:200]) == kind(r[i] for r in other[:200]), (c, kind(r[c] for r in rows[:200]), kind(r[i] for r in other[:200]))
+    theirs = sorted((tuple(plain(r[i]) for i in at) for r in other), key=repr)
     assert len(mine) == len(theirs), (len(mine), len(theirs), mine[:3], theirs[:3])
     for a, b in zip(mine, theirs):
         for x, y in zip(a, b):
