@@ -25,10 +25,26 @@ def release() -> None:
         trim(0)
 
 
-def trimmed(run: Callable) -> Callable:
-    """A function of batches that releases memory when its task ends."""
+#: What this worker remembers for its operators: name to the function that forgets it.
+_FORGET: dict[str, Callable] = {}
+
+
+def remembers(owner: str, forget: Callable) -> None:
+    """Tell that an operator keeps something in this worker between tasks."""
+    _FORGET[owner] = forget
+
+
+def alone(owner: str) -> None:
+    """Forget what other operators keep in this worker, which runs one task at a time."""
+    for name in [n for n in _FORGET if n != owner]:
+        _FORGET.pop(name)()
+
+
+def trimmed(run: Callable, owner: str = "") -> Callable:
+    """A function of batches that forgets other operators' caches first and releases memory when its task ends."""
 
     def inner(batches):
+        alone(owner)
         try:
             yield from run(batches)
         finally:
@@ -88,4 +104,4 @@ def map_texts(df: DataFrame, id_col: str, text_col: str, make: Callable[[], Call
 
     from pyspark.sql import functions as F
 
-    return df.select(F.col(id_col), F.col(text_col).cast("string")).mapInArrow(trimmed(run), schema)
+    return df.select(F.col(id_col), F.col(text_col).cast("string")).mapInArrow(trimmed(run, make.__module__), schema)

@@ -20,10 +20,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql.types import BinaryType, LongType, StructField, StructType
 
-from growcp.llm.arrow_rows import Memo, map_texts
+from growcp.llm.arrow_rows import Memo, map_texts, remembers
 
 #: Distinct space-led words whose ids a worker keeps; beyond it the cache starts anew.
-CACHE_WORDS = 240_000
+CACHE_WORDS = 160_000
 #: Unicode white space, as Rust's regular expressions have it (fixed values).
 WHITE = "\\t\\n\\x0b\\x0c\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
 _WORDS = re.compile(f" ?[^{WHITE}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+")
@@ -85,6 +85,7 @@ class ByteBpe:
         key = hashlib.blake2b(model + pattern.encode(), digest_size=16).hexdigest()
         if key not in _OPEN:
             _OPEN[key] = cls(model, pattern)
+            remembers(cls.__module__, _OPEN.clear)
         return _OPEN[key]
 
     def _encode_word(self, word: str) -> bytes:
@@ -110,8 +111,9 @@ class ByteBpe:
         return b"".join(map(self.bytes_of.__getitem__, np.frombuffer(ids, dtype="<u4").tolist()))
 
 
-def transcode(df: DataFrame, ranks_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Encode every text and decode its ids: id, n_tokens, ids (binary, as ``ByteBpe.encode``), decoded (binary).
+def transcode(df: DataFrame, ranks_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", back: bool = True) -> DataFrame:
+    """Encode every text and decode its ids: id, n_tokens, ids (binary, as ``ByteBpe.encode``) and, if ``back``,
+    decoded (binary).
 
     The model (a few MB, the size of the vocabulary) is built on the driver and broadcast.
     """
@@ -123,11 +125,13 @@ def transcode(df: DataFrame, ranks_path: str, pattern: str, id_col: str = "doc_i
 
         def each(ids, texts):
             codes = [bpe.encode(t) if t else b"" for t in texts.to_pylist()]
-            return ids, [len(c) // 4 for c in codes], codes, [bpe.decode(c) for c in codes]
+            out = ids, [len(c) // 4 for c in codes], codes
+            return (*out, [bpe.decode(c) for c in codes]) if back else out
 
         return each
 
-    schema = StructType([df.schema[id_col], StructField("n_tokens", LongType()), StructField("ids", BinaryType()), StructField("decoded", BinaryType())])
+    fields = [df.schema[id_col], StructField("n_tokens", LongType()), StructField("ids", BinaryType())]
+    schema = StructType([*fields, StructField("decoded", BinaryType())] if back else fields)
     return map_texts(df, id_col, text_col, make, schema)
 
 

@@ -1,7 +1,7 @@
 """Connected components of a link table; nothing is gathered on the driver.
 
-Tasks first contract the links that they hold to stars. What then has at most ``ONE_TASK`` links is finished by
-one task, whose memory that bounds; anything larger goes through alternating star contractions, in rounds.
+At most ``ONE_TASK`` links are worked through by one task, whose memory that bounds; anything larger goes through
+alternating star contractions, in rounds.
 """
 
 from __future__ import annotations
@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from growcp.session import ship_package, stage
 
 MOST_ROUNDS = 60
-#: Links that one task works through at a time (16 bytes each, some ten times that while it does).
+#: Links that one task works through (16 bytes each, some ten times that while it does).
 ONE_TASK = 1_000_000
 
 
@@ -35,30 +35,14 @@ def merge_labels(count: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         label = new
 
 
-def _contract(whole: bool):
-    """Stars (node, root) of the links held; ``whole`` also names roots by themselves."""
-
-    def stars(pairs):
-        a, b = (np.concatenate(x) for x in zip(*pairs))
+def _stars(batches):
+    """(node, root) of all nodes of the links."""
+    held = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches if b.num_rows]
+    if held:
+        a, b = (np.concatenate(x) for x in zip(*held))
         keys, index = np.unique(np.concatenate([a, b]), return_inverse=True)
         root = keys[merge_labels(len(keys), index[: len(a)], index[len(a) :])]
-        some = np.ones(len(keys), dtype=bool) if whole else keys != root
-        return pa.RecordBatch.from_arrays([pa.array(keys[some]), pa.array(root[some])], names=["node", "root"])
-
-    def run(batches):
-        held, count = [], 0
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            held.append((batch.column(0).to_numpy(), batch.column(1).to_numpy()))
-            count += batch.num_rows
-            if count > ONE_TASK and not whole:
-                yield stars(held)
-                held, count = [], 0
-        if held:
-            yield stars(held)
-
-    return run
+        yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(root)], names=["node", "root"])
 
 
 def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
@@ -70,10 +54,10 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """
     ship_package(links.sparkSession)
     pairs = links.where(F.col(a) != F.col(b)).select(F.col(a).cast("long").alias("a"), F.col(b).cast("long").alias("b"))
-    held = stage(pairs.mapInArrow(_contract(False), "node long, root long"), "stars")
+    held = stage(pairs, "links")  # no second Python worker in the tasks that make the links
     if held.count() <= ONE_TASK:
-        return stage(held.coalesce(1).mapInArrow(_contract(True), "node long, root long"), "components")
-    edges = stage(held.select(F.col("node").alias("u"), F.col("root").alias("v")).distinct(), "edges")
+        return stage(held.coalesce(1).mapInArrow(_stars, "node long, root long"), "components")
+    edges = stage(held.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
     mark = _mark(edges)
     for k in range(MOST_ROUNDS):
         if not mark[0]:

@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 from growcp.llm.arrow_rows import slices, trimmed
 from growcp.llm.components import components, merge_labels
 from growcp.llm.shingle_sets import mix, set_keys, shingle_sets
-from growcp.session import ship_package, stage
+from growcp.session import runtime_setting, ship_package, stage
 
 #: A link needs 100 * intersection >= SHARE * union.
 SHARE = 75
@@ -53,6 +53,8 @@ LARGE, LARGE_SHINGLES = 1024, 1 << 20
 BLOCK, BLOCK_SHINGLES = 128, 1 << 18
 #: Classes of a block where blocks are joined with each other; shingles of blocks that are joined at a time.
 ACROSS, JOINED = 512, 1 << 20
+#: Texts in an Arrow batch, of which executor and worker hold a few.
+ARROW_ROWS = 1000
 #: Entries of long lists probed for at a time.
 PROBED = 500_000
 #: Times that large clusters are clustered anew among themselves, with counters of their own.
@@ -284,7 +286,7 @@ def _join_blocks(members: DataFrame, docs: DataFrame) -> DataFrame:
     """Verified links (a, b) between classes of one (cluster, block); members: doc_id, k, cluster, block."""
     parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), members.count() // 2048)
     dealt = _near(members, docs).select("k", "text", "cluster", "block").repartition(parts, "cluster", "block").sortWithinPartitions("cluster", "block")
-    return stage(dealt.mapInArrow(trimmed(_verify), "a long, b long"), "links")
+    return stage(dealt.mapInArrow(trimmed(_verify, "shingles"), "a long, b long"), "links")
 
 
 def _table(seen: DataFrame) -> np.ndarray:
@@ -301,7 +303,7 @@ def _chained(texts: DataFrame, level: np.ndarray, shingles: int, clustered: bool
     spark = texts.sparkSession
     shared = spark.sparkContext.broadcast(level.tobytes())
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), shingles // 4 * _POSTING.itemsize // POSTING_BYTES)
-    posts = texts.mapInArrow(trimmed(_postings(shared, clustered)), "part int, posts binary").repartition(parts, "part")
+    posts = texts.mapInArrow(trimmed(_postings(shared, clustered), "shingles"), "part int, posts binary").repartition(parts, "part")
     return components(posts.mapInArrow(trimmed(_chain), "a long, b long"))
 
 
@@ -315,11 +317,16 @@ _IS_LARGE = "size > {} or weight > {}"
 
 def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id: the smallest id reachable by links, a row's own if it has none."""
+    ship_package(df.sparkSession)
+    with runtime_setting(df.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch", str(ARROW_ROWS)):
+        return _jaccard_components(df, id_col, text_col)
+
+
+def _jaccard_components(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     spark = df.sparkSession
-    ship_package(spark)
     docs = _texts(df, id_col, text_col)
     form = "doc_id long, n long, k long, strip int, counts binary"
-    seen = stage(docs.mapInArrow(trimmed(_measure), form), "sets")
+    seen = stage(docs.mapInArrow(trimmed(_measure, "shingles"), form), "sets")
     own = seen.where("strip is null").select("doc_id", "n", "k")
     total = own.agg(F.sum("n")).first()[0] or 0
     clusters = _chained(docs.select("text"), _table(seen), total, False)
@@ -335,7 +342,7 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
             break
         members = stage(large.select("doc_id", "k", "cluster"), "members")
         texts = _near(members, docs)
-        strips = stage(texts.select("doc_id", "text").mapInArrow(trimmed(_measure), form).where("strip is not null"), "strips")
+        strips = stage(texts.select("doc_id", "text").mapInArrow(trimmed(_measure, "shingles"), form).where("strip is not null"), "strips")
         finer = place(_chained(texts.select("text", "cluster"), _table(strips), held[1], True))
         sized = stage(sized.where(f"not ({is_large})").unionByName(_sized(finer)), f"placed{again + 1}")
         if sized.where(is_large).count() > 0.7 * held[0]:

@@ -266,6 +266,7 @@ def identify(df: DataFrame, model: dict, id_col: str = "doc_id", text_col: str =
         if key not in _OPEN:
             _OPEN.clear()
             _OPEN[key] = Labeller(own)
+            arrow_rows.remembers(Labeller.__module__, _OPEN.clear)
         labeller = _OPEN[key]
 
         def each(ids, texts):

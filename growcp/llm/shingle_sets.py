@@ -5,6 +5,8 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 
+from growcp.llm.arrow_rows import remembers
+
 WIDTH = 5
 _BASE = 0x9E3779B97F4A7C15 | 1
 _WORD = 0xD6E8FEB86659FD93
@@ -32,6 +34,7 @@ def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
             steps = np.full(size, base, dtype=np.uint64)
             steps[0] = 1
             _powers[name] = np.cumprod(steps)
+        remembers("shingles", _powers.clear)
     return _powers["up"], _powers["down"]
 
 

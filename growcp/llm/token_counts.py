@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import BinaryType, LongType, StructField, StructType
 
-from growcp.llm.arrow_rows import Memo, map_texts
+from growcp.llm.arrow_rows import Memo, map_texts, remembers
 
 #: Distinct words and piece pairs that a worker remembers; beyond it the cache starts anew.
 CACHE_WORDS = 500_000
@@ -73,6 +73,7 @@ class PrefixCounter:
         key = hashlib.blake2b(model, digest_size=16).hexdigest()
         if key not in _OPEN:
             _OPEN[key] = cls(model)
+            remembers(cls.__module__, _OPEN.clear)
         return _OPEN[key]
 
     def _run(self, n: int) -> int:
