@@ -43,7 +43,7 @@ SHARE = 75
 COUNTER_BITS = 23
 COUNTERS, STRIP = 1 << COUNTER_BITS, 1 << 18
 #: Shingles gathered before they are counted at once.
-COUNTED = 4 << 20
+COUNTED = 1 << 20
 #: Groups of shingles that travel together.
 GROUPS = 512
 #: Bytes of packed postings that a task should get.
@@ -53,6 +53,8 @@ LARGE, LARGE_SHINGLES = 1024, 1 << 20
 BLOCK, BLOCK_SHINGLES = 128, 1 << 18
 #: Classes of a block where blocks are joined with each other; shingles of blocks that are joined at a time.
 ACROSS, JOINED = 512, 1 << 20
+#: Bytes of text whose shingles are hashed at once, which takes some sixty times that.
+SLICE = 1_000_000
 #: Texts in an Arrow batch, of which executor and worker hold a few.
 ARROW_ROWS = 1000
 #: Entries of long lists probed for at a time.
@@ -73,6 +75,11 @@ def _texts(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
 
 
+def _add(counts: np.ndarray, held: list[np.ndarray]) -> None:
+    at, n = np.unique(np.concatenate(held), return_counts=True)
+    counts[at] += n.astype(counts.dtype)
+
+
 def _measure(batches):
     """Rows (doc_id, n, k) of texts, then rows (strip, counts) of the counters that this task has filled."""
     counts = np.zeros(COUNTERS, dtype=np.int32)
@@ -80,19 +87,19 @@ def _measure(batches):
     types = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
     held, waiting = [], 0
     for batch in batches:
-        for part in slices(batch):
+        for part in slices(batch, 1, SLICE):
             hashes, ends = shingle_sets(part.column(1))
             n = np.diff(ends)
             held.append((hashes >> np.uint64(64 - COUNTER_BITS)).astype(np.int32))
             waiting += len(hashes)
             if waiting > COUNTED:
-                counts += np.bincount(np.concatenate(held), minlength=COUNTERS).astype(np.int32)
+                _add(counts, held)
                 held, waiting = [], 0
             keys = pa.array(set_keys(hashes, ends), mask=n == 0)
             none = [pa.nulls(len(n), t) for t in types[3:]]
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n), keys, *none], names=names)
     if held:
-        counts += np.bincount(np.concatenate(held), minlength=COUNTERS).astype(np.int32)
+        _add(counts, held)
     for s in range(COUNTERS // STRIP):
         strip = counts[s * STRIP : (s + 1) * STRIP]
         if strip.any():
@@ -118,7 +125,7 @@ def _postings(level, clustered: bool):
         rank = np.frombuffer(level.value, dtype=np.uint8)
         sent: set[tuple[int, int]] = set()
         for batch in batches:
-            for part in slices(batch, 0):
+            for part in slices(batch, 0, SLICE):
                 hashes, ends = shingle_sets(part.column(0))
                 n, keys = np.diff(ends), set_keys(hashes, ends)
                 salts = part.column(1).to_numpy() if clustered else np.zeros(len(n), dtype=np.int64)
@@ -259,7 +266,7 @@ def _verify(batches):
         return _links_of(keys, joined([sets[k] for k in keys.tolist()]))
 
     for b in batches:
-        for part in slices(b):
+        for part in slices(b, 1, SLICE):
             hashes, ends = shingle_sets(part.column(1))
             wanted, at = part.column(0).to_pylist(), list(zip(part.column(2).to_pylist(), part.column(3).to_pylist()))
             got = set_keys(hashes, ends)

@@ -29,7 +29,7 @@ def mix(x: np.ndarray) -> np.ndarray:
 def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
     """Powers of an odd base and of its inverse modulo 2^64, at least n of each."""
     if len(_powers.get("up", ())) < n:
-        size = 1 << max(21, (n - 1).bit_length())
+        size = 1 << max(20, (n - 1).bit_length())
         for name, base in (("up", _BASE), ("down", pow(_BASE, -1, 1 << 64))):
             steps = np.full(size, base, dtype=np.uint64)
             steps[0] = 1
