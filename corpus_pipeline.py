@@ -68,9 +68,10 @@ def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """doc_id, n_tokens and ids (little-endian unsigned 32-bit integers) of each document of the mix."""
-    coded = byte_bpe.transcode(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, back=False)
-    return coded.select("doc_id", "n_tokens", "ids")
+    """doc_id, n_tokens and ids (little-endian unsigned 32-bit integers) of each document of the mix, and the
+    SHA-256 of the bytes that the ids decode to, which is that of the text in UTF-8."""
+    coded = byte_bpe.transcode(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+    return coded.select("doc_id", "n_tokens", "ids", F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
 STAGES = [("quality_rules", quality), ("jaccard_join", near_duplicates), ("personal_data", personal_data), ("mixing", mixed), ("byte_bpe", tokens)]

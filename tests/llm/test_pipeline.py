@@ -1,3 +1,4 @@
+import hashlib
 import re
 from collections import Counter
 
@@ -69,6 +70,15 @@ def test_mixing_stage(spark, odd):
     assert got == Counter({k: n for k, n in taken.items() if n})
 
 
+def test_token_stage(spark, odd):
+    more = spark.createDataFrame([(6000, "caf\u00e9 \U0001f600 \u4f60\u597d  \n\t x\x00y", "en", "s", 9)], "doc_id long, text string, lang string, source string, n_chars long")
+    docs = odd.select("doc_id", "text", "lang", "source", "n_chars").unionByName(more)
+    want = Counter((r.doc_id, hashlib.sha256((r.text or "").encode()).hexdigest()) for r in docs.collect())
+    got = cp.tokens(spark, docs, SF).collect()
+    assert Counter((r.doc_id, r.decoded_sha256) for r in got) == want
+    assert all(len(r.ids) == 4 * r.n_tokens for r in got)
+
+
 def test_whole_run(spark):
     rows = cp.run(spark, SF).collect()
     known = {r.doc_id for r in spark.read.parquet(f"{SF}/documents.parquet").collect()}
