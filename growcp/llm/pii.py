@@ -7,6 +7,10 @@ match ended) and never give back, so a text of any length is scanned in linear t
 Base kinds are email, ip, card and phone; they stay whatever their score. Added kinds need a score of
 ``KEEP``: iban (mod 97), and id_number and local_phone, which need a word that speaks of them nearby.
 
+An iban's pattern proposes starts. Words and numbers may follow it in the same run of upper-case letters and
+digits, so mod 97 is tried at every word end of the run and the longest code that passes is taken; a start
+whose run has none takes nothing from the starts after it.
+
 Defined results: a null text is empty and has no spans; repeated rows are treated alike, each; an empty table
 gives an empty table; other columns are not read.
 """
@@ -24,6 +28,8 @@ KEEP = 0.6
 #: Code points before a span in which its words count.
 NEAR = 48
 _LOCAL = "A-Za-z0-9._%+-"
+#: An account code has 15 to 34 characters, a space before each but the first four at most; the window holds one more.
+_IBAN_HEAD, _IBAN_LEAST, _IBAN_WINDOW = "(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}", 15, 65
 
 
 @dataclass(frozen=True)
@@ -41,7 +47,7 @@ KINDS = (
     Kind("ip", "(?<![0-9])[0-9]++\\.[0-9]++\\.[0-9]++\\.[0-9]++", "[0-9]\\.[0-9]", 0.7, "ip|host|server|address|adresse|direcci", True),
     Kind("card", "[0-9](?:[\\x20-]?[0-9])++", "[0-9]", 0.8, "card|visa|credit|debit|karte|carte|tarjeta", True),
     Kind("phone", "\\+[0-9][\\x20().0-9-]+[0-9]", "\\+[0-9]", 0.7, "phone|tel|call|mobile|fax|anruf|appel", True),
-    Kind("iban", "(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\\x20?[A-Z0-9]){11,30}(?![A-Za-z0-9])", "[A-Z]{2}[0-9]{2}", 0.8, "iban|account|konto|compte|cuenta", False),
+    Kind("iban", _IBAN_HEAD + "(?=(?:\\x20?[A-Z0-9]){11})", "[A-Z]{2}[0-9]{2}", 0.8, "iban|account|konto|compte|cuenta", False),
     Kind("id_number", "(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])", "[0-9]-[0-9]", 0.4, "ssn|social security|tax|insurance", False),
     Kind("local_phone", "(?<![0-9+().-])\\(?[0-9]{3}\\)?[\\x20.-][0-9]{3}[.-][0-9]{4}(?![0-9-])", "[0-9]", 0.4, "phone|tel|call|mobile|fax|anruf|appel", False),
 )
@@ -82,11 +88,34 @@ def _valid(kind: Kind, hit: Column) -> Column:
         return let(_digits(hit), lambda d: F.when(F.length(d).between(16, 19), luhn(d)).otherwise(F.lit(False)))
     if kind.name == "phone":
         return F.length(_digits(hit)).between(8, 15)
-    if kind.name == "iban":
-        return mod97(hit)
     return F.lit(True)
 
 
+def _ibans(text: Column, starts: Column) -> Column:
+    """Account codes at ``starts`` (s, e, hit), each to the last word end where mod 97 holds, without overlaps."""
+    kept = F.array().cast("array<struct<s:int,e:int,hit:string>>")
+
+    def last(ahead: Column) -> Column:
+        run = F.regexp_extract(ahead, "^[A-Z]{2}[0-9]{2}(?:\\x20?[A-Z0-9]){11,30}", 0)
+
+        def holds(n: Column) -> Column:
+            code = F.substr(ahead, F.lit(1), n)
+            word_end = F.substr(ahead, n, F.lit(2)).rlike("^[A-Z0-9](?![A-Za-z0-9])")
+            return word_end & (F.length(F.regexp_replace(code, "\\x20", "")) >= _IBAN_LEAST) & mod97(code)
+
+        return F.array_max(F.filter(F.sequence(F.lit(_IBAN_LEAST), F.length(run)), holds))
+
+    def whole(x: Column) -> Column:
+        n = let(F.substr(text, x["s"] + 1, F.lit(_IBAN_WINDOW)), last)
+        return F.struct(x["s"].alias("s"), (x["s"] + n).alias("e"), x["hit"].alias("hit"))
+
+    def step(acc: Column, x: Column) -> Column:
+        return F.when(x["s"] >= acc["pos"], F.struct(x["e"].alias("pos"), F.array_append(acc["out"], x).alias("out"))).otherwise(acc)
+
+    found = F.filter(F.transform(starts, whole), lambda x: x["e"].isNotNull())
+    return F.aggregate(found, F.struct(F.lit(0).alias("pos"), kept.alias("out")), step, lambda acc: acc["out"])
+
+
 def _found(kind: Kind, text: Column) -> Column:
     """Spans of one kind: array of (kind, start, end, score); start and end in code points, end exclusive."""
     none = F.array().cast("array<struct<kind:string,start:int,end:int,score:double>>")
@@ -108,7 +137,8 @@ def _found(kind: Kind, text: Column) -> Column:
         score = F.least(F.lit(1.0), F.lit(kind.prior) + F.when(near.rlike(f"(?:{kind.context})[^a-z]*"), F.lit(0.25)).otherwise(F.lit(0.0)))
         return F.struct(F.lit(kind.name).alias("kind"), x["s"].alias("start"), x["e"].alias("end"), score.alias("score"))
 
-    spans = F.transform(F.filter(let(parts, place), lambda x: _valid(kind, x["hit"])), scored)
+    placed = let(parts, place)
+    spans = F.transform(_ibans(text, placed) if kind.name == "iban" else F.filter(placed, lambda x: _valid(kind, x["hit"])), scored)
     if not kind.base:
         spans = F.filter(spans, lambda x: x["score"] >= KEEP)
     return F.when(text.rlike(kind.needs), spans).otherwise(none)

@@ -52,6 +52,32 @@ def test_pii_added_kinds_long_texts_and_redaction(spark):
     assert pii.find(frame(spark).limit(0), [F.col("doc_id")]).count() == 0
 
 
+def brute_ibans(t):
+    """All starts and, of each, all word ends, the longest first; a code that is found takes its characters."""
+    out, pos = [], 0
+    for m in re.finditer(r"(?<![A-Za-z0-9])(?=[A-Z]{2}[0-9]{2})", t):
+        for end in range(min(len(t), m.start() + 64), m.start(), -1):
+            plain = t[m.start() : end].replace(" ", "")
+            if m.start() >= pos and re.fullmatch(r"[A-Z]{2}[0-9]{2}( ?[A-Z0-9]){11,30}", t[m.start() : end]) and not re.match("[A-Za-z0-9]", t[end : end + 1]):
+                if int("".join(str(int(c, 36)) for c in plain[4:] + plain[:4])) % 97 == 1:
+                    out.append((m.start(), end))
+                    pos = end
+                    break
+    return out
+
+
+def test_pii_iban_before_other_words(spark):
+    de, no, gb = "DE89370400440532013000", "NO9386011117947", "GB82 WEST 1234 5698 7654 32"
+    texts = {
+        f"IBAN {de} BIC COBADEFFXXX": [de], f"{de} 2024": [de], f"{gb} BIC": [gb], f"{gb} 2024 EUR 15": [gb], f"{no} {no}": [no, no], f"\U0001f600 {de} A": [de],
+        f"AB12 3456 7890 1234 {de[:4]} 3704 0044 0532 0130 00 X": ["DE89 3704 0044 0532 0130 00"], f"{de[:-1]}1 BIC": [], f"{de}x": [], f"{de}": [de], f"{de} " * 3: [de] * 3, "AB12 " * 4000 + de: [de],
+    }
+    docs = spark.createDataFrame([(t,) for t in texts], "text string")
+    for r in pii.find(docs, [F.col("text")]).collect():
+        spans = [(s.start, s.end) for s in r.spans if s.kind == "iban"]
+        assert spans == brute_ibans(r.text) and [r.text[a:b] for a, b in spans] == texts[r.text], r.text[:80]
+
+
 def test_pii_query_digest(spark):
     texts = {r.doc_id: r.text for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect()}
     for r in entries.op4_pii(spark, SMALL).collect():
