@@ -82,8 +82,9 @@ def stream_late_side(spark, d):
 
 @query("stream_score", f"SELECT event_type, sum({q.factor('user_id', 0, 1)}) AS score FROM events GROUP BY 1")
 def stream_score(spark, d):
-    users = integer_factor(spark, 1, 20000).select(F.col("idx").alias("user_id"), "f0")
-    return streams.drain(_events(spark, d).join(users, "user_id").select("event_type", "f0")).groupBy("event_type").agg(F.sum("f0").alias("score"))
+    last = w.table(spark, d, "events").agg(F.max("user_id")).first()[0]
+    users = integer_factor(spark, 1, 0 if last is None else last + 1).select(F.col("idx").alias("user_id"), "f0")
+    return streams.drain(_events(spark, d).join(users, "user_id", "left").select("event_type", "f0")).groupBy("event_type").agg(F.sum("f0").alias("score"))
 
 
 @query("stream_interval_join", "SELECT a.event_id AS view_id, b.event_id AS purchase_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'view' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 6 HOUR")

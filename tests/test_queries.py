@@ -1,4 +1,6 @@
+import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as e
 from tests.verify import compare, open_tables
@@ -21,6 +23,18 @@ def test_query(spark, tables, name):
         compare(spark, tables, e.queries()[name], sql, SMALL)
 
 
+def test_stream_score_of_many_users(spark, tmp_path):
+    events = spark.read.parquet(f"{SMALL}/events.parquet")
+    far = F.when(F.col("event_id") % 3 == 0, F.col("user_id") + 20000).when(F.col("event_id") % 3 == 1, F.col("user_id") + 123456).otherwise(F.col("user_id"))
+    nobody = events.limit(1).withColumn("user_id", F.lit(None).cast("long")).withColumn("event_type", F.lit("alone"))
+    events.withColumn("user_id", far).unionByName(nobody).write.parquet(f"{tmp_path}/events.parquet")
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
+    assert compare(spark, con, e.queries()["stream_score"], e.oracle_sql()["stream_score"], str(tmp_path)) > 1
+    events.limit(0).write.parquet(f"{tmp_path}/none/events.parquet")
+    assert e.queries()["stream_score"](spark, f"{tmp_path}/none").count() == 0
+
+
 def test_entry(spark):
     rows = e.entry(spark)
     assert rows.columns[:2] == ["mode", "idx"] and rows.count() == 20 + 20 + 64
