@@ -72,7 +72,9 @@ def least_overlap(sizes):
 
 
 def _texts(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    return df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    text = F.col(text_col).cast("string")
+    own = df.select(F.col(id_col).cast("long").alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("text_hash"))
+    return own.withColumn("at", F.coalesce("doc_id", "text_hash"))
 
 
 def _add(counts: np.ndarray, held: list[np.ndarray]) -> None:
@@ -81,10 +83,10 @@ def _add(counts: np.ndarray, held: list[np.ndarray]) -> None:
 
 
 def _measure(batches):
-    """Rows (doc_id, n, k) of texts, then rows (strip, counts) of the counters that this task has filled."""
+    """Rows (doc_id, text_hash, n, k) of texts, then rows (strip, counts) of the counters that this task has filled."""
     counts = np.zeros(COUNTERS, dtype=np.int32)
-    names = ["doc_id", "n", "k", "strip", "counts"]
-    types = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
+    names = ["doc_id", "text_hash", "n", "k", "strip", "counts"]
+    types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
     held, waiting = [], 0
     for batch in batches:
         for part in slices(batch, 1, SLICE):
@@ -96,15 +98,15 @@ def _measure(batches):
                 _add(counts, held)
                 held, waiting = [], 0
             keys = pa.array(set_keys(hashes, ends), mask=n == 0)
-            none = [pa.nulls(len(n), t) for t in types[3:]]
-            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n), keys, *none], names=names)
+            none = [pa.nulls(len(n), t) for t in types[4:]]
+            yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(n), keys, *none], names=names)
     if held:
         _add(counts, held)
     for s in range(COUNTERS // STRIP):
         strip = counts[s * STRIP : (s + 1) * STRIP]
         if strip.any():
             packed = zlib.compress(np.minimum(strip, 255).astype(np.uint8).tobytes(), 1)
-            yield pa.RecordBatch.from_arrays([pa.nulls(1, t) for t in types[:3]] + [pa.array([s], pa.int32()), pa.array([packed], pa.binary())], names=names)
+            yield pa.RecordBatch.from_arrays([pa.nulls(1, t) for t in types[:4]] + [pa.array([s], pa.int32()), pa.array([packed], pa.binary())], names=names)
 
 
 def _add_strips(batches):
@@ -283,14 +285,14 @@ def _verify(batches):
 
 
 def _near(members: DataFrame, docs: DataFrame) -> DataFrame:
-    """Texts of members (doc_id, k, ..), which are broadcast only up to a bound."""
-    known = members.withColumnRenamed("doc_id", "member")
+    """Texts of members (at, k, ..), which are broadcast only up to a bound; at: an id or, without one, a text's hash."""
+    known = members.withColumnRenamed("at", "member")
     few = members.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
-    return docs.join(F.broadcast(known) if few else known, F.col("doc_id") == F.col("member"))
+    return docs.join(F.broadcast(known) if few else known, F.col("at") == F.col("member"))
 
 
 def _join_blocks(members: DataFrame, docs: DataFrame) -> DataFrame:
-    """Verified links (a, b) between classes of one (cluster, block); members: doc_id, k, cluster, block."""
+    """Verified links (a, b) between classes of one (cluster, block); members: at, k, cluster, block."""
     parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), members.count() // 2048)
     dealt = _near(members, docs).select("k", "text", "cluster", "block").repartition(parts, "cluster", "block").sortWithinPartitions("cluster", "block")
     return stage(dealt.mapInArrow(trimmed(_verify, "shingles"), "a long, b long"), "links")
@@ -322,24 +324,29 @@ def _sized(placed: DataFrame) -> DataFrame:
 _IS_LARGE = "size > {} or weight > {}"
 
 
-def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_shingles, component_id: the smallest id reachable by links, a row's own if it has none."""
+def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", keyed: bool = False) -> DataFrame:
+    """doc_id, n_shingles, component_id: the smallest id reachable by links, a row's own if it has none.
+
+    If ``keyed``, also text_hash (``xxhash64`` of the text) and component, which tells components of one smallest
+    id apart and is null without words.
+    """
     ship_package(df.sparkSession)
     with runtime_setting(df.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch", str(ARROW_ROWS)):
-        return _jaccard_components(df, id_col, text_col)
+        found = _jaccard_components(df, id_col, text_col)
+        return found if keyed else found.select("doc_id", "n_shingles", "component_id")
 
 
 def _jaccard_components(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     spark = df.sparkSession
     docs = _texts(df, id_col, text_col)
-    form = "doc_id long, n long, k long, strip int, counts binary"
-    seen = stage(docs.mapInArrow(trimmed(_measure, "shingles"), form), "sets")
-    own = seen.where("strip is null").select("doc_id", "n", "k")
+    form = "doc_id long, text_hash long, n long, k long, strip int, counts binary"
+    seen = stage(docs.select("doc_id", "text", "text_hash").mapInArrow(trimmed(_measure, "shingles"), form), "sets")
+    own = seen.where("strip is null").select("doc_id", "text_hash", "n", "k")
     total = own.agg(F.sum("n")).first()[0] or 0
     clusters = _chained(docs.select("text"), _table(seen), total, False)
 
-    classes = stage(own.where("k is not null").groupBy("k").agg(F.min("doc_id").alias("first"), F.min("n").alias("n")), "classes")
-    place = lambda found: found.withColumnRenamed("node", "k").join(classes, "k").where("first is not null").select(F.col("first").alias("doc_id"), "k", "n", F.col("root").alias("cluster"))
+    classes = stage(own.where("k is not null").groupBy("k").agg(F.min("doc_id").alias("first"), F.coalesce(F.min("doc_id"), F.min("text_hash")).alias("at"), F.min("n").alias("n")), "classes")
+    place = lambda found: found.withColumnRenamed("node", "k").join(classes, "k").select("at", "k", "n", F.col("root").alias("cluster"))
     sized = stage(_sized(place(clusters)), "placed0")
     is_large = _IS_LARGE.format(LARGE, LARGE_SHINGLES)
     for again in range(REFINED):
@@ -347,16 +354,16 @@ def _jaccard_components(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
         held = large.agg(F.count(F.lit(1)), F.sum("n")).first()
         if not held[0]:
             break
-        members = stage(large.select("doc_id", "k", "cluster"), "members")
+        members = stage(large.select("at", "k", "cluster"), "members")
         texts = _near(members, docs)
-        strips = stage(texts.select("doc_id", "text").mapInArrow(trimmed(_measure, "shingles"), form).where("strip is not null"), "strips")
+        strips = stage(texts.select("doc_id", "text", "text_hash").mapInArrow(trimmed(_measure, "shingles"), form).where("strip is not null"), "strips")
         finer = place(_chained(texts.select("text", "cluster"), _table(strips), held[1], True))
         sized = stage(sized.where(f"not ({is_large})").unionByName(_sized(finer)), f"placed{again + 1}")
         if sized.where(is_large).count() > 0.7 * held[0]:
             break
     blocks = lambda salt: F.pmod(F.xxhash64(F.col("k"), F.lit(salt)), _blocks(BLOCK))
     one = F.array(F.lit(0).cast("long"))
-    dealt = sized.select("doc_id", "k", "cluster", F.explode(F.when(F.expr(is_large), F.array(blocks(1), _blocks(BLOCK) + blocks(2))).otherwise(one)).alias("block"))
+    dealt = sized.select("at", "k", "cluster", F.explode(F.when(F.expr(is_large), F.array(blocks(1), _blocks(BLOCK) + blocks(2))).otherwise(one)).alias("block"))
     links = _join_blocks(stage(dealt, "dealt"), docs)
 
     large = stage(sized.where(is_large), "large")
@@ -364,10 +371,10 @@ def _jaccard_components(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
         links = links.union(_across(large, links, docs))
     whole = components(links)
     lowest = whole.withColumnRenamed("node", "k").join(classes, "k").groupBy("root").agg(F.min("first").alias("low"))
-    renamed = whole.join(lowest, "root").select(F.col("node").alias("k"), "low")
-    named = classes.join(renamed, "k", "left").select(F.col("k").alias("of"), F.coalesce("low", "first").alias("low"))
-    linked = own.where("k is not null").join(named, F.col("k") == F.col("of")).select("doc_id", F.col("n").alias("n_shingles"), F.col("low").alias("component_id"))
-    return linked.unionByName(own.where("k is null").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
+    renamed = whole.join(lowest, "root").select(F.col("node").alias("k"), "low", "root")
+    named = classes.join(renamed, "k", "left").select(F.col("k").alias("of"), F.coalesce("low", "first").alias("low"), F.coalesce("root", "k").alias("component"))
+    linked = own.where("k is not null").join(named, F.col("k") == F.col("of")).select("doc_id", F.col("n").alias("n_shingles"), F.col("low").alias("component_id"), "text_hash", "component")
+    return linked.unionByName(own.where("k is null").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"), "text_hash", F.lit(None).cast("long").alias("component")))
 
 
 def _blocks(rows: int):
@@ -377,7 +384,7 @@ def _blocks(rows: int):
 def _across(large: DataFrame, links: DataFrame, docs: DataFrame) -> DataFrame:
     """Links between blocks of large clusters: members outside a cluster's largest component against all members."""
     so_far = components(links).withColumnRenamed("node", "k")
-    named = stage(large.join(so_far, "k", "left").select("doc_id", "k", "n", "cluster", "size", "weight", F.coalesce("root", "k").alias("root")), "named")
+    named = stage(large.join(so_far, "k", "left").select("at", "k", "n", "cluster", "size", "weight", F.coalesce("root", "k").alias("root")), "named")
     held = named.groupBy("cluster", "root").agg(F.count(F.lit(1)).alias("held"), F.sum("n").alias("weight"))
     main = held.groupBy("cluster").agg(F.max_by("root", F.struct("held", "root")).alias("main"), (F.sum("held") - F.max("held")).alias("open"), (F.sum("weight") - F.max_by("weight", F.struct("held", "root"))).alias("open_weight")).where("open > 0")
     left = named.join(main, "cluster")
@@ -386,6 +393,6 @@ def _across(large: DataFrame, links: DataFrame, docs: DataFrame) -> DataFrame:
     chunk = F.pmod(F.xxhash64("k", F.lit(3)), chunks)
     block = F.pmod(F.xxhash64("k", F.lit(4)), whole)
     zero = F.lit(0).cast("long")
-    asks = left.where("root <> main").select("doc_id", "k", "cluster", (chunk * whole).alias("from"), F.explode(F.sequence(zero, whole - 1)).alias("b")).select("doc_id", "k", "cluster", (F.col("from") + F.col("b")).alias("block"))
-    answers = left.select("doc_id", "k", "cluster", block.alias("b"), whole.alias("n"), F.explode(F.sequence(zero, chunks - 1)).alias("c")).select("doc_id", "k", "cluster", (F.col("c") * F.col("n") + F.col("b")).alias("block"))
+    asks = left.where("root <> main").select("at", "k", "cluster", (chunk * whole).alias("from"), F.explode(F.sequence(zero, whole - 1)).alias("b")).select("at", "k", "cluster", (F.col("from") + F.col("b")).alias("block"))
+    answers = left.select("at", "k", "cluster", block.alias("b"), whole.alias("n"), F.explode(F.sequence(zero, chunks - 1)).alias("c")).select("at", "k", "cluster", (F.col("c") * F.col("n") + F.col("b")).alias("block"))
     return _join_blocks(stage(asks.union(answers).distinct(), "across"), docs)

@@ -99,3 +99,13 @@ def test_empty_and_null_ids(spark):
     assert jaccard_join.jaccard_components(empty).count() == 0
     odd = spark.createDataFrame([(None, "a b c d e f"), (4, "a b c d e f"), (4, "a b c d e f"), (None, None)], "doc_id long, text string")
     assert sorted(map(str, map(tuple, jaccard_join.jaccard_components(odd).collect()))) == sorted(map(str, [(None, 2, 4), (4, 2, 4), (4, 2, 4), (None, 0, None)]))
+
+
+def test_texts_without_an_id_link_others(spark):
+    ws = [f"w{i}" for i in range(100)]
+    far = lambda k: " ".join(ws[k : k + 60])
+    left, bridge, right, lone = far(0), far(7), far(14), "n o t h i n g else"
+    assert not any(brute([(1, left), (2, right)])[i][2] != i + 1 for i in range(2))
+    rows = [(5, left), (None, bridge), (None, bridge), (9, right), (None, lone), (None, far(39)), (12, far(38))]
+    got = jaccard_join.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((r.doc_id or 0, r.n_shingles, r.component_id or 0) for r in got) == [(0, 4, 0), (0, 56, 5), (0, 56, 5), (0, 56, 12), (5, 56, 5), (9, 56, 5), (12, 56, 12)]
