@@ -35,16 +35,29 @@ def _listed(ids: DataFrame) -> DataFrame:
     return F.broadcast(ids) if ids.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS else ids
 
 
+def _same(docs: DataFrame, rows: DataFrame):
+    return (docs["doc_id"] == rows["doc_id"]) & (F.xxhash64(docs["text"].cast("string")) == rows["text_hash"])
+
+
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates: the one of the smallest id."""
-    groups = stage(jaccard_join.jaccard_components(docs), "groups")
-    lost = stage(groups.where("doc_id <> component_id").select("doc_id").distinct(), "lost")
-    rest = docs.join(_listed(lost), "doc_id", "left_anti").select(docs.columns)
-    again = stage(groups.where("doc_id = component_id").groupBy("doc_id").count().where("count > 1").select("doc_id"), "again")
-    if not again.limit(1).count():
+    """One document of each group of near duplicates: the one of the smallest id (and text hash, if texts share it)."""
+    groups = stage(jaccard_join.jaccard_components(docs, keyed=True), "groups")
+    alone = F.when(F.col("component").isNull(), F.col("text_hash"))
+    heads = groups.where("doc_id = component_id").groupBy("doc_id", "component", alone.alias("alone")).agg(F.min("text_hash").alias("first"), F.count(F.lit(1)).alias("count")).where("count > 1")
+    again = stage(heads.select("doc_id", "component", "alone", F.col("first").alias("text_hash")), "again")
+    lost = groups.where("doc_id <> component_id").select("doc_id", "text_hash")
+    some = bool(again.limit(1).count())
+    if some:
+        firsts = again.select("doc_id", "component", F.col("text_hash").alias("first"))
+        others = groups.where("doc_id = component_id").join(_listed(firsts), ["doc_id", "component"]).where("text_hash <> first")
+        lost = lost.union(others.select("doc_id", "text_hash"))
+    lost = stage(lost.distinct(), "lost")
+    rest = docs.join(_listed(lost), _same(docs, lost), "left_anti").select(docs.columns)
+    if not some:
         return rest
-    once = rest.join(_listed(again), "doc_id", "left_semi").select(docs.columns).dropDuplicates(["doc_id"])
-    return rest.join(_listed(again), "doc_id", "left_anti").select(docs.columns).union(once)
+    twice = again.select("doc_id", "text_hash").distinct()
+    once = rest.join(_listed(twice), _same(rest, twice), "left_semi").select(docs.columns).dropDuplicates(["doc_id", "text"])
+    return rest.join(_listed(twice), _same(rest, twice), "left_anti").select(docs.columns).union(once)
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -49,6 +49,19 @@ def test_duplicate_stage(spark, odd):
     assert got == Counter({**{d: 1 for d in heads}, None: 1})
 
 
+def test_duplicate_stage_with_ids_of_several_texts(spark):
+    old, new, own = (" ".join(f"{w}{i}" for i in range(80)) for w in "xyz")
+    near = lambda t: t + " more"
+    rows = [(3, old), (7, near(old)), (7, new), (8, own), (8, near(own)), (8, own), (9, " "), (9, "  "), (9, " "), (4, near(new + " or"))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = Counter((r.doc_id, r.text) for r in cp.near_duplicates(spark, docs, SF).collect())
+    eight = [k for k in got if k[0] == 8]
+    assert len(eight) == 1 and eight[0][1] in (own, near(own))
+    assert got == Counter([(3, old), (4, near(new + " or")), *eight, (9, " "), (9, "  ")])
+    docs = spark.createDataFrame([(3, old), (7, near(old)), (7, new), (7, own)], "doc_id long, text string")
+    assert Counter(r.text for r in cp.near_duplicates(spark, docs, SF).collect()) == Counter([old, new, own])
+
+
 def test_personal_data_stage(spark, odd):
     before = {(r.doc_id, r.source): r for r in odd.collect()}
     after = cp.personal_data(spark, odd, SF).collect()
