@@ -15,7 +15,10 @@ class, and classes are joined:
    component is joined with all blocks. Before that, large clusters are clustered anew by themselves, with a
    table that counts only their shingles, which takes apart what met by chance.
 
-Nothing is capped: a shingle, a class or a cluster that holds a third of all texts is split, not dropped.
+Nothing is dropped or capped, but not everything is split. A cluster that holds a third of all texts is joined in
+blocks. Postings are dealt by one of ``GROUPS`` fixed groups of shingles, and a group, with all postings of its
+shingles, is chained in one task: beyond ``GROUPS * POSTING_BYTES`` of postings, or with a shingle among the rarest
+quarter of very many classes, that task's memory grows with the input.
 
 Defined results: null or wordless texts have size 0 and stand alone; rows with a null id link through their
 text, but have no name to give to a component; repeated rows are equal texts; an empty table gives an empty
