@@ -1,11 +1,15 @@
-"""Personal data: regular expressions propose spans, checksums confirm them, nearby words move their score.
+"""Personal data and secrets: regular expressions propose spans, checksums confirm them, nearby words move their score.
 
 All in expressions: ``split`` and ``regexp_extract_all`` with one pattern give what stands between matches and
 the matches, and running lengths give positions. Patterns start at the left edge of a run (or where the last
-match ended) and never give back, so a text of any length is scanned in linear time.
+match ended) and never give back, so a text of any length is scanned in linear time; work on n matches of a text
+grows with n to the power of 1.5.
 
 Base kinds are email, ip, card and phone; they stay whatever their score. Added kinds need a score of
-``KEEP``: iban (mod 97), and id_number and local_phone, which need a word that speaks of them nearby.
+``KEEP``: iban (mod 97), id_number and local_phone, which need a word that speaks of them nearby, and secrets:
+key_block, access_key, token (by their issuers' prefixes) and credential (a name such as password, a sign and a value
+with letters and digits). Context words are whole words among the last ``NEAR`` code points before a span, as far back
+as the match before the last one of its kind.
 
 An iban's pattern proposes starts. Words and numbers may follow it in the same run of upper-case letters and
 digits, so mod 97 is tried at every word end of the run and the longest code that passes is taken; a start
@@ -22,12 +26,17 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from growcp.llm.columns import let
+from growcp.llm.columns import blocks, let, piece, scanned
 
 KEEP = 0.6
 #: Code points before a span in which its words count.
 NEAR = 48
 _LOCAL = "A-Za-z0-9._%+-"
+_PHONE_WORDS = "phone|telephone|tel|call|mobile|cell|fax|anruf|telefon|handy|appel|appeler|téléphone|teléfono|llamar"
+_BLOCK_NAME = "(?:[A-Z0-9]+ ){0,3}PRIVATE KEY(?: BLOCK)?-----"
+#: Prefixes that issuers give to tokens, with what follows them (fixed values).
+_TOKENS = "gh[pousr]_[A-Za-z0-9]{36}|github_pat_[A-Za-z0-9_]{22,}+|glpat-[A-Za-z0-9_-]{20,}+|xox[abprs]-[A-Za-z0-9-]{10,}+|sk-[A-Za-z0-9_-]{20,}+|[rs]k_live_[A-Za-z0-9]{16,}+|AIza[A-Za-z0-9_-]{35}|npm_[A-Za-z0-9]{36}|hf_[A-Za-z0-9]{30,}+|eyJ[A-Za-z0-9_-]{8,}+\\.[A-Za-z0-9_-]{8,}+\\.[A-Za-z0-9_-]{8,}+"
+_SECRET_NAME = "(?i:password|passwd|passwort|pwd|secret|token|api[_-]?key|access[_-]?key|auth[_-]?key|client[_-]?secret|secret[_-]?key|access[_-]?token|auth[_-]?token)"
 #: An account code has 15 to 34 characters, a space before each but the first four at most; the window holds one more.
 _IBAN_HEAD, _IBAN_LEAST, _IBAN_WINDOW = "(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}", 15, 65
 
@@ -43,13 +52,17 @@ class Kind:
 
 
 KINDS = (
-    Kind("email", f"(?:(?<![{_LOCAL}])|\\G)[{_LOCAL}]++@[A-Za-z0-9-]++(?:\\.[A-Za-z0-9-]++)++", "@", 0.9, "mail|contact|write|kontakt|correo|courriel", True),
-    Kind("ip", "(?<![0-9])[0-9]++\\.[0-9]++\\.[0-9]++\\.[0-9]++", "[0-9]\\.[0-9]", 0.7, "ip|host|server|address|adresse|direcci", True),
+    Kind("email", f"(?:(?<![{_LOCAL}])|\\G)[{_LOCAL}]++@[A-Za-z0-9-]++(?:\\.[A-Za-z0-9-]++)++", "@", 0.9, "mail|email|contact|write|kontakt|correo|courriel", True),
+    Kind("ip", "(?<![0-9])[0-9]++\\.[0-9]++\\.[0-9]++\\.[0-9]++", "[0-9]\\.[0-9]", 0.7, "ip|host|server|address|adresse|dirección", True),
     Kind("card", "[0-9](?:[\\x20-]?[0-9])++", "[0-9]", 0.8, "card|visa|credit|debit|karte|carte|tarjeta", True),
-    Kind("phone", "\\+[0-9][\\x20().0-9-]+[0-9]", "\\+[0-9]", 0.7, "phone|tel|call|mobile|fax|anruf|appel", True),
+    Kind("phone", "\\+[0-9][\\x20().0-9-]+[0-9]", "\\+[0-9]", 0.7, _PHONE_WORDS, True),
     Kind("iban", _IBAN_HEAD + "(?=(?:\\x20?[A-Z0-9]){11})", "[A-Z]{2}[0-9]{2}", 0.8, "iban|account|konto|compte|cuenta", False),
     Kind("id_number", "(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])", "[0-9]-[0-9]", 0.4, "ssn|social security|tax|insurance", False),
-    Kind("local_phone", "(?<![0-9+().-])\\(?[0-9]{3}\\)?[\\x20.-][0-9]{3}[.-][0-9]{4}(?![0-9-])", "[0-9]", 0.4, "phone|tel|call|mobile|fax|anruf|appel", False),
+    Kind("local_phone", "(?<![0-9+().-])\\(?[0-9]{3}\\)?[\\x20.-][0-9]{3}[.-][0-9]{4}(?![0-9-])", "[0-9]", 0.4, _PHONE_WORDS, False),
+    Kind("key_block", f"-----BEGIN {_BLOCK_NAME}(?:[A-Za-z0-9+/=:,\\s]*+-----END {_BLOCK_NAME})?", "-----BEGIN ", 1.0, "", False),
+    Kind("access_key", "(?<![A-Za-z0-9])A(?:KIA|SIA)[0-9A-Z]{16}(?![A-Za-z0-9])", "A[KS]IA", 0.9, "", False),
+    Kind("token", f"(?<![A-Za-z0-9_-])(?:{_TOKENS})", "gh[pousr]_|github_pat_|glpat-|xox|sk-|k_live_|AIza|npm_|hf_|eyJ", 0.9, "", False),
+    Kind("credential", f"(?<![A-Za-z0-9]){_SECRET_NAME}[\"']?\\s{{0,3}}(?::=|=>|[:=])\\s{{0,3}}[\"']?(?=[^\\s\"']{{0,127}}[0-9])(?=[^\\s\"']{{0,127}}[A-Za-z])[^\\s\"']{{8,128}}+", "[:=]", 0.8, "", False),
 )
 
 
@@ -92,8 +105,7 @@ def _valid(kind: Kind, hit: Column) -> Column:
 
 
 def _ibans(text: Column, starts: Column) -> Column:
-    """Account codes at ``starts`` (s, e, hit), each to the last word end where mod 97 holds, without overlaps."""
-    kept = F.array().cast("array<struct<s:int,e:int,hit:string>>")
+    """Account codes at ``starts`` (s, e, i), each to the last word end where mod 97 holds, without overlaps."""
 
     def last(ahead: Column) -> Column:
         run = F.regexp_extract(ahead, "^[A-Z]{2}[0-9]{2}(?:\\x20?[A-Z0-9]){11,30}", 0)
@@ -105,43 +117,50 @@ def _ibans(text: Column, starts: Column) -> Column:
 
         return F.array_max(F.filter(F.sequence(F.lit(_IBAN_LEAST), F.length(run)), holds))
 
-    def whole(x: Column) -> Column:
-        n = let(F.substr(text, x["s"] + 1, F.lit(_IBAN_WINDOW)), last)
-        return F.struct(x["s"].alias("s"), (x["s"] + n).alias("e"), x["hit"].alias("hit"))
+    def whole(cut: Column) -> Column:
+        return F.transform(starts, lambda x: F.struct(x["s"].alias("s"), (x["s"] + let(piece(cut, x["s"], F.lit(_IBAN_WINDOW)), last)).alias("e"), x["i"].alias("i")))
 
-    def step(acc: Column, x: Column) -> Column:
-        return F.when(x["s"] >= acc["pos"], F.struct(x["e"].alias("pos"), F.array_append(acc["out"], x).alias("out"))).otherwise(acc)
+    def step(taken: Column, x: Column) -> tuple[Column, Column]:
+        free = x["s"] >= taken
+        return F.when(free, x["e"]).otherwise(taken), F.when(free, F.array(x)).otherwise(F.array().cast(f"array<{_PLACE}>"))
 
-    found = F.filter(F.transform(starts, whole), lambda x: x["e"].isNotNull())
-    return F.aggregate(found, F.struct(F.lit(0).alias("pos"), kept.alias("out")), step, lambda acc: acc["out"])
+    found = F.filter(let(blocks(text), whole), lambda x: x["e"].isNotNull())
+    return F.when(F.size(starts) > 0, scanned(found, F.lit(0), _PLACE, step)).otherwise(F.array().cast(f"array<{_PLACE}>"))
+
+
+#: Where a match is, and its number.
+_PLACE = "struct<s:int,e:int,i:int>"
 
 
 def _found(kind: Kind, text: Column) -> Column:
     """Spans of one kind: array of (kind, start, end, score); start and end in code points, end exclusive."""
     none = F.array().cast("array<struct<kind:string,start:int,end:int,score:double>>")
-    at = F.array().cast("array<struct<s:int,e:int,hit:string>>")
     parts = F.struct(F.split(text, kind.pattern, -1).alias("gaps"), F.regexp_extract_all(text, F.lit(kind.pattern), F.lit(0)).alias("hits"))
 
-    def place(p: Column) -> Column:
-        def step(acc: Column, x: Column) -> Column:
-            start = acc["pos"] + F.length(x["gap"])
-            end = start + F.length(x["hit"])
-            return F.struct(end.alias("pos"), F.array_append(acc["out"], F.struct(start.alias("s"), end.alias("e"), x["hit"].alias("hit"))).alias("out"))
+    def spans(p: Column) -> Column:
+        gaps, hits = p["gaps"], p["hits"]
+        lengths = F.transform(hits, lambda h, i: F.struct((F.length(F.get(gaps, i)) + F.length(h)).alias("step"), F.length(h).alias("own"), i.alias("i")))
+
+        def step(pos: Column, x: Column) -> tuple[Column, Column]:
+            end = pos + x["step"]
+            return end, F.array(F.struct((end - x["own"]).alias("s"), end.alias("e"), x["i"].alias("i")))
 
-        pairs = F.zip_with(p["hits"], F.slice(p["gaps"], F.lit(1), F.size(p["hits"])), lambda h, g: F.struct(g.alias("gap"), h.alias("hit")))
-        return F.aggregate(pairs, F.struct(F.lit(0).alias("pos"), at.alias("out")), step, lambda acc: acc["out"])
+        def scored(x: Column) -> Column:
+            i = x["i"]
+            before = F.concat(F.lit(" "), F.coalesce(F.get(gaps, i - 1), F.lit("")), F.coalesce(F.get(hits, i - 1), F.lit("")), F.get(gaps, i))
+            near = F.lower(F.right(before, F.lit(NEAR + 1)))
+            speaks = near.rlike(f"(?<!\\p{{L}})(?<!^)(?:{kind.context})(?!\\p{{L}})") if kind.context else F.lit(False)
+            score = F.least(F.lit(1.0), F.lit(kind.prior) + F.when(speaks, F.lit(0.25)).otherwise(F.lit(0.0)))
+            return F.struct(F.lit(kind.name).alias("kind"), x["s"].alias("start"), x["e"].alias("end"), score.alias("score"))
 
-    def scored(x: Column) -> Column:
-        before = F.greatest(x["s"] - NEAR, F.lit(0))
-        near = F.lower(F.substr(text, before + 1, x["s"] - before))
-        score = F.least(F.lit(1.0), F.lit(kind.prior) + F.when(near.rlike(f"(?:{kind.context})[^a-z]*"), F.lit(0.25)).otherwise(F.lit(0.0)))
-        return F.struct(F.lit(kind.name).alias("kind"), x["s"].alias("start"), x["e"].alias("end"), score.alias("score"))
+        placed = scanned(lengths, F.lit(0), _PLACE, step)
+        valid = let(placed, lambda at: _ibans(text, at)) if kind.name == "iban" else F.filter(placed, lambda x: _valid(kind, F.get(hits, x["i"])))
+        return F.transform(valid, scored)
 
-    placed = let(parts, place)
-    spans = F.transform(_ibans(text, placed) if kind.name == "iban" else F.filter(placed, lambda x: _valid(kind, x["hit"])), scored)
+    found = let(parts, spans)
     if not kind.base:
-        spans = F.filter(spans, lambda x: x["score"] >= KEEP)
-    return F.when(text.rlike(kind.needs), spans).otherwise(none)
+        found = F.filter(found, lambda x: x["score"] >= KEEP)
+    return F.when(text.rlike(kind.needs), found).otherwise(none)
 
 
 def find(df: DataFrame, keep: list[Column], text_col: str = "text") -> DataFrame:
@@ -159,14 +178,17 @@ def written(spans: Column) -> Column:
 
 
 def redacted(text: Column, spans: Column) -> Column:
-    """The text with each span, or run of overlapping spans, replaced by its kind in brackets."""
-    zero = F.struct(F.lit(0).alias("pos"), F.array().cast("array<string>").alias("out"))
+    """The text with each span, or run of overlapping spans, replaced by the kind of its first one in brackets."""
+    order = F.array_sort(F.transform(spans, lambda x: F.struct(x["start"].alias("start"), (-x["end"]).alias("turned"), x["end"].alias("end"), x["kind"].alias("kind"))))
+    kept = "struct<gap:int,start:int,kind:string>"
 
-    def step(acc: Column, x: Column) -> Column:
-        clear = x["start"] >= acc["pos"]
-        piece = F.concat(F.substr(text, acc["pos"] + 1, x["start"] - acc["pos"]), F.lit("["), F.upper(x["kind"]), F.lit("]"))
-        return F.struct(F.greatest(acc["pos"], x["end"]).alias("pos"), F.when(clear, F.array_append(acc["out"], piece)).otherwise(acc["out"]).alias("out"))
+    def step(pos: Column, x: Column) -> tuple[Column, Column]:
+        mark = F.array(F.struct(pos.alias("gap"), x["start"].alias("start"), x["kind"].alias("kind")))
+        return F.greatest(pos, x["end"]), F.when(x["start"] >= pos, mark).otherwise(F.array().cast(f"array<{kept}>"))
 
-    order = F.array_sort(F.transform(spans, lambda x: F.struct(x["start"].alias("start"), (-x["end"]).alias("turned"), x["end"].alias("end"), x["kind"].alias("kind"))))
-    done = F.aggregate(order, zero, step, lambda acc: F.array_join(F.array_append(acc["out"], F.substr(text, acc["pos"] + 1)), ""))
-    return F.when(F.size(spans) == 0, text).otherwise(done)
+    def pieces(cut: Column) -> Column:
+        clear = lambda m: F.concat(piece(cut, m["gap"], m["start"] - m["gap"]), F.lit("["), F.upper(m["kind"]), F.lit("]"))
+        rest = F.array_max(F.transform(spans, lambda x: x["end"]))
+        return F.concat(F.array_join(F.transform(scanned(order, F.lit(0), kept, step), clear), ""), piece(cut, rest, F.length(text) - rest))
+
+    return F.when(F.size(spans) == 0, text).otherwise(let(blocks(text), pieces))
