@@ -9,25 +9,31 @@ class, and classes are joined:
    shingle. Classes that meet there, with sizes that allow a link, are chained into clusters: every link lies
    inside a cluster;
 3. the texts of clusters are read again and brought together, and each block is joined exactly: the query's
-   shortest inverted lists are merged by counting, the longest are probed by binary search for the candidates
-   that remain, and those that reach the overlap link. Classes that are connected already are not compared.
-   Large clusters are first joined in random blocks, twice; what then lies outside a cluster's largest
-   component is joined with all blocks. Before that, large clusters are clustered anew by themselves, with a
-   table that counts only their shingles, which takes apart what met by chance.
-
-Nothing is dropped or capped, but not everything is split. A cluster that holds a third of all texts is joined in
-blocks. Postings are dealt by one of ``GROUPS`` fixed groups of shingles, and a group, with all postings of its
-shingles, is chained in one task: beyond ``GROUPS * POSTING_BYTES`` of postings, or with a shingle among the rarest
-quarter of very many classes, that task's memory grows with the input.
+   shortest inverted lists are merged by a heap that skips what cannot reach the threshold, the longest, as many
+   as their length makes worth it, are probed by binary search for the candidates that remain, and those that
+   reach the overlap link. Classes that are connected already are not compared. Large clusters are first joined in
+   random blocks, twice; what then lies outside a cluster's largest component is joined with all blocks. Before
+   that, large clusters are clustered anew by themselves, with a table that counts only their shingles, which takes
+   apart what met by chance.
+
+Nothing is dropped or capped. Postings are dealt by as many groups of shingles as their bytes ask for. The list of a
+shingle that very many texts hold (told from the table of counters) is split by class, each part is chained by
+itself and leaves one class of each size, and what is left is chained in a tree, so a task holds at most
+``HOT_POSTINGS`` of a list, about, or one class of each size from ``FAN_IN`` parts. Copies of a text are one class, and
+the rows of a class that has very many are not brought together. What grows faster than the input: the members of a
+large cluster outside its largest component are compared with all its members, so texts that share most of
+their rare shingles without linking cost the product of the two.
 
 Defined results: null or wordless texts have size 0 and stand alone; rows with a null id link through their
 text, but have no name to give to a component; repeated rows are equal texts; an empty table gives an empty
-table; other columns are not read.
+table; other columns are not read. Ids are whole numbers.
 """
 
 from __future__ import annotations
 
+import heapq
 import zlib
+from bisect import bisect_left
 
 import numpy as np
 import pyarrow as pa
@@ -37,6 +43,7 @@ from pyspark.sql import functions as F
 
 from growcp.llm.arrow_rows import slices, trimmed
 from growcp.llm.components import components, merge_labels
+from growcp.llm.joins import spread_join
 from growcp.llm.shingle_sets import mix, set_keys, shingle_sets
 from growcp.session import runtime_setting, ship_package, stage
 
@@ -47,12 +54,14 @@ COUNTER_BITS = 23
 COUNTERS, STRIP = 1 << COUNTER_BITS, 1 << 18
 #: Shingles gathered before they are counted at once.
 COUNTED = 1 << 20
-#: Groups of shingles that travel together.
-GROUPS = 512
-#: Bytes of packed postings that a task should get.
-POSTING_BYTES = 16 << 20
+#: Groups of shingles that travel together, at least, and groups a task.
+GROUPS, GROUPS_A_TASK = 512, 8
+#: Bytes of packed postings that a task should get; postings of a shingle beyond which its list is split.
+POSTING_BYTES, HOT_POSTINGS = 16 << 20, 1 << 20
+#: Parts of a split list that are chained together a level of the tree.
+FAN_IN = 32
 #: A cluster with more classes or shingles is large and joined in random blocks of at most so many.
-LARGE, LARGE_SHINGLES = 1024, 1 << 20
+LARGE, LARGE_SHINGLES = 512, 1 << 19
 BLOCK, BLOCK_SHINGLES = 128, 1 << 18
 #: Classes of a block where blocks are joined with each other; shingles of blocks that are joined at a time.
 ACROSS, JOINED = 512, 1 << 20
@@ -60,12 +69,15 @@ ACROSS, JOINED = 512, 1 << 20
 SLICE = 1_000_000
 #: Texts in an Arrow batch, of which executor and worker hold a few.
 ARROW_ROWS = 1000
-#: Entries of long lists probed for at a time.
-PROBED = 500_000
+#: Classes next to the query in size that it is compared with first; each further window is so many times as wide.
+WINDOW, WIDER = 16, 16
+#: Weight of a binary probe against the merging of a list's entry, which sets how many lists are long.
+PROBE_WEIGHT = 0.0085
 #: Times that large clusters are clustered anew among themselves, with counters of their own.
 REFINED = 2
 #: Rows (of three longs) up to which the members of clusters are broadcast to the scan of texts.
 BROADCAST_ROWS = 400_000
+_CHAINED = "a long, b long, part long, salt int, spread int, posts binary"
 _POSTING = np.dtype([("t", "<u4"), ("k", "<i8"), ("n", "<u4")])
 
 
@@ -108,7 +120,7 @@ def _measure(batches):
     for s in range(COUNTERS // STRIP):
         strip = counts[s * STRIP : (s + 1) * STRIP]
         if strip.any():
-            packed = zlib.compress(np.minimum(strip, 255).astype(np.uint8).tobytes(), 1)
+            packed = zlib.compress(np.minimum(strip, 65535).astype("<u2").tobytes(), 1)
             yield pa.RecordBatch.from_arrays([pa.nulls(1, t) for t in types[:4]] + [pa.array([s], pa.int32()), pa.array([packed], pa.binary())], names=names)
 
 
@@ -116,24 +128,36 @@ def _add_strips(batches):
     sums: dict[int, np.ndarray] = {}
     for b in batches:
         for s, c in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-            got = np.frombuffer(zlib.decompress(c), dtype=np.uint8).astype(np.int64)
+            got = np.frombuffer(zlib.decompress(c), dtype="<u2").astype(np.int64)
             sums[s] = sums[s] + got if s in sums else got
     for s, x in sums.items():
         level = np.minimum(255, 8 * np.log2(x + 1)).astype(np.uint8)
         yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([level.tobytes()], pa.binary())], names=["strip", "counts"])
 
 
-def _postings(level, clustered: bool):
-    """Packed postings of the rarest shingles of each text, by group of shingles; apart by cluster if there is one."""
+def _packed(part: np.ndarray, salt: np.ndarray, spread: np.ndarray, post: np.ndarray) -> list[pa.Array]:
+    """part, salt, spread and posts: postings of one group, and of one part of a split list, as one value each."""
+    order = np.lexsort((spread, salt, part)) if (spread > 1).any() else np.argsort(part, kind="stable")
+    part, salt, spread, post = part[order], salt[order], spread[order], post[order]
+    cut = np.flatnonzero((np.diff(part) != 0) | (np.diff(salt) != 0) | (np.diff(spread) != 0)) + 1
+    starts, ends = np.concatenate([[0], cut]), np.concatenate([cut, [len(part)]])
+    return [pa.array(part[starts], pa.int64()), pa.array(salt[starts], pa.int32()), pa.array(spread[starts], pa.int32()), pa.array([post[a:b].tobytes() for a, b in zip(starts, ends)], pa.binary())]
+
+
+def _postings(level, spreads: np.ndarray, groups: int, clustered: bool):
+    """Packed postings of the rarest shingles of each text, by group of shingles; apart by cluster if there is one.
+
+    ``spreads``: for each level of a counter, in how many parts the lists of its shingles are split.
+    """
 
     def run(batches):
         rank = np.frombuffer(level.value, dtype=np.uint8)
         sent: set[tuple[int, int]] = set()
         for batch in batches:
-            for part in slices(batch, 0, SLICE):
-                hashes, ends = shingle_sets(part.column(0))
+            for piece in slices(batch, 0, SLICE):
+                hashes, ends = shingle_sets(piece.column(0))
                 n, keys = np.diff(ends), set_keys(hashes, ends)
-                salts = part.column(1).to_numpy() if clustered else np.zeros(len(n), dtype=np.int64)
+                salts = piece.column(1).to_numpy() if clustered else np.zeros(len(n), dtype=np.int64)
                 picked, owner = [], []
                 order_key = rank[(hashes >> np.uint64(64 - COUNTER_BITS)).astype(np.int64)]
                 for i in np.flatnonzero(n):
@@ -148,16 +172,13 @@ def _postings(level, clustered: bool):
                 if not picked:
                     continue
                 h, who = np.concatenate(picked), np.concatenate(owner)
+                spread = spreads[rank[(h >> np.uint64(64 - COUNTER_BITS)).astype(np.int64)]]
+                salt = np.where(spread > 1, mix(keys[who].view(np.uint64)) % spread.astype(np.uint64), 0).astype(np.int64)
                 if clustered:
                     h = mix(h ^ mix(salts[who].view(np.uint64)))
                 post = np.empty(len(h), dtype=_POSTING)
-                post["t"], post["k"], post["n"] = (h >> np.uint64(9)) & np.uint64(0xFFFFFFFF), keys[who], n[who]
-                group = (h & np.uint64(GROUPS - 1)).astype(np.int64)
-                order = np.argsort(group, kind="stable")
-                cut = np.searchsorted(group[order], np.arange(GROUPS + 1))
-                post = post[order]
-                full = np.flatnonzero(np.diff(cut))
-                yield pa.RecordBatch.from_arrays([pa.array(full, pa.int32()), pa.array([post[cut[g] : cut[g + 1]].tobytes() for g in full], pa.binary())], names=["part", "posts"])
+                post["t"], post["k"], post["n"] = h >> np.uint64(32), keys[who], n[who]
+                yield pa.RecordBatch.from_arrays(_packed((mix(h) % np.uint64(groups)).astype(np.int64), salt, spread, post), names=["part", "salt", "spread", "posts"])
 
     return run
 
@@ -171,39 +192,81 @@ def _links_of(keys: np.ndarray, label: np.ndarray) -> pa.RecordBatch:
 
 
 def _chain(batches):
-    """Links between classes that meet in a shingle's list next to each other in size, near enough to link."""
-    parts, posts = [], []
+    """Links between classes that meet in a shingle's list next to each other in size, near enough to link; then, of
+    each list that other tasks hold parts of, one class of each size, on its way to the part that they meet in."""
+    held = []
     for b in batches:
-        for g, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+        for g, salt, spread, x in zip(*(b.column(i).to_pylist() for i in range(4))):
             p = np.frombuffer(x, dtype=_POSTING)
-            posts.append(p)
-            parts.append(np.full(len(p), g, dtype=np.uint64))
-    if not posts:
+            held.append((p, np.full(len(p), g, dtype=np.uint64), np.full(len(p), salt), np.full(len(p), spread)))
+    if not held:
         return
-    p, token = np.concatenate(posts), np.concatenate(parts)
-    token = (token << np.uint64(32)) | p["t"]
+    p, part, salt, spread = (np.concatenate(x) for x in zip(*held))
+    names = [f.split()[0] for f in _CHAINED.split(", ")]
+    token = (part << np.uint64(32)) | p["t"]
     order = np.argsort(token, kind="stable")
     s = token[order]
     same = s[1:] == s[:-1]
-    meet = np.zeros(len(s), dtype=bool)
+    meet = spread[order] > 1
     meet[1:] |= same
     meet[:-1] |= same
     order = order[meet]
     if not len(order):
         return
+    order = order[np.lexsort((p["k"][order], p["n"][order], token[order]))]
     t, k, n = token[order], p["k"][order], p["n"][order].astype(np.int64)
-    order = np.lexsort((k, n, t))
-    t, k, n = t[order], k[order], n[order]
     near = (t[1:] == t[:-1]) & (k[1:] != k[:-1]) & (100 * n[:-1] >= SHARE * n[1:])
     keys, index = np.unique(k, return_inverse=True)
-    yield _links_of(keys, merge_labels(len(keys), index[:-1][near], index[1:][near]))
+    links = _links_of(keys, merge_labels(len(keys), index[:-1][near], index[1:][near]))
+    types = [pa.int64(), pa.int32(), pa.int32(), pa.binary()]
+    yield pa.RecordBatch.from_arrays([*links.columns, *(pa.nulls(links.num_rows, x) for x in types)], names=names)
+    first = np.r_[True, (t[1:] != t[:-1]) | (n[1:] != n[:-1])] & (spread[order] > 1)
+    if first.any():
+        at = order[first]
+        left = _packed(part[at].astype(np.int64), salt[at] // FAN_IN, -(-spread[at] // FAN_IN), p[at])
+        yield pa.RecordBatch.from_arrays([pa.nulls(len(left[0]), pa.int64())] * 2 + left, names=names)
 
 
-def joined(sets: list[np.ndarray]) -> np.ndarray:
-    """Component labels of sets under Jaccard links, by T-occurrence search on inverted lists.
+def _merged(docs: list[int], begin: list[int], end: list[int], weight: list[int], need: int) -> tuple[np.ndarray, np.ndarray]:
+    """Entries that lists of a summed weight of ``need`` or more hold, and that weight; lists are sorted ranges of ``docs``.
 
-    Sets are queries in order of size; a partner is no larger. Of the query's lists, the longest are set
-    aside, as many as leave a positive threshold for the rest; the short ones are merged by counting, and
+    A heap holds the lists' heads. If those at its top do not reach ``need``, neither does any entry before the head
+    at which the lists taken off could first reach it: these are moved there by binary search.
+    """
+    heap = [(docs[a], j) for j, a in enumerate(begin)]
+    heapq.heapify(heap)
+    at, found, weights = list(begin), [], []
+    while heap:
+        doc, n, out = heap[0][0], 0, []
+        while heap and heap[0][0] == doc:
+            out.append(heapq.heappop(heap)[1])
+            n += weight[out[-1]]
+        if n >= need:
+            found.append(doc)
+            weights.append(n)
+            for j in out:
+                at[j] += 1
+        else:
+            while heap and n + weight[heap[0][1]] < need:
+                out.append(heapq.heappop(heap)[1])
+                n += weight[out[-1]]
+            if not heap:
+                break
+            for j in out:
+                at[j] = bisect_left(docs, heap[0][0], at[j], end[j])
+        for j in out:
+            if at[j] < end[j]:
+                heapq.heappush(heap, (docs[at[j]], j))
+    return np.array(found, dtype=np.int64), np.array(weights, dtype=np.int64)
+
+
+def joined(sets: list[np.ndarray], known: list[int] | None = None) -> np.ndarray:
+    """Component labels of sets under Jaccard links (and under equal ``known`` labels), by T-occurrence search.
+
+    Sets are queries in order of size; a partner is no larger, and not much smaller. Partners are searched in
+    windows of sizes, the nearest first, and those in the query's component are taken out of its lists. Equal
+    lists become one with a weight. The longest lists are set aside, as many as need / (weight of a probe *
+    log2(longest) + 1), which leaves a positive threshold for the rest; the short ones are merged by a heap, and
     candidates that reach the rest of the threshold are probed for in the long ones by binary search.
     """
     count = len(sets)
@@ -211,52 +274,54 @@ def joined(sets: list[np.ndarray]) -> np.ndarray:
     order = sorted(range(count), key=lambda i: len(sets[i]))
     size = np.array([len(sets[i]) for i in order], dtype=np.int64)
     total = np.concatenate([sets[i] for i in order]) if count else np.zeros(0, np.uint64)
-    owner = np.repeat(np.arange(count), size)
     _, token = np.unique(total, return_inverse=True)
     token = token.astype(np.int64)
     place = np.argsort(token, kind="stable")
-    inverted = owner[place]
-    lists = np.concatenate([[0], np.cumsum(np.bincount(token))]).astype(np.int64)
+    inverted = np.repeat(np.arange(count), size)[place]
     probe = token[place] * count + inverted
-    length = np.diff(lists)
+    mixed = mix(np.arange(1, count + 1, dtype=np.uint64))
     own = np.concatenate([[0], np.cumsum(size)])
     root = np.arange(count)
+    if known is not None:
+        _, first, at = np.unique([known[i] for i in order], return_index=True, return_inverse=True)
+        root = first[at]
+    low = np.searchsorted(size, -(-SHARE * size // 100))
     for q in range(count):
         tokens = token[own[q] : own[q + 1]]
-        tokens = tokens[length[tokens] > 1]
-        need = -(-SHARE * int(size[q]) // 100)
-        if not size[q] or len(tokens) < need:
-            continue
-        tokens = tokens[np.argsort(length[tokens], kind="stable")]
-        spare = need - 1 if need > 1 else 0
-        short, long_ = tokens[: len(tokens) - spare], tokens[len(tokens) - spare :]
-        found = np.concatenate([inverted[lists[t] : lists[t + 1]] for t in short])
-        found = found[found < q]
-        hits = np.bincount(found, minlength=q)
-        able = np.flatnonzero(hits >= max(1, need - len(long_)))
-        able = able[(100 * size[able] >= SHARE * size[q]) & (root[able] != root[q])]
-        tries = 1
-        while len(able):
-            able = able[np.argsort(-hits[able], kind="stable")]
-            groups = root[able]
-            rank = np.zeros(len(able), dtype=np.int64)
-            by = np.argsort(groups, kind="stable")
-            starts = np.flatnonzero(np.r_[True, groups[by][1:] != groups[by][:-1]])
-            rank[by] = np.arange(len(able)) - np.repeat(starts, np.diff(np.r_[starts, len(able)]))
-            now = able[rank < tries]
-            seen = hits[now].astype(np.int64)
-            if len(long_):
-                some = max(1, PROBED // len(long_))
-                for a in range(0, len(now), some):
-                    wanted = long_[:, None] * count + now[None, a : a + some]
-                    at = np.searchsorted(probe, wanted)
-                    seen[a : a + some] += (probe[np.minimum(at, len(probe) - 1)] == wanted).sum(axis=0)
-            for y in now[seen >= least_overlap(size[q] + size[now])]:
+        high, width = q, WINDOW
+        while len(tokens) and high > low[q]:
+            lo = max(int(low[q]), high - width)
+            width *= WIDER
+            need = int(least_overlap(size[q] + size[lo]))
+            begin, end = (np.searchsorted(probe, tokens * count + x) for x in (lo, high))
+            high, length = lo, end - begin
+            if np.count_nonzero(length) < need:
+                continue
+            end = np.cumsum(length)
+            docs = inverted[np.arange(end[-1]) + np.repeat(begin - (end - length), length)]
+            apart = root[docs] != root[q]
+            length = np.bincount(np.repeat(np.arange(len(tokens)), length)[apart], minlength=len(tokens))
+            docs, held = docs[apart], np.flatnonzero(length)
+            if len(held) < need:
+                continue
+            end = np.cumsum(length[held])
+            begin = end - length[held]
+            sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mixed[docs])])
+            _, one, weight = np.unique(sums[end] - sums[begin], return_index=True, return_counts=True)
+            by = np.argsort((end - begin)[one], kind="stable")
+            one, weight = one[by], weight[by]
+            longest = int((end - begin)[one[-1]])
+            aside = min(int(need / (PROBE_WEIGHT * np.log2(max(longest, 2)) + 1)), need - 1)
+            short = len(one) - int(np.searchsorted(np.cumsum(weight[::-1]), aside, side="right"))
+            able, seen = _merged(docs.tolist(), begin[one[:short]].tolist(), end[one[:short]].tolist(), weight[:short].tolist(), need - int(weight[short:].sum()))
+            if len(able) and short < len(one):
+                wanted = tokens[held[one[short:]]][:, None] * count + able[None, :]
+                at = np.minimum(np.searchsorted(probe, wanted), len(probe) - 1)
+                seen += (weight[short:, None] * (probe[at] == wanted)).sum(axis=0)
+            for y in able[seen >= least_overlap(size[q] + size[able])] if len(able) else ():
                 if root[y] != root[q]:
-                    low, high = sorted((root[y], root[q]))
-                    root[root == high] = low
-            able = able[(rank >= tries) & (root[able] != root[q])]
-            tries = tries * 16
+                    less, more = sorted((root[y], root[q]))
+                    root[root == more] = less
     label[order] = np.array(order)[root]
     return label
 
@@ -264,24 +329,25 @@ def joined(sets: list[np.ndarray]) -> np.ndarray:
 def _verify(batches):
     """Links inside each (cluster, block), whose rows come one after another; small ones are joined together."""
     sets: dict[int, np.ndarray] = {}
+    roots: dict[int, int] = {}
     held, last = 0, None
 
     def flush():
         keys = np.array(sorted(sets), dtype=np.int64)
-        return _links_of(keys, joined([sets[k] for k in keys.tolist()]))
+        return _links_of(keys, joined([sets[k] for k in keys.tolist()], [roots[k] for k in keys.tolist()]))
 
     for b in batches:
         for part in slices(b, 1, SLICE):
             hashes, ends = shingle_sets(part.column(1))
             wanted, at = part.column(0).to_pylist(), list(zip(part.column(2).to_pylist(), part.column(3).to_pylist()))
-            got = set_keys(hashes, ends)
+            got, root = set_keys(hashes, ends), part.column(4).to_pylist()
             for i, k in enumerate(wanted):
                 if at[i] != last and held > JOINED:
                     yield flush()
-                    sets, held = {}, 0
+                    sets, roots, held = {}, {}, 0
                 last = at[i]
                 if ends[i + 1] > ends[i] and int(got[i]) == k and k not in sets:
-                    sets[k] = hashes[ends[i] : ends[i + 1]].copy()
+                    sets[k], roots[k] = hashes[ends[i] : ends[i + 1]].copy(), root[i]
                     held += len(sets[k])
     if sets:
         yield flush()
@@ -295,9 +361,10 @@ def _near(members: DataFrame, docs: DataFrame) -> DataFrame:
 
 
 def _join_blocks(members: DataFrame, docs: DataFrame) -> DataFrame:
-    """Verified links (a, b) between classes of one (cluster, block); members: at, k, cluster, block."""
+    """Verified links (a, b) between classes of one (cluster, block); members: at, k, cluster, block, and root, which
+    those that are connected already share."""
     parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), members.count() // 2048)
-    dealt = _near(members, docs).select("k", "text", "cluster", "block").repartition(parts, "cluster", "block").sortWithinPartitions("cluster", "block")
+    dealt = _near(members, docs).select("k", "text", "cluster", "block", "root").repartition(parts, "cluster", "block").sortWithinPartitions("cluster", "block")
     return stage(dealt.mapInArrow(trimmed(_verify, "shingles"), "a long, b long"), "links")
 
 
@@ -310,18 +377,36 @@ def _table(seen: DataFrame) -> np.ndarray:
     return level
 
 
+def _spreads(shingles: int) -> np.ndarray:
+    """For each level of a counter, in how many parts the lists of its shingles are split: counts above the table's
+    average (which grows with the input, as shingles share counters) by ``HOT_POSTINGS`` or more."""
+    over = 2.0 ** (np.arange(256) / 8) - 1 - shingles / COUNTERS
+    return np.maximum(1, np.ceil(over / HOT_POSTINGS)).astype(np.int32)
+
+
 def _chained(texts: DataFrame, level: np.ndarray, shingles: int, clustered: bool) -> DataFrame:
     """(node, root) of clusters of classes that meet in lists of rare shingles; texts: text and, if clustered, cluster."""
     spark = texts.sparkSession
     shared = spark.sparkContext.broadcast(level.tobytes())
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), shingles // 4 * _POSTING.itemsize // POSTING_BYTES)
-    posts = texts.mapInArrow(trimmed(_postings(shared, clustered), "shingles"), "part int, posts binary").repartition(parts, "part")
-    return components(posts.mapInArrow(trimmed(_chain), "a long, b long"))
-
-
-def _sized(placed: DataFrame) -> DataFrame:
-    sizes = placed.groupBy("cluster").agg(F.count(F.lit(1)).alias("size"), F.sum("n").alias("weight")).where("size > 1")
-    return placed.join(sizes, "cluster")
+    spreads = _spreads(shingles)
+    run = _postings(shared, spreads, max(GROUPS, GROUPS_A_TASK * parts), clustered)
+    posts = texts.mapInArrow(trimmed(run, "shingles"), "part long, salt int, spread int, posts binary")
+    chain = lambda x: x.repartition(parts, "part", "salt").mapInArrow(trimmed(_chain), _CHAINED)
+    if spreads[level].max(initial=1) == 1:
+        return components(chain(posts).select("a", "b").where("a is not null"))
+    found = stage(chain(posts), "chained")
+    links = found.where("a is not null").select("a", "b")
+    while (left := found.where("posts is not null").select("part", "salt", "spread", "posts")).limit(1).count():
+        found = stage(chain(left), "chained")
+        links = links.union(found.where("a is not null").select("a", "b"))
+    return components(links)
+
+
+def _sized(placed: DataFrame, total: int) -> DataFrame:
+    placed = stage(placed, "placed")
+    sizes = stage(placed.groupBy("cluster").agg(F.count(F.lit(1)).alias("size"), F.sum("n").alias("weight")).where("size > 1"), "sizes")
+    return spread_join(placed, sizes, "cluster", "size", total)
 
 
 _IS_LARGE = "size > {} or weight > {}"
@@ -345,12 +430,12 @@ def _jaccard_components(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     form = "doc_id long, text_hash long, n long, k long, strip int, counts binary"
     seen = stage(docs.select("doc_id", "text", "text_hash").mapInArrow(trimmed(_measure, "shingles"), form), "sets")
     own = seen.where("strip is null").select("doc_id", "text_hash", "n", "k")
-    total = own.agg(F.sum("n")).first()[0] or 0
+    total, rows = own.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count(F.lit(1))).first()
     clusters = _chained(docs.select("text"), _table(seen), total, False)
 
-    classes = stage(own.where("k is not null").groupBy("k").agg(F.min("doc_id").alias("first"), F.coalesce(F.min("doc_id"), F.min("text_hash")).alias("at"), F.min("n").alias("n")), "classes")
+    classes = stage(own.where("k is not null").groupBy("k").agg(F.min("doc_id").alias("first"), F.coalesce(F.min("doc_id"), F.min("text_hash")).alias("at"), F.min("n").alias("n"), F.count(F.lit(1)).alias("rows")), "classes")
     place = lambda found: found.withColumnRenamed("node", "k").join(classes, "k").select("at", "k", "n", F.col("root").alias("cluster"))
-    sized = stage(_sized(place(clusters)), "placed0")
+    sized = stage(_sized(place(clusters), rows), "placed0")
     is_large = _IS_LARGE.format(LARGE, LARGE_SHINGLES)
     for again in range(REFINED):
         large = sized.where(is_large)
@@ -361,22 +446,22 @@ def _jaccard_components(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
         texts = _near(members, docs)
         strips = stage(texts.select("doc_id", "text", "text_hash").mapInArrow(trimmed(_measure, "shingles"), form).where("strip is not null"), "strips")
         finer = place(_chained(texts.select("text", "cluster"), _table(strips), held[1], True))
-        sized = stage(sized.where(f"not ({is_large})").unionByName(_sized(finer)), f"placed{again + 1}")
+        sized = stage(sized.where(f"not ({is_large})").unionByName(_sized(finer, rows)), f"placed{again + 1}")
         if sized.where(is_large).count() > 0.7 * held[0]:
             break
     blocks = lambda salt: F.pmod(F.xxhash64(F.col("k"), F.lit(salt)), _blocks(BLOCK))
     one = F.array(F.lit(0).cast("long"))
-    dealt = sized.select("at", "k", "cluster", F.explode(F.when(F.expr(is_large), F.array(blocks(1), _blocks(BLOCK) + blocks(2))).otherwise(one)).alias("block"))
+    dealt = sized.select("at", "k", "cluster", F.col("k").alias("root"), F.explode(F.when(F.expr(is_large), F.array(blocks(1), _blocks(BLOCK) + blocks(2))).otherwise(one)).alias("block"))
     links = _join_blocks(stage(dealt, "dealt"), docs)
 
     large = stage(sized.where(is_large), "large")
     if large.limit(1).count():
         links = links.union(_across(large, links, docs))
-    whole = components(links)
-    lowest = whole.withColumnRenamed("node", "k").join(classes, "k").groupBy("root").agg(F.min("first").alias("low"))
-    renamed = whole.join(lowest, "root").select(F.col("node").alias("k"), "low", "root")
-    named = classes.join(renamed, "k", "left").select(F.col("k").alias("of"), F.coalesce("low", "first").alias("low"), F.coalesce("root", "k").alias("component"))
-    linked = own.where("k is not null").join(named, F.col("k") == F.col("of")).select("doc_id", F.col("n").alias("n_shingles"), F.col("low").alias("component_id"), "text_hash", "component")
+    whole = components(links).withColumnRenamed("node", "k")
+    lowest = stage(whole.join(classes, "k").groupBy("root").agg(F.min("first").alias("low"), F.count(F.lit(1)).alias("members")), "lowest")
+    renamed = spread_join(whole, lowest, "root", "members", rows).select("k", "low", "root")
+    named = stage(classes.join(renamed, "k", "left").select("k", "rows", F.coalesce("low", "first").alias("low"), F.coalesce("root", "k").alias("component")), "named")
+    linked = spread_join(own.where("k is not null"), named, "k", "rows", rows).select("doc_id", F.col("n").alias("n_shingles"), F.col("low").alias("component_id"), "text_hash", "component")
     return linked.unionByName(own.where("k is null").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"), "text_hash", F.lit(None).cast("long").alias("component")))
 
 
@@ -387,15 +472,15 @@ def _blocks(rows: int):
 def _across(large: DataFrame, links: DataFrame, docs: DataFrame) -> DataFrame:
     """Links between blocks of large clusters: members outside a cluster's largest component against all members."""
     so_far = components(links).withColumnRenamed("node", "k")
-    named = stage(large.join(so_far, "k", "left").select("at", "k", "n", "cluster", "size", "weight", F.coalesce("root", "k").alias("root")), "named")
+    named = stage(large.join(so_far, "k", "left").select("at", "k", "n", "cluster", "size", "weight", F.coalesce("root", "k").alias("root")), "members")
     held = named.groupBy("cluster", "root").agg(F.count(F.lit(1)).alias("held"), F.sum("n").alias("weight"))
-    main = held.groupBy("cluster").agg(F.max_by("root", F.struct("held", "root")).alias("main"), (F.sum("held") - F.max("held")).alias("open"), (F.sum("weight") - F.max_by("weight", F.struct("held", "root"))).alias("open_weight")).where("open > 0")
-    left = named.join(main, "cluster")
+    main = held.groupBy("cluster").agg(F.max_by("root", F.struct("held", "root")).alias("main"), (F.sum("held") - F.max("held")).alias("open"), (F.sum("weight") - F.max_by("weight", F.struct("held", "root"))).alias("open_weight"), F.sum("held").alias("members")).where("open > 0")
+    left = spread_join(named, stage(main, "main"), "cluster", "members", named.count())
     chunks = F.greatest(F.ceil(F.col("open") / ACROSS), F.ceil(F.col("open_weight") / BLOCK_SHINGLES)).cast("long")
     whole = _blocks(ACROSS)
     chunk = F.pmod(F.xxhash64("k", F.lit(3)), chunks)
     block = F.pmod(F.xxhash64("k", F.lit(4)), whole)
     zero = F.lit(0).cast("long")
-    asks = left.where("root <> main").select("at", "k", "cluster", (chunk * whole).alias("from"), F.explode(F.sequence(zero, whole - 1)).alias("b")).select("at", "k", "cluster", (F.col("from") + F.col("b")).alias("block"))
-    answers = left.select("at", "k", "cluster", block.alias("b"), whole.alias("n"), F.explode(F.sequence(zero, chunks - 1)).alias("c")).select("at", "k", "cluster", (F.col("c") * F.col("n") + F.col("b")).alias("block"))
+    asks = left.where("root <> main").select("at", "k", "cluster", "root", (chunk * whole).alias("from"), F.explode(F.sequence(zero, whole - 1)).alias("b")).select("at", "k", "cluster", "root", (F.col("from") + F.col("b")).alias("block"))
+    answers = left.select("at", "k", "cluster", "root", block.alias("b"), whole.alias("n"), F.explode(F.sequence(zero, chunks - 1)).alias("c")).select("at", "k", "cluster", "root", (F.col("c") * F.col("n") + F.col("b")).alias("block"))
     return _join_blocks(stage(asks.union(answers).distinct(), "across"), docs)
