@@ -4,7 +4,7 @@ import re
 import numpy as np
 import pytest
 
-from growcp.llm import components, entries, jaccard_join
+from growcp.llm import components, entries, jaccard_join, joins
 
 SF = "/root/testdata/sf0.01"
 
@@ -75,8 +75,11 @@ def test_local_join_is_exact():
     assert sorted(map(tuple, mine.values())) == sorted(tuple(d for d, _, c in want if c == r) for r in {c for _, _, c in want})
 
 
-@pytest.mark.parametrize("block", [1024, 8])
-def test_join_equals_brute_force(spark, monkeypatch, block):
+@pytest.mark.parametrize("block, hot", [(1024, 1 << 20), (8, 1 << 20), (1024, 3), (8, 3)])
+def test_join_equals_brute_force(spark, monkeypatch, block, hot):
+    monkeypatch.setattr(jaccard_join, "HOT_POSTINGS", hot)
+    monkeypatch.setattr(jaccard_join, "GROUPS", 512 if hot > 3 else 7)
+    monkeypatch.setattr(joins, "HOT_ROWS", 256 if hot > 3 else 2)
     for name in ("LARGE", "BLOCK", "ACROSS"):
         monkeypatch.setattr(jaccard_join, name, block)
     monkeypatch.setattr(components, "ONE_TASK", 1_000_000 if block > 100 else 50)
@@ -109,3 +112,36 @@ def test_texts_without_an_id_link_others(spark):
     rows = [(5, left), (None, bridge), (None, bridge), (9, right), (None, lone), (None, far(39)), (12, far(38))]
     got = jaccard_join.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()
     assert sorted((r.doc_id or 0, r.n_shingles, r.component_id or 0) for r in got) == [(0, 4, 0), (0, 56, 5), (0, 56, 5), (0, 56, 12), (5, 56, 5), (9, 56, 5), (12, 56, 12)]
+
+
+def test_a_shingle_in_a_third_of_all_texts(spark, monkeypatch):
+    """A passage that a third of the texts end with, alone or as most of a text: links are those of brute force."""
+    monkeypatch.setattr(jaccard_join, "HOT_POSTINGS", 10)
+    monkeypatch.setattr(jaccard_join, "LARGE", 32)
+    rng = random.Random(12)
+    passage = " ".join(f"p{i}" for i in range(30))
+    own = lambda n: " ".join(f"w{rng.randrange(10**6)}" for _ in range(n))
+    texts = [f"{own(rng.randrange(3, 12))} {passage}" for _ in range(150)] + [own(40) for _ in range(300)] + [passage] * 40 + [f"{passage} {own(1)}" for _ in range(30)]
+    rng.shuffle(texts)
+    rows = list(enumerate(texts))
+    got = sorted(map(tuple, jaccard_join.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string").repartition(6)).collect()))
+    assert got == brute(rows)
+
+
+def test_split_lists_chain_across_parts(spark):
+    spreads = jaccard_join._spreads(0)
+    assert spreads[0] == 1 and spreads[255] == np.ceil((2.0 ** (255 / 8) - 1) / jaccard_join.HOT_POSTINGS)
+    assert jaccard_join._spreads(1 << 60)[255] == 1  # counters that all shingles share say nothing of one
+
+
+def test_heap_merge_equals_counting():
+    rng = random.Random(3)
+    for _ in range(200):
+        lists = [sorted(rng.sample(range(40), rng.randrange(1, 20))) for _ in range(rng.randrange(1, 12))]
+        weight, need = [rng.randrange(1, 4) for _ in lists], rng.randrange(1, 9)
+        docs = [x for one in lists for x in one]
+        end = np.cumsum([len(one) for one in lists]).tolist()
+        begin = [b - len(one) for b, one in zip(end, lists)]
+        want = {d: n for d in range(40) if (n := sum(w for one, w in zip(lists, weight) if d in one)) >= need}
+        found, got = jaccard_join._merged(docs, begin, end, weight, need)
+        assert dict(zip(found.tolist(), got.tolist())) == want
