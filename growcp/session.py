@@ -6,6 +6,7 @@ import os
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Iterator
 from contextlib import contextmanager
 from pathlib import Path
 
@@ -18,22 +19,53 @@ _SHIPPED: set[str] = set()
 def staging_root(spark: SparkSession) -> str:
     """Shared folder for durable intermediates: ``spark.checkpoint.dir`` when the session names one.
 
-    Without that setting (tests, one machine) a checkpoint folder is set once for the context.
+    Without that setting a folder of this machine is set once for the context, if all of Spark runs on it;
+    a cluster without the setting is an error, as its nodes share no folder that is known here.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
+        if not _one_machine(spark):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all nodes share")
         context.setCheckpointDir(tempfile.mkdtemp(prefix="growcp-"))
     return context.getCheckpointDir().rstrip("/")
 
 
+def _one_machine(spark: SparkSession) -> bool:
+    return spark.sparkContext.master.split("[")[0] == "local"
+
+
+#: Paths that ``stage`` has written in each open ``staged_paths`` block, the innermost last.
+_OPEN: list[list[str]] = []
+
+
+@contextmanager
+def staged_paths() -> Iterator[list[str]]:
+    """Collects the paths that ``stage`` writes inside, for ``discard`` once nothing reads them any more."""
+    made: list[str] = []
+    _OPEN.append(made)
+    try:
+        yield made
+    finally:
+        _OPEN.remove(made)
+
+
+def discard(spark: SparkSession, paths: list[str]) -> None:
+    """Delete folders made by ``stage``."""
+    for path in paths:
+        folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path).getParent()
+        folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(folder, True)
+
+
 def stage(df: DataFrame, name: str = "stage") -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back: cuts lineage, survives lost executors."""
     spark = df.sparkSession
     path = f"{staging_root(spark)}/growcp-{uuid.uuid4().hex}/{name}"
     df.write.parquet(path)
+    if _OPEN:
+        _OPEN[-1].append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -64,16 +96,17 @@ def runtime_setting(spark: SparkSession, key: str, value: str | None):
 
 
 def ship_package(spark: SparkSession) -> None:
-    """Make this package importable in Python workers that do not share the driver's path."""
+    """Make this package importable in Python workers; on a cluster always, as its nodes have other folders."""
     seen = [os.path.abspath(p) for p in os.environ.get("PYTHONPATH", "").split(os.pathsep) if p]
-    if str(_ROOT) in seen or os.getcwd() == str(_ROOT):
+    if _one_machine(spark) and (str(_ROOT) in seen or os.getcwd() == str(_ROOT)):
         return
     app = spark.sparkContext.applicationId
     if app in _SHIPPED:
         return
-    archive = Path(tempfile.mkdtemp(prefix="growcp-")) / "growcp.zip"
-    with zipfile.ZipFile(archive, "w") as z:
-        for f in (_ROOT / "growcp").rglob("*.py"):
-            z.write(f, f.relative_to(_ROOT))
-    spark.sparkContext.addPyFile(str(archive))
+    with tempfile.TemporaryDirectory(prefix="growcp-") as folder:  # the driver's own; Spark serves a copy
+        archive = Path(folder) / "growcp.zip"
+        with zipfile.ZipFile(archive, "w") as z:
+            for f in (_ROOT / "growcp").rglob("*.py"):
+                z.write(f, f.relative_to(_ROOT))
+        spark.sparkContext.addPyFile(str(archive))
     _SHIPPED.add(app)
