@@ -7,9 +7,11 @@ was. Every bucket of a source is worked through like this and leaves at most one
 of buckets meet in a tree until a source has one, which is rounded alone. A source's words thus differ from
 its target by less than one document.
 
-Random numbers are hashes of a seed and the row, so reruns agree. Defined results: a null text has size 0; a
-null source is a source of its own, the last; rows of size 0 are rounded alone and take no words; repeated
-rows are separate documents; an empty table gives an empty table; other columns are not read.
+Random numbers are hashes of a seed, the row and, among rows of equal id, size and source, its number, so reruns
+agree and such rows, however many, are dealt to all buckets. Their numbers come from their count: they are not
+brought together. The driver holds a row a source. Defined results: a null text has size 0; a null source is a
+source of its own, the last; rows of size 0 are rounded alone and take no words; repeated rows are separate
+documents; an empty table gives an empty table; other columns are not read.
 """
 
 from __future__ import annotations
@@ -26,6 +28,8 @@ WEIGHTS = (5.0, 2.0, 1.0)
 #: Rows of a bucket, and buckets that meet in a node of the tree.
 BUCKET_ROWS, FAN_IN = 2048, 256
 CEILING = 3.0
+#: Repeated rows that are numbered at a time.
+REPEATED = 65_536
 #: Sources whose rates are sent to every task; more are joined by shuffle.
 BROADCAST_SOURCES = 100_000
 
@@ -98,19 +102,28 @@ def _settler(salt: int, last: bool):
     return settle
 
 
+def _numbered(rows: DataFrame) -> DataFrame:
+    """``rows`` with the number ``nth`` of each among equal ones, from 0: each distinct row once for its count."""
+    counted = rows.groupBy(*rows.columns).agg(F.count(F.lit(1)).alias("rows"))
+    last = F.col("rows") - 1
+    runs = counted.select(*rows.columns, "rows", F.explode(F.sequence(F.lit(0), F.floor(last / REPEATED))).alias("run"))
+    nth = F.sequence(F.col("run") * REPEATED, F.least(last, F.col("run") * REPEATED + REPEATED - 1))
+    return runs.select(*rows.columns, F.explode(nth).alias("nth"))
+
+
 def mix(df: DataFrame, weights=WEIGHTS, share: float = 1.0, seed: int = 7, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
     """doc_id, source, size, source_size, target, copies (long): how often the mix takes each document."""
     spark = df.sparkSession
     ship_package(spark)
     size = F.coalesce(F.regexp_count(F.col(text_col).cast("string"), F.lit(WORD)), F.lit(0)).cast("long")
-    docs = stage(df.select(F.col(id_col).alias("doc_id"), F.col(source_col).cast("string").alias("source"), size.alias("size")), "sizes")
+    docs = stage(_numbered(df.select(F.col(id_col).alias("doc_id"), F.col(source_col).cast("string").alias("source"), size.alias("size"))), "sizes")
     counts = docs.groupBy("source").agg(F.sum("size").alias("words"), F.count(F.lit(1)).alias("docs")).collect()
     sizes = {r.source: r.words for r in counts}
     goal = targets(sizes, weights, share)
     rows = [(r.source, r.words, float(goal[r.source]), goal[r.source] / r.words if r.words else 0.0, -(-r.docs // BUCKET_ROWS)) for r in counts]
     rates = spark.createDataFrame(rows, "source string, source_size long, target double, rate double, buckets long").withColumnRenamed("source", "own")
     rates = F.broadcast(rates) if len(rows) <= BROADCAST_SOURCES else rates
-    mixed = F.xxhash64(F.lit(seed), F.col("doc_id"), F.col("size"), F.col("source"))
+    mixed = F.xxhash64(F.lit(seed), F.col("doc_id"), F.col("size"), F.col("source"), F.col("nth"))
     whole = F.floor(F.col("rate") + 1e-12)
     open_ = docs.join(rates, docs["source"].eqNullSafe(rates["own"])).select(
         "doc_id", "source", "size", "source_size", "target", whole.cast("long").alias("whole"),
