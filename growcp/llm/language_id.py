@@ -12,7 +12,9 @@ each; an empty table gives an empty table; other columns are not read.
 
 from __future__ import annotations
 
+import hashlib
 import math
+import pickle
 import re
 import zlib
 
@@ -29,6 +31,8 @@ from growcp.session import ship_package
 FIT_TEXTS = 3_000
 BUCKETS, GRAMS = 1 << 16, (1, 2, 3, 4)
 SMOOTH, FLOOR, SWITCH = 0.5, -6.0, 8.0
+#: Score of a word for a language that is not written in its script, lower than two changes of language.
+OUT = -64.0
 #: Share of a language's letters from which a script counts as one of its own.
 OWN_SCRIPT = 0.005
 CACHE_WORDS = 500_000
@@ -52,7 +56,7 @@ SCRIPTS = {
 }
 _LETTERS = re.compile(r"[^\W\d_]+")
 _RANGES = sorted((lo, hi, k) for k, name in enumerate(SCRIPTS) for lo, hi in SCRIPTS[name])
-_OPEN: dict[int, "Labeller"] = {}
+_OPEN: dict[str, "Labeller"] = {}
 
 
 def script_of(word: str) -> int:
@@ -159,7 +163,8 @@ class Labeller:
         s = np.where(able.any(axis=1, keepdims=True), np.where(able, s, -np.inf), 0.0)
         s -= s.max(axis=1, keepdims=True)
         s -= np.log(np.exp(s).sum(axis=1, keepdims=True))
-        data, width = np.maximum(s, FLOOR).astype(np.float32).tobytes(), 4 * len(self.langs)
+        s = np.where(able | ~able.any(axis=1, keepdims=True), np.maximum(s, FLOOR), OUT)
+        data, width = s.astype(np.float32).tobytes(), 4 * len(self.langs)
         self.scores.update((w, data[i * width : (i + 1) * width]) for i, w in enumerate(new))
 
     def path_of(self, words: list[list[str]]) -> np.ndarray:
@@ -259,13 +264,12 @@ class Labeller:
 def identify(df: DataFrame, model: dict, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """id, lang_pred, score (share of letters in spans of that language), spans."""
     shared = df.sparkSession.sparkContext.broadcast(model)
+    key = hashlib.blake2b(pickle.dumps(model), digest_size=16).hexdigest()
 
     def make():
-        own = shared.value
-        key = id(own)
         if key not in _OPEN:
             _OPEN.clear()
-            _OPEN[key] = Labeller(own)
+            _OPEN[key] = Labeller(shared.value)
             arrow_rows.remembers(Labeller.__module__, _OPEN.clear)
         labeller = _OPEN[key]
 
