@@ -6,7 +6,7 @@ labelled rows, pruned on the other, and kept only if it stays precise; the docum
 the next rule is learnt from the rest. The list becomes ``CASE WHEN .. THEN rule ..`` over the statistics.
 
 Defined results: a null or wordless text has no words and fails the base rules; rows with a null label teach
-nothing; without labels there are no learnt rules; repeated rows are judged alike, each; an empty table gives
+nothing; an id is labelled bad if one of its labels is; without labels there are no learnt rules; repeated rows are judged alike, each; an empty table gives
 an empty table; other columns are not read.
 """
 
@@ -146,12 +146,17 @@ def learn(table: dict[str, np.ndarray], bad: np.ndarray, fold: np.ndarray, preci
 
 
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> list[list[Condition]]:
-    """Rules from about ``FIT_ROWS`` labelled documents, chosen by a hash of their ids; the bound holds for the broadcast too."""
-    known = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull()).select(F.col(id_col).alias("label_id"), (F.col(label_col) == 0).alias("bad"))
-    n = known.count()
-    chosen = known.where(F.pmod(F.xxhash64("label_id"), F.lit(1 << 20)) < int((1 << 20) * min(1.0, FIT_ROWS / max(n, 1)))).limit(2 * FIT_ROWS)
+    """Rules from about ``FIT_ROWS`` labelled documents, chosen by a hash of their ids; the bound holds for the broadcast too.
+
+    Where more rows share ids than that, those that come first in the order of the hash are taken, so reruns agree.
+    """
+    known = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("label_id")).agg(F.max(F.col(label_col) == 0).alias("bad"))
+    order = lambda *salt: F.xxhash64("label_id", *salt)
+    share = int((1 << 20) * min(1.0, FIT_ROWS / max(known.count(), 1)))
+    chosen = known.where(F.pmod(order(), F.lit(1 << 20)) < share).orderBy(order(), "label_id").limit(2 * FIT_ROWS)
     rows = docs.select(F.col(id_col).alias("label_id"), F.col(text_col).alias("body")).join(F.broadcast(chosen), "label_id")
-    got = statistics(rows, "body", [F.col("bad"), (F.pmod(F.xxhash64("label_id", F.lit(1)), F.lit(3)) > 0).alias("fold"), F.col("label_id")]).select("bad", "fold", "label_id", *FEATURES).limit(8 * FIT_ROWS).collect()
+    own = statistics(rows, "body", [F.col("bad"), (F.pmod(order(F.lit(1)), F.lit(3)) > 0).alias("fold"), F.col("label_id")]).select("bad", "fold", "label_id", *FEATURES)
+    got = own.orderBy(order(), "label_id", *FEATURES).limit(8 * FIT_ROWS).collect()
     if not got:
         return []
     got.sort(key=lambda r: tuple(r))
