@@ -12,7 +12,7 @@ are one, with a multiplicity.
 
 Defined results: rows whose vector is null, zero or holds null or non-finite numbers, and rows with a null
 label or a null id, link with nothing and stand alone; rows of equal id, label and vector count as separate
-vectors; vectors of different length never link; an empty table gives an empty table; other columns are not read.
+vectors; ids are whole numbers, labels of another type stand by their 64-bit hash; vectors of different length never link; an empty table gives an empty table; other columns are not read.
 """
 
 from __future__ import annotations
@@ -23,9 +23,11 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ByteType, IntegerType, LongType, ShortType
 
 from growcp.llm.arrow_rows import trimmed
 from growcp.llm.components import components, merge_labels
+from growcp.llm.joins import spread_join
 from growcp.session import ship_package, stage
 
 THRESHOLD = 0.93
@@ -148,7 +150,9 @@ def near_duplicates(df: DataFrame, threshold: float = THRESHOLD, seed: int = 11,
     """vec_id, n_links, component_id, kept: direct links to other vectors; smallest id reachable; whether it is its own."""
     spark = df.sparkSession
     ship_package(spark)
-    rows = df.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).cast("array<double>").alias("v"), F.col(label_col).cast("long").alias("label"))
+    whole = isinstance(df.schema[label_col].dataType, ByteType | ShortType | IntegerType | LongType)
+    label = F.col(label_col).cast("long") if whole else F.when(F.col(label_col).isNotNull(), F.xxhash64(F.col(label_col)))
+    rows = df.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).cast("array<double>").alias("v"), label.alias("label"))
     finite = F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
     usable = F.coalesce(F.col("vec_id").isNotNull() & F.col("label").isNotNull() & F.col("v").isNotNull() & finite & F.exists("v", lambda x: x != 0), F.lit(False))
     keyed = rows.select("vec_id", "label", "v", usable.alias("usable"), F.xxhash64("label", "v").alias("h1"), F.xxhash64(F.lit(5), "v", "label").alias("h2"))
@@ -169,10 +173,14 @@ def near_duplicates(df: DataFrame, threshold: float = THRESHOLD, seed: int = 11,
     found = stage(dealt.repartition(parts, "label", "t", "bucket", "a", "b").mapInArrow(trimmed(_compare(threshold)), "a long, b long, n long"), "found")
     degree = found.groupBy(F.col("a").alias("h1")).agg(F.sum("n").alias("n"))
     roots = components(found.select("a", "b"))
+    total = classes.agg(F.coalesce(F.sum("mult"), F.lit(0))).first()[0]
     named = classes.select("h1", "h2", "rep", "mult").join(degree, "h1", "left").join(roots.withColumnRenamed("node", "h1"), "h1", "left")
-    named = stage(named.select("h1", "h2", "rep", "root", (F.coalesce("n", F.lit(0)) + F.col("mult") - 1).alias("n_links")), "named")
-    low = named.where("root is not null").groupBy("root").agg(F.min("rep").alias("low"))
-    final = named.join(low, "root", "left").select(F.col("h1").alias("c1"), F.col("h2").alias("c2"), "n_links", F.coalesce("low", "rep").alias("component_id"))
-    linked = keyed.where("usable").select("vec_id", "h1", "h2").join(final, (F.col("h1") == F.col("c1")) & (F.col("h2") == F.col("c2"))).select("vec_id", "n_links", "component_id")
+    named = stage(named.select("h1", "h2", "rep", "mult", "root", (F.coalesce("n", F.lit(0)) + F.col("mult") - 1).alias("n_links")), "named")
+    low = stage(named.where("root is not null").groupBy("root").agg(F.min("rep").alias("low"), F.count(F.lit(1)).alias("members")), "low")
+    met = spread_join(named.where("root is not null"), low, "root", "members", total).select("h1", "h2", "mult", "n_links", F.col("low").alias("component_id"))
+    final = met.unionByName(named.where("root is null").select("h1", "h2", "mult", "n_links", F.col("rep").alias("component_id")))
+    final = stage(final.select(F.struct("h1", "h2").alias("class"), "mult", "n_links", "component_id"), "final")
+    own = keyed.where("usable").select("vec_id", F.struct("h1", "h2").alias("class"))
+    linked = spread_join(own, final, "class", "mult", total).select("vec_id", "n_links", "component_id")
     alone = keyed.where("not usable").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
     return linked.unionByName(alone).withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))
