@@ -6,6 +6,7 @@ from growcp import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from growcp.llm import sql_text
 from growcp.llm import byte_bpe, chat_formats, embedding_dedup, jaccard_join, language_id, mixing, pii, quality_rules, sharding, token_counts
 
 
@@ -15,7 +16,7 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     coded = byte_bpe.transcode(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
-    return coded.select("doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
+    return coded.select("doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"), "exact")
 
 
 def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -33,7 +34,8 @@ def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = pii.find(_table(spark, sf_dir, "documents"), [F.col("doc_id")])
-    return found.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2(pii.written(F.col("base_spans")), 256).alias("base_sha256"), pii.written(F.col("spans")).alias("spans"))
+    written = pii.written(F.col("spans")).alias("spans")
+    return found.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2(pii.written(F.col("base_spans")), 256).alias("base_sha256"), written, F.size("spans").cast("long").alias("n_spans"))
 
 
 def op5_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -41,7 +43,9 @@ def op5_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_chat_formats(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return chat_formats.rotate(_table(spark, sf_dir, "conversations"))
+    views = chat_formats.rotate(_table(spark, sf_dir, "conversations"))
+    spans = F.array_join(F.transform("mask", lambda m: F.concat_ws(":", m["start"], m["end"])), ",")
+    return views.select("conv_id", "perspective", "part", "start", "n_turns", "rendered", spans.alias("mask"), "n_masked")
 
 
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -77,4 +81,4 @@ QUERIES = {
     "op9_kd_sharding": op9_kd_sharding,
     "op10_jaccard_join": op10_jaccard_join,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op5_embedding_dedup": sql_text.EMBEDDING_LINKS, "op6_chat_formats": sql_text.CHAT_VIEWS, "op10_jaccard_join": sql_text.SHINGLE_LINKS}
