@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from growcp.llm import byte_bpe, jaccard_join, mixing, pii, quality_rules
 from growcp.llm.columns import WORD
-from growcp.session import stage
+from growcp.session import discard, stage, staged_paths
 
 #: Ids up to which a list of documents to remove is broadcast; a longer one is joined by shuffle.
 BROADCAST_IDS = 1_000_000
@@ -72,19 +72,22 @@ def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document as often as the mix takes it."""
     given = lambda c: F.coalesce(F.concat(F.lit("="), F.col(c).cast("string")), F.lit("~"))
     key = F.concat_ws("|", given("doc_id"), "size", given("source"))
-    taken = mixing.mix(docs).groupBy(key.alias("key")).agg(F.sum("copies").alias("copies"), F.count(F.lit(1)).alias("rows"))
-    size = F.coalesce(F.regexp_count(F.col("text"), F.lit(WORD)), F.lit(0)).cast("long")
-    keyed = docs.select(_row(docs), size.alias("size"), "doc_id", "source", "text").select("row", key.alias("mine"), F.xxhash64("text").alias("order"))
+    text = F.col("text").cast("string")
+    named = F.xxhash64("doc_id", text).alias("doc_id")  # rows of one key are equal in id and text
+    taken = mixing.mix(docs.select(named, "text", "source")).groupBy(key.alias("key")).agg(F.sum("copies").alias("copies"), F.count(F.lit(1)).alias("rows"))
+    size = F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
+    rest = F.xxhash64(*(c for c in ("lang", "n_chars") if c in docs.columns), F.lit(0))
+    keyed = docs.select(_row(docs), size.alias("size"), named, "source", rest.alias("order")).select("row", key.alias("mine"), "order")
     met = keyed.join(taken, F.col("mine") == F.col("key")).withColumn("rank", F.row_number().over(Window.partitionBy("mine").orderBy("order")))
     own = F.floor(F.col("copies") / F.col("rows")) + (F.col("rank") <= F.col("copies") % F.col("rows")).cast("long")
     return met.select("row", F.explode(F.array_repeat(F.lit(1), own.cast("int")))).select("row.*")
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """doc_id, n_tokens and ids (little-endian unsigned 32-bit integers) of each document of the mix, and the
-    SHA-256 of the bytes that the ids decode to, which is that of the text in UTF-8."""
+    """doc_id, n_tokens and ids (little-endian unsigned 32-bit integers) of each document of the mix, the SHA-256 of the
+    bytes that the ids decode to, and exact: whether these are the text."""
     coded = byte_bpe.transcode(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
-    return coded.select("doc_id", "n_tokens", "ids", F.sha2("decoded", 256).alias("decoded_sha256"))
+    return coded.select("doc_id", "n_tokens", "ids", F.sha2("decoded", 256).alias("decoded_sha256"), "exact")
 
 
 STAGES = [("quality_rules", quality), ("jaccard_join", near_duplicates), ("personal_data", personal_data), ("mixing", mixed), ("byte_bpe", tokens)]
@@ -94,9 +97,13 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for k, (name, step) in enumerate(STAGES):
-        docs = step(spark, docs, sf_dir)
-        if k < len(STAGES) - 1:
-            docs = stage(docs, name)
-    return docs
+    """Rows of the last stage; what a stage has written is deleted once the next one's documents are written."""
+    docs, old = spark.read.parquet(f"{sf_dir}/documents.parquet"), []
+    for name, step in STAGES[:-1]:
+        with staged_paths() as made:
+            out = step(spark, docs, sf_dir)
+        with staged_paths() as kept:
+            docs = stage(out, name)
+        discard(spark, made + old)
+        old = kept
+    return STAGES[-1][1](spark, docs, sf_dir)

@@ -16,9 +16,10 @@ import hashlib
 import re
 
 import numpy as np
+from growcp import _tokenizer_assets
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql.types import BinaryType, LongType, StructField, StructType
+from pyspark.sql.types import BinaryType, BooleanType, LongType, StructField, StructType
 
 from growcp.llm.arrow_rows import Memo, map_texts, remembers
 
@@ -72,6 +73,7 @@ class ByteBpe:
 
         self.pieces = sentencepiece.SentencePieceProcessor(model_proto=model)
         self.split = regex.compile(pattern).findall
+        self.words = _WORDS.findall if pattern == _tokenizer_assets.PATTERN else self.split
         self.letters = {b: c for b, c in enumerate(byte_alphabet())}
         back = {ord(c): b for b, c in self.letters.items()}
         size = self.pieces.get_piece_size() - 1
@@ -102,10 +104,10 @@ class ByteBpe:
     def encode(self, text: str) -> bytes:
         """Ids of ``text`` as little-endian unsigned 32-bit integers.
 
-        The pattern never joins a white-space run's end (but for one space) with what stands before it, so
-        words led by at most one space are encoded apart and remembered.
+        The public pattern never joins a white-space run's end (but for one space) with what stands before it, so
+        words led by at most one space are encoded apart and remembered; of another pattern, each match.
         """
-        return b"".join(map(self.known.__getitem__, _WORDS.findall(text)))
+        return b"".join(map(self.known.__getitem__, self.words(text)))
 
     def decode(self, ids: bytes) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, np.frombuffer(ids, dtype="<u4").tolist()))
@@ -113,7 +115,7 @@ class ByteBpe:
 
 def transcode(df: DataFrame, ranks_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", back: bool = True) -> DataFrame:
     """Encode every text and decode its ids: id, n_tokens, ids (binary, as ``ByteBpe.encode``) and, if ``back``,
-    decoded (binary).
+    decoded (binary) and exact: whether that is the text.
 
     The model (a few MB, the size of the vocabulary) is built on the driver and broadcast.
     """
@@ -124,14 +126,18 @@ def transcode(df: DataFrame, ranks_path: str, pattern: str, id_col: str = "doc_i
         bpe = ByteBpe.opened(model.value, pattern)
 
         def each(ids, texts):
-            codes = [bpe.encode(t) if t else b"" for t in texts.to_pylist()]
+            whole = [t or "" for t in texts.to_pylist()]
+            codes = [bpe.encode(t) if t else b"" for t in whole]
             out = ids, [len(c) // 4 for c in codes], codes
-            return (*out, [bpe.decode(c) for c in codes]) if back else out
+            if not back:
+                return out
+            decoded = [bpe.decode(c) for c in codes]
+            return *out, decoded, [d == t.encode() for d, t in zip(decoded, whole)]
 
         return each
 
     fields = [df.schema[id_col], StructField("n_tokens", LongType()), StructField("ids", BinaryType())]
-    schema = StructType([*fields, StructField("decoded", BinaryType())] if back else fields)
+    schema = StructType([*fields, StructField("decoded", BinaryType()), StructField("exact", BooleanType())] if back else fields)
     return map_texts(df, id_col, text_col, make, schema)
 
 
