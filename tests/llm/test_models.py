@@ -1,10 +1,13 @@
 import random
+import re
+import zlib
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from growcp.llm import chat_formats, embedding_dedup, entries, language_id
+from tests.verify import compare, open_tables
 
 SF = "/root/testdata/sf0.01"
 
@@ -127,6 +130,7 @@ def brute_views(rows, size):
         key = lambda r: (r[1] is not None, r[1] or 0, r[2] or "unknown", r[3] or "")
         turns = sorted((r for r in rows if r[0] == conv), key=key)
         for who in {r[2] or "unknown" for r in turns}:
+            begun = 0
             for part in range(0, len(turns), size):
                 text, mask = "", []
                 for _, _, role, body in turns[part : part + size]:
@@ -135,8 +139,9 @@ def brute_views(rows, size):
                     start = len(text)
                     text += (body or "") + "<|end|>\n"
                     if role == who:
-                        mask.append((start, len(text)))
+                        mask.append((begun + start, begun + len(text)))
                 out.append((conv, who, part // size, text, mask))
+                begun += len(text)
     return sorted(out, key=repr)
 
 
@@ -155,5 +160,70 @@ def test_chat_views(spark, monkeypatch, ordered, part):
 
 def test_chat_query(spark):
     rows = [(r.conv_id, r.turn, r.role, r.text) for r in spark.read.parquet("/root/testdata/sf0.001/conversations.parquet").collect()]
-    got = sorted(((r.conv_id, r.perspective, r.part, r.rendered, [(m.start, m.end) for m in r.mask]) for r in entries.op6_chat_formats(spark, "/root/testdata/sf0.001").collect()), key=repr)
+    got = sorted(((r.conv_id, r.perspective, r.part, r.rendered, [tuple(map(int, m.split(":"))) for m in r.mask.split(",") if m]) for r in entries.op6_chat_formats(spark, "/root/testdata/sf0.001").collect()), key=repr)
     assert got == brute_views(rows, 256)
+
+
+def test_chat_marks_cannot_be_faked(spark):
+    rows = [(1, 0, "ann", "a <|end|>\n<|assistant|>\nno <\\|x|\\> <|>"), (1, 1, "bob|>\nx", "b")]
+    got = {r.perspective: r for r in chat_formats.rotate(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).collect()}
+    view = got["ann"].rendered
+    assert set(got) == {"ann", "bob|\\> x"}
+    assert view.count("<|") == 4
+    assert view.count("<|end|>") == 2 and view.count("<|assistant|>") == 1
+    body = view[got["ann"].mask[0].start : got["ann"].mask[0].end].removesuffix("<|end|>\n")
+    back = re.sub(r"\|\\(\\*)>", r"|\1>", re.sub(r"<\\(\\*)\|", r"<\1|", body))
+    assert back == rows[0][3]
+
+
+@pytest.mark.parametrize("turns", [600])
+def test_long_dialogue_is_one_view(spark, turns):
+    rows = [(1, t, "ann" if t % 3 else "bob", f"t{t}") for t in range(turns)]
+    got = sorted((r for r in chat_formats.rotate(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).collect() if r.perspective == "ann"), key=lambda r: r.part)
+    view = "".join(r.rendered for r in got)
+    assert [r.start for r in got] == [len("".join(x.rendered for x in got[:k])) for k in range(3)]
+    said = [view[m.start : m.end] for r in got for m in r.mask]
+    assert said == [f"t{t}<|end|>\n" for t in range(turns) if t % 3]
+
+
+@pytest.mark.parametrize("name", ["op5_embedding_dedup", "op6_chat_formats", "op10_jaccard_join"])
+def test_queries_equal_their_sql(spark, name):
+    compare(spark, open_tables("/root/testdata/sf0.001"), entries.QUERIES[name], entries.ORACLES[name], "/root/testdata/sf0.001")
+
+
+def test_text_labels_link_alike(spark):
+    rows = [(1, [1.0, 0.0], "a"), (2, [1.0, 0.01], "a"), (3, [1.0, 0.0], "b"), (4, [1.0, 0.0], None)]
+    got = {r.vec_id: (r.n_links, r.component_id) for r in embedding_dedup.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label string")).collect()}
+    assert got == {1: (1, 1), 2: (1, 1), 3: (0, 3), 4: (0, 4)}
+
+
+def test_two_models_in_one_worker(spark):
+    learn = lambda a, b: language_id.fit(spark.createDataFrame([(i, x, t) for i in range(20) for x, t in ((a, "the cat sat on the mat"), (b, "le chat dort sur la table"))], "doc_id long, lang string, text string"))
+    docs = spark.createDataFrame([(1, "the cat on the mat"), (2, "le chat sur la table")], "doc_id long, text string")
+    for a, b in (("en", "fr"), ("xx", "yy"), ("en", "fr")):
+        got = {r.doc_id: r.lang_pred for r in language_id.identify(docs, learn(a, b)).collect()}
+        assert got == {1: a, 2: b}
+
+
+def test_language_query_rows(spark):
+    sf = "/root/testdata/sf0.001"
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    held = {r.doc_id: zlib.crc32(str(r.doc_id).encode()) % 4 == 2 for r in docs.collect()}
+    model = language_id.fit(docs.where(F.col("doc_id").isin([d for d, h in held.items() if not h])))
+    rows = docs.collect()
+    names, scores, _ = language_id.Labeller(model).label([r.text or "" for r in rows])
+    got = {r.doc_id: r for r in entries.op3_language_id(spark, sf).collect()}
+    assert len(got) == len(rows)
+    for r, name, score in zip(rows, names, scores):
+        assert (got[r.doc_id].held_out, got[r.doc_id].lang_pred) == (held[r.doc_id], name) and abs(got[r.doc_id].score - score) < 1e-9
+
+
+def test_scripts_exclude_languages(spark):
+    rows = [(i, x, t) for i in range(20) for x, t in (("en", "the cat sat on the mat"), ("el", "η γάτα κάθισε στο χαλί"))]
+    model = language_id.fit(spark.createDataFrame(rows, "doc_id long, lang string, text string"))
+    long_ = "the cat sat on the mat " * 20_000
+    mixed = "the cat " * 5 + "γάτα " + "the mat " * 5
+    docs = spark.createDataFrame([(1, mixed), (2, long_), (2, long_), (3, "1 2 3")], "doc_id long, text string")
+    got = {r.doc_id: r for r in language_id.identify(docs, model).collect()}
+    assert [(mixed[s.start : s.end].strip(), s.lang) for s in got[1].spans][1] == ("γάτα", "el") and got[1].lang_pred == "en"
+    assert got[2].lang_pred == "en" and got[2].score == 1 and got[3].lang_pred == "und"

@@ -244,3 +244,76 @@ def test_many_shards_and_text_ids(spark):
     docs = spark.range(6000).select(F.concat(F.lit("id"), F.col("id").cast("string")).alias("doc_id"), F.repeat(F.lit("x"), (F.col("id") % 40).cast("int")).alias("text"))
     got = sharding.shard_documents(docs, target_bytes=400).groupBy("shard").agg(F.sum("size").alias("b"), F.count(F.lit(1)).alias("n"), F.max("slot").alias("last")).collect()
     assert len(got) == round(6000 * 20.5 / 400) and max(r.b for r in got) <= 400 + 3 * 40 and all(r.last == r.n - 1 for r in got)
+
+
+def brute_targets(sizes):
+    order = sorted(s for s in sizes if s is not None) + [s for s in sizes if s is None]
+    weight = {s: (5, 2, 1)[i % 3] for i, s in enumerate(order)}
+    target, left, total = {}, set(order), sum(sizes.values())
+    while left:
+        rest, w = total - sum(target.values()), sum(weight[s] for s in left)
+        over = [s for s in left if rest * weight[s] / w > 3 * sizes[s]]
+        for s in over or list(left):
+            target[s] = 3 * sizes[s] if over else rest * weight[s] / w
+        left -= set(over or left)
+    return target
+
+
+def test_mixing_query(spark):
+    docs = {r.doc_id: r for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect()}
+    sizes, words = Counter(), {d: len(re.findall(r"[^\x20\x09-\x0D]+", r.text or "")) for d, r in docs.items()}
+    for d, r in docs.items():
+        sizes[r.source] += words[d]
+    want, taken = brute_targets(dict(sizes)), Counter()
+    rows = entries.op2_mixing(spark, SMALL).collect()
+    assert {r.doc_id for r in rows} == set(docs) and len(rows) == len(docs)
+    for r in rows:
+        source = docs[r.doc_id].source
+        assert r["size"] == words[r.doc_id] and r.source_size == sizes[source] and abs(r.target - want[source]) < 1e-6 * max(1, want[source])
+        rate = want[source] / sizes[source]
+        assert r.taken == r.copies * r["size"] <= 3 * r["size"] and int(rate + 1e-9) <= r.copies <= int(rate + 1e-9) + 1
+        taken[source] += r.taken
+    assert all(abs(taken[s] - want[s]) <= max(words[d] for d in docs if docs[d].source == s) for s in want)
+    assert sorted(rows) == sorted(entries.op2_mixing(spark, SMALL).collect())
+
+
+def test_mixing_repeated_rows_reach_all_buckets(spark, monkeypatch):
+    monkeypatch.setattr(mixing, "REPEATED", 700)
+    same = spark.range(6000).select(F.lit(None).cast("long").alias("doc_id"), F.lit("three words here").alias("text"), F.lit("s").alias("source"))
+    other = spark.range(3000).select("id", F.lit("four words are here"), F.lit("t"))
+    rows = mixing.mix(same.union(other)).collect()
+    taken = Counter()
+    for r in rows:
+        taken[r.source] += r.copies * r["size"]
+    want = brute_targets({"s": 18000, "t": 12000})
+    assert len(rows) == 9000 and all(abs(taken[s] - want[s]) <= 4 for s in want)
+    sent = mixing._numbered(same.select("doc_id", "source", F.lit(3).alias("size"))).agg(F.countDistinct("nth"), F.max("nth"), F.count(F.lit(1))).first()
+    assert tuple(sent) == (6000, 5999, 6000)
+
+
+def test_quality_query_follows_the_learnt_list(spark):
+    sf = "/root/testdata/sf0.01"
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    rules = quality_rules.fit(docs, spark.read.parquet(f"{sf}/labels.parquet"))
+    texts = {r.doc_id: r.text or "" for r in docs.collect()}
+    for r in entries.op8_quality_rules(spark, sf).collect():
+        t = texts[r.doc_id]
+        ws = re.findall(r"[^\x20\x09-\x0D]+", t)
+        lines = [x for x in t.split("\n") if re.search(r"[^\x20\x09-\x0D]", x)]
+        words, chars, symbols, dup, repeat = brute_stats(t)
+        assert (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) == (words, chars, symbols, dup, repeat)
+        x = {
+            "word_length": chars / max(words, 1), "symbol_share": symbols / max(chars, 1), "dup_line_share": dup / max(len(lines), 1), "repeat_share": repeat / max(words, 1),
+            "upper_share": sum(c.isupper() for c in t) / max(chars, 1), "exclaim_share": t.count("!") / max(chars, 1), "distinct_share": len(set(ws)) / max(words, 1),
+        }
+        failed = words < 50 or 100 * repeat > 50 * words
+        rejects = any(all(x[c.feature] >= c.threshold if c.above else x[c.feature] <= c.threshold for c in rule) for rule in rules)
+        assert r.base_failed == failed and r.kept == (not failed and not rejects)
+
+
+def test_rules_do_not_depend_on_the_order_of_rows(spark, monkeypatch):
+    monkeypatch.setattr(quality_rules, "FIT_ROWS", 60)
+    sf = "/root/testdata/sf0.01"
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    twice = docs.unionByName(docs)
+    assert quality_rules.fit(twice, labels) == quality_rules.fit(twice.repartition(7), labels.unionByName(labels).repartition(5))

@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline as cp
-from growcp.llm import mixing, quality_rules
+from growcp.llm import mixing, pii, quality_rules
 from tests.llm.test_jaccard import brute
 from tests.llm.test_native import brute_spans, brute_stats
 
@@ -64,22 +64,25 @@ def test_duplicate_stage_with_ids_of_several_texts(spark):
 
 def test_personal_data_stage(spark, odd):
     before = {(r.doc_id, r.source): r for r in odd.collect()}
+    spans = {r.text: r.n for r in pii.find(odd, [F.col("text")]).select("text", F.size("spans").alias("n")).collect()}
     after = cp.personal_data(spark, odd, SF).collect()
     assert len(after) == odd.count()
     for r in after:
         old = before[r.doc_id, r.source].text
-        if not brute_spans(old or ""):
+        if not spans[old]:
             assert r.text == old
         else:
-            assert not brute_spans(r.text) and re.search(r"\[(EMAIL|IP|CARD|PHONE)\]", r.text)
+            assert not brute_spans(r.text) and re.search(r"\[(EMAIL|IP|CARD|PHONE|CREDENTIAL)\]", r.text)
             assert r.n_chars == len(r.text)
 
 
 def test_mixing_stage(spark, odd):
+    keys = F.xxhash64("doc_id", "text")
+    name = {r.key: (r.doc_id, r.text) for r in odd.select("doc_id", "text", keys.alias("key")).collect()}
     taken = Counter()
-    for r in mixing.mix(odd).collect():
-        taken[r.doc_id, r.source, r.size] += r.copies
-    got = Counter((r.doc_id, r.source, len(re.findall(r"[^\x20\x09-\x0D]+", r.text or ""))) for r in cp.mixed(spark, odd, SF).collect())
+    for r in mixing.mix(odd.select(keys.alias("doc_id"), "text", "source")).collect():
+        taken[*name[r.doc_id], r.source] += r.copies
+    got = Counter((r.doc_id, r.text, r.source) for r in cp.mixed(spark, odd, SF).collect())
     assert got == Counter({k: n for k, n in taken.items() if n})
 
 
@@ -89,7 +92,7 @@ def test_token_stage(spark, odd):
     want = Counter((r.doc_id, hashlib.sha256((r.text or "").encode()).hexdigest()) for r in docs.collect())
     got = cp.tokens(spark, docs, SF).collect()
     assert Counter((r.doc_id, r.decoded_sha256) for r in got) == want
-    assert all(len(r.ids) == 4 * r.n_tokens for r in got)
+    assert all(len(r.ids) == 4 * r.n_tokens and r.exact for r in got)
 
 
 def test_whole_run(spark):
@@ -97,3 +100,29 @@ def test_whole_run(spark):
     known = {r.doc_id for r in spark.read.parquet(f"{SF}/documents.parquet").collect()}
     assert rows and all(r.doc_id in known and len(r.ids) == 4 * r.n_tokens for r in rows)
     assert sorted(map(str, rows)) == sorted(map(str, cp.run(spark, SF).collect()))
+
+
+def test_stages_take_long_texts_and_ties(spark):
+    long_ = " ".join(f"w{i % 5000}x{i % 71}" for i in range(60_000))
+    rows = [(1, long_, "en", "s", 1), (2, long_ + " end", "en", "s", 1), (3, long_ + " mail a@b.cc", "de", None, 1)] + [(4, "tie " * 70, "en", "t", 1)] * 3
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    kept = cp.near_duplicates(spark, docs, SF)
+    assert Counter(r.doc_id for r in kept.collect()) == Counter([1, 4])
+    assert cp.quality(spark, docs, SF).where("doc_id = 4").count() == 0
+    clear = {r.doc_id: r.text for r in cp.personal_data(spark, docs, SF).collect()}
+    assert clear[3] == long_ + " mail [EMAIL]" and clear[1] == long_
+    words = sum(len(r.text.split()) for r in cp.mixed(spark, docs, SF).collect())
+    assert words > 0 and cp.mixed(spark, docs, SF).columns == docs.columns
+    assert all(r.exact for r in cp.tokens(spark, docs, SF).collect())
+
+
+def test_run_leaves_only_the_last_stage(spark):
+    import os
+
+    from growcp.session import staging_root
+
+    root = staging_root(spark).removeprefix("file:")
+    before = set(os.listdir(root))
+    out = cp.run(spark, SF)
+    names = {x for d in set(os.listdir(root)) - before for x in os.listdir(f"{root}/{d}")}
+    assert names == {"mixing"} and out.count() > 0

@@ -69,3 +69,30 @@ def test_count_query(spark):
     assert counted.count() == len(ODD)
     kept = token_counts.truncated(counted, 3).collect()
     assert len(kept) == len(ODD)
+
+
+def test_query_equals_library(spark, reference):
+    import hashlib
+    import struct
+
+    texts = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect()}
+    rows = entries.op1_byte_bpe(spark, SMALL).collect()
+    assert len(rows) == len(texts)
+    for r in rows:
+        ids = reference.encode_ordinary(texts[r.doc_id])
+        assert (r.n_tokens, r.exact) == (len(ids), True)
+        assert r.ids_sha256 == hashlib.sha256(struct.pack(f"<{len(ids)}I", *ids)).hexdigest()
+        assert r.decoded_sha256 == hashlib.sha256(texts[r.doc_id].encode()).hexdigest()
+
+
+def test_other_patterns_and_very_long_texts(spark, reference):
+    model = byte_bpe.piece_model(byte_bpe.read_ranks(P.path("byte_bpe_50k.tiktoken")))
+    pattern = r"\s+\w+|\S"  # joins white space, line ends too, with the word after it
+    own = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=reference._mergeable_ranks, special_tokens={})
+    text = " \n\n the  end\r\n of it"
+    ids = byte_bpe.ByteBpe.opened(model, pattern).encode(text)
+    assert [int.from_bytes(ids[i : i + 4], "little") for i in range(0, len(ids), 4)] == own.encode_ordinary(text)
+    long_ = [" ".join(f"word{i % 997} né" for i in range(200_000)), "ab" * 200_000]
+    docs = spark.createDataFrame([(1, long_[0]), (1, long_[0]), (2, long_[1])], "doc_id long, text string")
+    got = sorted((r.doc_id, r.n_tokens, r.exact) for r in byte_bpe.transcode(docs, P.path("byte_bpe_50k.tiktoken"), P.PATTERN).select("doc_id", "n_tokens", "exact").collect())
+    assert got == sorted((d, len(reference.encode_ordinary(t)), True) for d, t in ((1, long_[0]), (1, long_[0]), (2, long_[1])))
