@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
 import os
+import shutil
 import tempfile
 import uuid
 import zipfile
@@ -103,10 +105,11 @@ def ship_package(spark: SparkSession) -> None:
     app = spark.sparkContext.applicationId
     if app in _SHIPPED:
         return
-    with tempfile.TemporaryDirectory(prefix="growcp-") as folder:  # the driver's own; Spark serves a copy
-        archive = Path(folder) / "growcp.zip"
-        with zipfile.ZipFile(archive, "w") as z:
-            for f in (_ROOT / "growcp").rglob("*.py"):
-                z.write(f, f.relative_to(_ROOT))
-        spark.sparkContext.addPyFile(str(archive))
+    folder = tempfile.mkdtemp(prefix="growcp-")  # the driver's own, which serves the file to executors while it runs
+    atexit.register(shutil.rmtree, folder, ignore_errors=True)
+    archive = Path(folder) / "growcp.zip"
+    with zipfile.ZipFile(archive, "w") as z:
+        for f in (_ROOT / "growcp").rglob("*.py"):
+            z.write(f, f.relative_to(_ROOT))
+    spark.sparkContext.addPyFile(str(archive))
     _SHIPPED.add(app)
