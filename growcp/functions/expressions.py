@@ -24,10 +24,12 @@ def vector(rank: int, letter: str = "f") -> Column:
 
 
 def register(spark: SparkSession) -> None:
-    """SQL functions ``vec_dot`` and ``vec_hadamard`` and the table function ``unpack_factor``; safe to repeat."""
+    """SQL functions ``vec_dot`` and ``vec_hadamard``, table functions ``unpack_factor``, ``grow_modes`` and ``greedy_ranges``; safe to repeat."""
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION vec_hadamard(a ARRAY<DOUBLE>, b ARRAY<DOUBLE>) RETURNS ARRAY<DOUBLE> RETURN zip_with(a, b, (x, y) -> x * y)")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION vec_dot(a ARRAY<DOUBLE>, b ARRAY<DOUBLE>) RETURNS DOUBLE RETURN aggregate(zip_with(a, b, (x, y) -> x * y), 0.0D, (acc, x) -> acc + x)")
     spark.udtf.register("unpack_factor", unpack_factor())
+    spark.udtf.register("grow_modes", grow_modes())
+    spark.udtf.register("greedy_ranges", greedy_ranges())
 
 
 def unpack_factor():
@@ -42,6 +44,34 @@ def unpack_factor():
     return udtf(Unpack, returnType="idx bigint, r int, value double")
 
 
+def grow_modes():
+    """Table function (old sizes, new sizes) -> (mode, lo, hi): the indices by which each mode grows."""
+    from pyspark.sql.functions import udtf
+
+    class Grow:
+        def eval(self, old: list, new: list):
+            for n, (lo, hi) in enumerate(zip(old, new), 1):
+                if hi > lo:
+                    yield n, lo, hi
+
+    return udtf(Grow, returnType="mode int, lo bigint, hi bigint")
+
+
+def greedy_ranges():
+    """Table function (nnz of a mode's slices in order, p) -> (part, lo, hi, load): the greedy contiguous parts."""
+    from pyspark.sql.functions import udtf
+
+    class Ranges:
+        def eval(self, nnz: list, p: int):
+            from growcp.operators.partitioning import greedy
+
+            found = greedy(nnz, p)
+            for k, ((lo, hi), load) in enumerate(zip(found.ranges, found.loads.tolist())):
+                yield k, lo, hi, load
+
+    return udtf(Ranges, returnType="part int, lo bigint, hi bigint, load bigint")
+
+
 def predict_udf():
     """Arrow-batched product sum of three factor rows."""
 

@@ -17,8 +17,6 @@ from growcp.session import drop_staged, runtime_setting, stage
 
 #: Bytes of all factors together up to which they are held on the driver and sent to tasks as arrays.
 LOCAL_FACTOR_BYTES = 64 << 20
-#: Non-zeros that one task works through in a sweep.
-CELL_TASK_ROWS = 250_000
 
 
 @dataclass
@@ -31,6 +29,7 @@ class Model:
     partition_seconds: float = 0.0
     nnz_read: int = 0
     loads: dict[int, np.ndarray] = field(default_factory=dict)
+    task_loads: np.ndarray | None = None
     products: Products | None = None
 
     def frame(self, spark, n: int) -> DataFrame:
@@ -63,8 +62,10 @@ class Model:
 class IncrementalCP:
     """Decomposes what arrived outside the old box, starting from the previous factors.
 
-    partitioner: greedy or maxmin; parts: per mode (default: as many as workers). strategy: how the kernel gets
-    factor rows; ``auto`` holds factors on the driver while they are small and routes them to cells beyond.
+    partitioner: greedy or maxmin (or, as controls, range or hash); parts: per mode (default: as many as workers), and
+    tasks (default: parts) that the grid's cells are dealt to by the same method, each a block that stays where it is
+    through all sweeps. strategy: how the kernel gets factor rows; ``auto`` holds factors on the driver while they are
+    small, joins them by broadcast up to its bound and routes them to blocks beyond.
     reuse=False recomputes the inner product from the tensor, to measure what reuse saves.
     """
 
@@ -74,6 +75,7 @@ class IncrementalCP:
     tol: float = 1e-4
     partitioner: str = "maxmin"
     parts: int | None = None
+    tasks: int | None = None
     strategy: str = "auto"
     seed: int = 1
     reuse: bool = True
@@ -82,24 +84,25 @@ class IncrementalCP:
         """``arrived``: the non-zeros outside the box of ``prev`` (all of them without ``prev``)."""
         spark, order = arrived.sparkSession, order_of(arrived)
         began = time.time()
-        cells, loads, nnz = self._partitioned(arrived.select(*(index(n) for n in range(1, order + 1)), "v"), shape)
-        model = Model(tuple(shape), self.rank, {}, nnz_read=nnz, loads=loads)
+        cells, model = self._partitioned(arrived.select(*(index(n) for n in range(1, order + 1)), "v"), tuple(shape))
+        norm = self._norm(cells)
         model.partition_seconds = time.time() - began
         local = sum(shape) * self.rank * 8 <= LOCAL_FACTOR_BYTES if self.strategy == "auto" else self.strategy == "local"
         if local:
-            self._sweep_local(cells, shape, prev, model)
+            self._sweep_local(cells, shape, prev, model, norm)
         else:
-            self._sweep_frames(spark, cells, shape, prev, model)
+            self._sweep_frames(spark, cells, shape, prev, model, norm)
         cells.unpersist()
         return model
 
-    def _partitioned(self, coo: DataFrame, shape):
-        spark, order = coo.sparkSession, order_of(coo)
-        p = self.parts or partitioning.default_parts(spark, coo.count(), order)
-        maps, nnz = partitioning.divide(coo, tuple(shape), p, self.partitioner)
-        self._tasks = max(1, -(-nnz // CELL_TASK_ROWS))
-        dealt = partitioning.assign_cells(coo, maps).repartition(self._tasks, "cell").persist()
-        return dealt, {n: m.loads for n, m in enumerate(maps, 1)}, nnz
+    def _partitioned(self, coo: DataFrame, shape: tuple[int, ...]) -> tuple[DataFrame, Model]:
+        """The non-zeros in their blocks, held for all sweeps, and a model that knows how they lie."""
+        p = self.parts or partitioning.default_parts(coo.sparkSession, coo.count())
+        maps, nnz = partitioning.divide(coo, shape, p, self.partitioner)
+        self._tasks = self.tasks or p
+        dealt, held = partitioning.place(partitioning.assign_cells(coo, maps), maps, self._tasks, self.partitioner)
+        model = Model(shape, self.rank, {}, nnz_read=nnz, loads={n: m.loads for n, m in enumerate(maps, 1)}, task_loads=held)
+        return dealt.sortWithinPartitions("block", index(1)).persist(), model
 
     def _norm(self, cells: DataFrame) -> float:
         return float(cells.agg(F.sum(F.col("v") * F.col("v"))).first()[0] or 0.0)
@@ -112,11 +115,11 @@ class IncrementalCP:
         h = model.history
         return len(h) > 1 and h[-2] - h[-1] <= self.tol * abs(h[-2])
 
-    def _sweep_local(self, cells: DataFrame, shape, prev: Model | None, model: Model) -> None:
+    def _sweep_local(self, cells: DataFrame, shape, prev: Model | None, model: Model, norm: float) -> None:
         order, rank = len(shape), self.rank
         old = {n: np.asarray(prev.factors[n]) if prev else np.zeros((0, rank)) for n in range(1, order + 1)}
         now = {n: np.concatenate([old[n], kernels.init_numpy(n, len(old[n]), shape[n - 1], rank, self.seed)]) for n in old}
-        products, norm = Products(), self._norm(cells)
+        products = Products()
         for n in now:
             products.set_mode(n, now[n], old[n])
         for _ in range(self.max_iter):
@@ -133,14 +136,15 @@ class IncrementalCP:
                 break
         model.factors, model.products = now, products
 
-    def _sweep_frames(self, spark, cells: DataFrame, shape, prev: Model | None, model: Model) -> None:
+    def _sweep_frames(self, spark, cells: DataFrame, shape, prev: Model | None, model: Model, norm: float) -> None:
         order, rank = len(shape), self.rank
-        strategy = "cell" if self.strategy == "auto" else self.strategy
+        strategy = kernels.choose_strategy(sum(shape), rank) if self.strategy == "auto" else self.strategy
+        routing = {k: stage(r, f"route{k}") for k, r in kernels.routes(cells).items()} if strategy == "cell" else None
         sizes = {n: prev.shape[n - 1] if prev else 0 for n in range(1, order + 1)}
         zero = spark.range(0).select(F.col("id").alias("idx"), *(F.lit(0.0).alias(c) for c in names(rank)))
         old = {n: prev.frame(spark, n) if prev else zero for n in sizes}
         now = {n: stage(old[n].unionByName(kernels.init_rows(spark, n, sizes[n], shape[n - 1], rank, self.seed)), f"mode{n}") for n in sizes}
-        products, norm = Products(), self._norm(cells)
+        products = Products()
 
         def refresh(n: int) -> None:
             before, after = kernels.split_rows(now[n].select("idx", *names(rank)), sizes[n])
@@ -155,7 +159,7 @@ class IncrementalCP:
             began = time.time()
             for n in range(1, order + 1):
                 with runtime_setting(spark, "spark.sql.requireAllClusterKeysForCoPartition", "false" if strategy == "cell" else None):
-                    m = stage(kernels.mttkrp(cells, now, n, strategy), f"kernel{n}")
+                    m = stage(kernels.mttkrp(cells, now, n, strategy, routing=routing), f"kernel{n}")
                 retained = update_retained(old[n], m, products, n, self.mu)
                 fresh = update_fresh(spark.range(sizes[n], shape[n - 1]).select(F.col("id").alias("idx")), m, products, n)
                 used, now[n] = now[n], stage(retained.unionByName(fresh), f"mode{n}")
@@ -165,6 +169,8 @@ class IncrementalCP:
             model.seconds.append(time.time() - began)
             if self._settled(model, products, norm, float(inner)):
                 break
+        for r in (routing or {}).values():
+            drop_staged(r)
         model.factors, model.products = now, products
 
 

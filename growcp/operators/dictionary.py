@@ -2,28 +2,25 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from growcp.operators.ranks import numbered
+
 
 def empty(spark) -> DataFrame:
     return spark.createDataFrame([], "key string, idx long, first_snap int")
 
 
-def extend(known: DataFrame, keys: DataFrame, snap: int, column: str = "key", spread: int = 256) -> DataFrame:
+def extend(known: DataFrame, keys: DataFrame, snap: int, column: str = "key") -> DataFrame:
     """``known`` plus the unseen keys, numbered from the old size on in key order.
 
-    Numbers come from counts of key ranges by hash-free prefix buckets: each key's bucket is its first bytes, so
-    counting and numbering are both spread, and no task sees all keys.
+    Keys are dealt out by ranges of the key itself and numbered from the ranges' counts, so no task sees more than
+    its range, whatever the keys begin with.
     """
     fresh = keys.select(F.col(column).cast("string").alias("key")).where("key is not null").distinct().join(known.select("key"), "key", "left_anti")
-    size = known.agg(F.coalesce(F.max("idx") + 1, F.lit(0)).alias("size"))
-    bucket = F.substring("key", 1, 3)
-    counts = fresh.groupBy(bucket.alias("bucket")).agg(F.count(F.lit(1)).alias("n"))
-    before = Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = counts.select("bucket", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("skip"))
-    ranked = fresh.select("key", bucket.alias("bucket"), F.row_number().over(Window.partitionBy(bucket).orderBy("key")).alias("rank"))
-    added = ranked.join(offsets, "bucket").crossJoin(F.broadcast(size)).select("key", (F.col("size") + F.col("skip") + F.col("rank") - 1).alias("idx"), F.lit(snap).cast("int").alias("first_snap"))
+    size = known.agg(F.coalesce(F.max("idx") + 1, F.lit(0))).first()[0]
+    added = numbered(fresh, ["key"]).select("key", (F.col("rank") + size).alias("idx"), F.lit(snap).cast("int").alias("first_snap"))
     return known.unionByName(added)
 
 

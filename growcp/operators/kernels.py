@@ -39,18 +39,41 @@ def _renamed(factor: DataFrame, k: int, rank: int) -> DataFrame:
     return factor.select(F.col("idx").alias(index(k)), *(F.col(f"f{r}").alias(f"a{k}_{r}") for r in range(rank)))
 
 
-def mttkrp(coo: DataFrame, factors: dict[int, DataFrame], n: int, strategy: str = "broadcast", by_sub: bool = False) -> DataFrame:
+def choose_strategy(rows: int, rank: int, routed_rows: int | None = None) -> str:
+    """Kernel strategy from the number of factor rows: broadcast while they are small, else cells (or plain shuffle if
+    nearly every cell needs every row anyway)."""
+    if rows * rank * 8 <= BROADCAST_BYTES:
+        return "broadcast"
+    if routed_rows is not None and routed_rows > 50 * rows:
+        return "shuffle"
+    return "cell"
+
+
+def chosen(coo: DataFrame, factors: dict[int, DataFrame], strategy: str, rank: int) -> str:
+    """``strategy``, or for ``auto`` the one that the counted rows of ``factors`` ask for; rows beyond the bound are never
+    broadcast, whoever asks."""
+    if strategy in ("shuffle", "hash", "cell"):
+        return strategy
+    best = choose_strategy(sum(f.count() for f in factors.values()), rank)
+    if best == "cell" and not {"block", "cell"} & set(coo.columns):
+        best = "shuffle"
+    return best if strategy == "auto" or best != "broadcast" else strategy
+
+
+def mttkrp(coo: DataFrame, factors: dict[int, DataFrame], n: int, strategy: str = "auto", by_sub: bool = False, routing: dict[int, DataFrame] | None = None) -> DataFrame:
     """(idx, m0..): per index of mode n the sum over its non-zeros of value times the other modes' rows.
 
-    broadcast: factor rows go to the non-zeros' tasks; shuffle: plain joins; cell: non-zeros stay with their
-    cell, needed rows are routed there and partial sums come back (needs a ``cell`` column); arrow: as
-    broadcast, with sums per task in numpy. ``by_sub`` keeps the blocks apart.
+    broadcast: factor rows go to the non-zeros' tasks, if they are small enough; shuffle: plain joins; cell: non-zeros
+    stay with their block or cell, needed rows are routed there (by ``routing``, if it is known) and partial sums come
+    back; arrow: as broadcast, with sums per task in numpy; auto: broadcast or, beyond ``BROADCAST_BYTES``, cell or
+    shuffle. ``by_sub`` keeps the blocks of a complement apart.
     """
     others = [k for k in range(1, order_of(coo) + 1) if k != n]
     rank = rank_of(factors[others[0]])
     keys = (["sub"] if by_sub else []) + [index(n)]
+    strategy = chosen(coo, {k: factors[k] for k in others}, strategy, rank)
     if strategy == "cell":
-        return _mttkrp_cell(coo, factors, n, others, rank, keys)
+        return _mttkrp_cell(coo, factors, n, others, rank, keys, routing)
     out = coo
     for k in others:
         rows = _renamed(factors[k], k, rank)
@@ -63,15 +86,20 @@ def mttkrp(coo: DataFrame, factors: dict[int, DataFrame], n: int, strategy: str
     return done.withColumnRenamed(index(n), "idx")
 
 
-def _mttkrp_cell(coo, factors, n, others, rank, keys):
-    out = coo
+def routes(coo: DataFrame) -> dict[int, DataFrame]:
+    """For each mode (block or cell, index) of the factor rows that are needed there; staged by those who use it again."""
+    at = "block" if "block" in coo.columns else "cell"
+    return {k: coo.select(at, index(k)).distinct() for k in range(1, order_of(coo) + 1)}
+
+
+def _mttkrp_cell(coo, factors, n, others, rank, keys, routing=None):
+    out, at, routing = coo, "block" if "block" in coo.columns else "cell", routing or routes(coo)
     for k in others:
-        needed = coo.select("cell", index(k)).distinct()
-        routed = needed.join(_renamed(factors[k], k, rank), index(k)).hint("shuffle_hash")
-        out = out.join(routed, ["cell", index(k)])
+        routed = routing[k].join(_renamed(factors[k], k, rank), index(k)).hint("shuffle_hash")
+        out = out.join(routed, [at, index(k)])
     terms = [(F.col("v") * _product([F.col(f"a{k}_{r}") for k in others])).alias(f"m{r}") for r in range(rank)]
     sums = [F.sum(f"m{r}").alias(f"m{r}") for r in range(rank)]
-    partial = out.select("cell", *keys, *terms).groupBy("cell", *keys).agg(*sums)
+    partial = out.select(at, *keys, *terms).groupBy(at, *keys).agg(*sums)
     return partial.groupBy(*keys).agg(*sums).withColumnRenamed(index(n), "idx")
 
 
@@ -159,13 +187,14 @@ def matrix(rows: DataFrame, rank: int) -> np.ndarray:
     return out
 
 
-def predict(coords: DataFrame, factors: dict[int, DataFrame], strategy: str = "broadcast") -> DataFrame:
-    """``coords`` with y, the model's value of each cell."""
+def predict(coords: DataFrame, factors: dict[int, DataFrame], strategy: str = "auto") -> DataFrame:
+    """``coords`` with y, the model's value of each cell; factors are broadcast only up to ``BROADCAST_BYTES``."""
     order = order_of(coords)
     rank, out = rank_of(factors[1]), coords
+    small = chosen(coords, factors, strategy, rank) == "broadcast"
     for k in range(1, order + 1):
         rows = _renamed(factors[k], k, rank)
-        out = out.join(F.broadcast(rows) if strategy == "broadcast" else rows, index(k))
+        out = out.join(F.broadcast(rows) if small else rows, index(k))
     y = reduce(lambda a, b: a + b, (_product([F.col(f"a{k}_{r}") for k in range(1, order + 1)]) for r in range(rank)))
     return out.select(*coords.columns, y.alias("y"))
 

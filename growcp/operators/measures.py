@@ -56,11 +56,20 @@ def time_terms(order: int, nnz: int, rank: int, old: int, grown: int, partitione
 
 
 def memory_terms(order: int, nnz: int, rank: int, old: int, grown: int, workers: int) -> dict[str, float]:
-    """Numbers held: non-zeros, broadcast products, and factor rows; network traffic has the same terms."""
+    """Numbers held: non-zeros, broadcast products, and factor rows."""
     return {"tensor": nnz, "products": workers * order * rank**2, "retained": order * old * rank, "fresh": order * grown * rank}
 
 
-network_terms = memory_terms
+def network_terms(order: int, nnz: int, rank: int, old: int, grown: int, workers: int) -> dict[str, float]:
+    """Numbers sent: non-zeros to their blocks once, products to every worker, and factor rows to the blocks, each once
+    (``replication`` tells how often it really is)."""
+    return {"dealt": nnz, "products": workers * order * rank**2, "retained_rows": order * old * rank, "fresh_rows": order * grown * rank}
+
+
+def shuffled_bytes(spark) -> int:
+    """Shuffle bytes that this application has written so far, from Spark's own status store."""
+    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None)
+    return sum(stages.apply(i).shuffleWriteBytes() for i in range(stages.size()))
 
 
 def speed_up(seconds: dict[int, float]) -> dict[int, float]:

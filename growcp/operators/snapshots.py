@@ -32,6 +32,14 @@ def by_mode_fraction(coo: DataFrame, n: int, size: int, fractions=STEPS) -> Data
     return coo.withColumn("snap", snap.cast("int"))
 
 
+def by_arrival(coo: DataFrame, arrived: Column, until: list) -> DataFrame:
+    """Adds snap by when a cell arrived: the first step whose end (ascending, the last one open) it does not pass."""
+    snap = F.lit(len(until))
+    for t in reversed(range(len(until))):
+        snap = F.when(arrived <= F.lit(until[t]), F.lit(t)).otherwise(snap)
+    return coo.withColumn("snap", snap.cast("int"))
+
+
 def at(seq: DataFrame, step: int) -> DataFrame:
     """The snapshot of a step: all that has arrived."""
     return seq.where(F.col("snap") <= step).drop("snap")
@@ -90,6 +98,18 @@ class SnapshotSequence:
         sized = [tuple(math.ceil(round(f * s, 9)) if k == n else s for k, s in enumerate(shape, 1)) for f in fractions]
         return cls(by_mode_fraction(coo, n, shape[n - 1], fractions), sized)
 
+    @classmethod
+    def by_arrival(cls, coo: DataFrame, arrived: Column, until: list) -> "SnapshotSequence":
+        """Steps by arrival, each with the box that its cells and the earlier ones fill."""
+        seq = by_arrival(coo, arrived, until)
+        keys = modes(coo)
+        tops = {r.snap: [r[c] for c in keys] for r in seq.groupBy("snap").agg(*(F.max(c).alias(c) for c in keys)).collect()}
+        shapes, size = [], [0] * len(keys)
+        for t in range(len(until) + 1):
+            size = [max(s, x + 1) for s, x in zip(size, tops.get(t, [-1] * len(keys)))]
+            shapes.append(tuple(size))
+        return cls(seq.select(*keys, "v", "snap"), shapes)
+
     def at(self, step: int) -> DataFrame:
         return at(self.df, step)
 

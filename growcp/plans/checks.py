@@ -6,7 +6,9 @@ import re
 
 from pyspark.sql import DataFrame
 
-from growcp.operators.kernels import BROADCAST_BYTES
+from growcp.operators.kernels import choose_strategy
+
+__all__ = ["choose_strategy", "count", "exchanges_above_cache", "executed", "partition_filters", "pushed_filters", "read_columns"]
 
 
 def executed(df: DataFrame) -> str:
@@ -31,16 +33,6 @@ def read_columns(df: DataFrame) -> list[str]:
 
 
 def exchanges_above_cache(df: DataFrame) -> int:
-    """Shuffles by cell between the cached tensor, the first leaf of the plan, and the result."""
+    """Shuffles by cell or block between the cached tensor, the first leaf of the plan, and the result."""
     path = executed(df).split("InMemoryTableScan", 1)[0]
-    return len(re.findall(r"Exchange hashpartitioning\(cell", path))
-
-
-def choose_strategy(rows: int, rank: int, routed_rows: int | None = None) -> str:
-    """Kernel strategy from the size of the other factors: broadcast while small, else cells (or plain shuffle if
-    nearly every cell needs every row anyway)."""
-    if rows * rank * 8 <= BROADCAST_BYTES:
-        return "broadcast"
-    if routed_rows is not None and routed_rows > 50 * rows:
-        return "shuffle"
-    return "cell"
+    return len(re.findall(r"Exchange hashpartitioning\((?:cell|block)", path))

@@ -197,7 +197,7 @@ def replication_factor(spark, d):
 
 @query("owner_rows", "SELECT CAST(i * 3 // 80 AS INTEGER) AS part, count(*) AS n FROM (SELECT unnest(range(80)) AS i) GROUP BY 1")
 def owner_rows(spark, d):
-    return integer_factor(spark, 3, 80).select(partitioning.range_parts(80, 3).column("idx").alias("part")).groupBy("part").agg(F.count(F.lit(1)).alias("n"))
+    return integer_factor(spark, 3, 80).select(partitioning.factor_owner(partitioning.range_parts(80, 3)).alias("part")).groupBy("part").agg(F.count(F.lit(1)).alias("n"))
 
 
 def _mttkrp(build, shape, n, strategy="broadcast"):

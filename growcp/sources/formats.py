@@ -43,6 +43,12 @@ def read_snapshots(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.parquet(path)
 
 
+def write_bucketed(blocks: DataFrame, name: str, path: str, buckets: int) -> None:
+    """A table bucketed by block (or cell) and sorted by it and the first mode: joins by block read it without a shuffle."""
+    at = "block" if "block" in blocks.columns else "cell"
+    blocks.write.mode("overwrite").bucketBy(buckets, at).sortBy(at, index(1)).option("path", path).saveAsTable(name)
+
+
 class FactorStore:
     """Versions of a model: a Parquet folder per mode, and a manifest that makes the version visible.
 
