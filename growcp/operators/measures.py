@@ -67,9 +67,11 @@ def network_terms(order: int, nnz: int, rank: int, old: int, grown: int, workers
 
 
 def shuffled_bytes(spark) -> int:
-    """Shuffle bytes that this application has written so far, from Spark's own status store."""
-    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None)
-    return sum(stages.apply(i).shuffleWriteBytes() for i in range(stages.size()))
+    """Shuffle bytes that this application's executors have written so far, from Spark's own status store."""
+    context = spark.sparkContext._jsc.sc()
+    context.listenerBus().waitUntilEmpty()
+    executors = context.statusStore().executorList(False)
+    return sum(executors.apply(i).totalShuffleWrite() for i in range(executors.size()))
 
 
 def speed_up(seconds: dict[int, float]) -> dict[int, float]:

@@ -11,8 +11,9 @@ from growcp.plans import sql_text as q
 from growcp.plans.registry import query
 from growcp.sources import workloads as w
 
-OLD, NEW, RANK = (19, 19, 60), (20, 20, 64), 3
-SHAPE = q.MARKET_SHAPE
+SHAPE, RANK = q.MARKET_SHAPE, 3
+#: The last growth step of the market tensor.
+OLD, NEW = snapshots.cuts(SHAPE, 0.95), SHAPE
 
 
 def integer_factor(spark, mode: int, size: int, rank: int = RANK) -> DataFrame:
@@ -178,6 +179,30 @@ def range_loads(spark, d):
     return w.market(spark, d).select(part.column("i1").alias("part")).groupBy("part").agg(F.count(F.lit(1)).alias("load"))
 
 
+_HASH = lambda c, p: f"((({c}) % 2147483648 * 1103515245 + 12345) % 2147483648 * 48271 % 2147483647 % {p})"
+
+
+@query("hash_loads", " UNION ALL ".join(f"SELECT {n} AS mode, CAST({_HASH(f'i{n}', 6)} AS INTEGER) AS part, count(*) AS load FROM {q.PURCHASE} GROUP BY 2" for n in (1, 2, 3)))
+def hash_loads(spark, d):
+    """The control that deals slices by a hash of their index."""
+    coo = w.purchase(spark, d)
+    parts, _ = partitioning.divide(coo, tensor.shape_of(coo), 6, "hash")
+    return spark.createDataFrame([(n, k, int(x)) for n, m in enumerate(parts, 1) for k, x in enumerate(m.loads)], "mode int, part int, load long").where("load > 0")
+
+
+for _kind, _walk in (("greedy", q.walk_greedy), ("maxmin", q.walk_maxmin)):
+    _modes = ", ".join(_walk(f"w{n}", f"(SELECT i{n} AS idx, count(*) AS nnz FROM {q.MARKET} GROUP BY 1)", 5) for n in (1, 2, 3))
+    _grid = f"(SELECT w1.part + 5 * w2.part + 25 * w3.part AS idx, count(*) AS nnz FROM {q.MARKET} t JOIN w1 ON t.i1 = w1.idx JOIN w2 ON t.i2 = w2.idx JOIN w3 ON t.i3 = w3.idx GROUP BY 1)"
+
+    @query(f"placement_{_kind}", f"WITH RECURSIVE {_modes}, {_walk('b', _grid, 5)} SELECT CAST(part AS INTEGER) AS task, CAST(sum(nnz) AS BIGINT) AS rows FROM b GROUP BY 1")
+    def _placement(spark, d, kind=_kind):
+        """Non-zeros that each task holds, counted where they lie."""
+        coo = w.market(spark, d)
+        maps, _ = partitioning.divide(coo, SHAPE, 5, kind)
+        dealt, _ = partitioning.place(partitioning.assign_cells(coo, maps), maps, 5, kind)
+        return dealt.groupBy(F.spark_partition_id().alias("task")).agg(F.count(F.lit(1)).alias("rows"))
+
+
 _RANGE_CELL = "CAST(i1 * 3 // 25 + 3 * (i2 * 3 // 25) + 9 * (i3 * 3 // 80) AS BIGINT)"
 
 
@@ -228,9 +253,9 @@ def mttkrp_local_factors(spark, d):
     return spark.createDataFrame([(i, *map(float, row)) for i, row in enumerate(m)], "idx long, m0 double, m1 double, m2 double")
 
 
-@query("mttkrp_split", f"SELECT CAST(CASE WHEN idx < 19 THEN 0 ELSE 1 END AS INTEGER) AS fresh, count(*) AS n, sum(m0) AS s0, sum(m1) AS s1 FROM ({q.kernel(Z, 3, 1, RANK)}) GROUP BY 1")
+@query("mttkrp_split", f"SELECT CAST(CASE WHEN idx < {OLD[0]} THEN 0 ELSE 1 END AS INTEGER) AS fresh, count(*) AS n, sum(m0) AS s0, sum(m1) AS s1 FROM ({q.kernel(Z, 3, 1, RANK)}) GROUP BY 1")
 def mttkrp_split(spark, d):
-    old, new = kernels.split_rows(kernels.mttkrp(market_complement(spark, d), integer_factors(spark, NEW), 1), 19)
+    old, new = kernels.split_rows(kernels.mttkrp(market_complement(spark, d), integer_factors(spark, NEW), 1), OLD[0])
     both = old.withColumn("fresh", F.lit(0)).unionByName(new.withColumn("fresh", F.lit(1)))
     return both.groupBy("fresh").agg(F.count(F.lit(1)).alias("n"), F.sum("m0").alias("s0"), F.sum("m1").alias("s1"))
 
@@ -240,19 +265,28 @@ def mttkrp_by_sub(spark, d):
     return kernels.mttkrp(market_complement(spark, d), integer_factors(spark, NEW), 1, by_sub=True)
 
 
-def _gram_sql(n, size, m=None, shift=0):
-    m = m or n
-    return " UNION ALL ".join(f"SELECT {r} AS r, {s} AS s, sum({q.factor('i', r, n)} * {q.factor('i', s, m)}) AS g FROM (SELECT unnest(range({size})) AS i)" for r in range(RANK) for s in range(RANK))
+def _range_sql(n: int) -> str:
+    return f"(SELECT unnest(range(CAST(size AS BIGINT))) AS i FROM (SELECT max(i{n}) + 1 AS size FROM {q.PURCHASE}))"
+
+
+def _gram_sql(n: int, m: int) -> str:
+    """Both factors over the indices of the shorter mode."""
+    both = _range_sql(n) if n == m else f"(SELECT i FROM {_range_sql(n)} JOIN {_range_sql(m)} USING (i))"
+    return " UNION ALL ".join(f"SELECT {r} AS r, {s} AS s, sum({q.factor('i', r, n)} * {q.factor('i', s, m)}) AS g FROM {both}" for r in range(RANK) for s in range(RANK))
+
+
+def _size(spark, d, n: int) -> int:
+    return tensor.shape_of(w.purchase(spark, d))[n - 1]
 
 
 for _n in (1, 2, 3):
-    query(f"gram_mode{_n}", _gram_sql(_n, (1500, 2000, 80)[_n - 1]))(lambda spark, d, n=_n: kernels.gram(integer_factor(spark, n, (1500, 2000, 80)[n - 1])))
-query("cross_gram", _gram_sql(1, 1500, 2))(lambda spark, d: kernels.cross_gram(integer_factor(spark, 1, 2000), integer_factor(spark, 2, 1500)))
+    query(f"gram_mode{_n}", _gram_sql(_n, _n))(lambda spark, d, n=_n: kernels.gram(integer_factor(spark, n, _size(spark, d, n))))
+query("cross_gram", _gram_sql(1, 2))(lambda spark, d: kernels.cross_gram(integer_factor(spark, 1, _size(spark, d, 1)), integer_factor(spark, 2, _size(spark, d, 2))))
 
 
-@query("init_rows", "SELECT CAST(i AS BIGINT) AS idx, round(" + q.start("i", 0, 2, 7) + ", 9) AS f0, round(" + q.start("i", 1, 2, 7) + ", 9) AS f1 FROM (SELECT unnest(generate_series(500, 1999)) AS i)")
+@query("init_rows", f"SELECT CAST(i AS BIGINT) AS idx, round({q.start('i', 0, 2, 7)}, 9) AS f0, round({q.start('i', 1, 2, 7)}, 9) AS f1 FROM {_range_sql(2)} WHERE i >= 100")
 def init_rows(spark, d):
-    return kernels.init_rows(spark, 2, 500, 2000, 2, 7).select("idx", F.round("f0", 9).alias("f0"), F.round("f1", 9).alias("f1"))
+    return kernels.init_rows(spark, 2, 100, _size(spark, d, 2), 2, 7).select("idx", F.round("f0", 9).alias("f0"), F.round("f1", 9).alias("f1"))
 
 
 def start_model(rank: int, shape) -> decompose.Model:
@@ -518,3 +552,47 @@ def convergence_trace(spark, d):
         m = decompose.IncrementalCP(rank=4, max_iter=6, parts=2, tol=0, reuse=reuse).fit(z, NEW, start_model(4, OLD))
         rows += [(reuse, k, float(x)) for k, x in enumerate(m.history)]
     return spark.createDataFrame(rows, "reuse boolean, sweep int, loss double")
+
+
+@query("sweep_parts")
+def sweep_parts(spark, d):
+    """Partitions per mode from 8 to 38, one task a part: how even the tasks are, and the loss, which they do not change."""
+    coo, rows = w.skewed(spark, d).persist(), []
+    shape = tensor.shape_of(coo)
+    for kind in ("greedy", "maxmin", "range", "hash"):
+        for p in PS:
+            m = decompose.IncrementalCP(rank=3, max_iter=1, parts=p, partitioner=kind).fit(coo, shape)
+            spread = partitioning.balance(m.task_loads)
+            rows.append((kind, p, len(m.task_loads), m.nnz_read, spread["std"], spread["imbalance"], m.history[-1]))
+    return spark.createDataFrame(rows, "partitioner string, parts int, tasks int, nnz long, std_rows double, imbalance double, loss double")
+
+
+def _whole_sequence(build):
+    def run(spark, d):
+        """Both methods over all growth steps, as in the experiments: rank 10, at most 10 sweeps a step."""
+        coo, rows = build(spark, d).persist(), []
+        seq = snapshots.SnapshotSequence.by_box(coo, tensor.shape_of(coo))
+        for name, algo in (("incremental", decompose.IncrementalCP), ("static", decompose.StaticCP)):
+            rows += _metrics(spark, f"{name}-maxmin", decompose.run_sequence(seq, algo(rank=10), static=name == "static"))
+        return spark.createDataFrame(rows, _FORM)
+
+    return run
+
+
+for _name, _build in (("purchase", w.purchase), ("skewed", w.skewed)):
+    query(f"sequence_{_name}")(_whole_sequence(_build))
+
+
+@query("planted_accuracy")
+def planted_accuracy(spark, d):
+    """A planted model of rank 3 under growing noise, grown in two steps: fit of both methods on the whole snapshot."""
+    shape, rows = (20, 15, 10), []
+    for noise in (0.0, 0.01, 0.1):
+        seq = snapshots.SnapshotSequence.by_box(w.planted(spark, shape, 3, noise).persist(), shape, (0.8, 0.9, 1.0))
+        static = decompose.run_sequence(seq, decompose.StaticCP(rank=3, max_iter=40, tol=1e-7, parts=1), static=True)
+        start = static[:1]
+        for t in (1, 2):
+            start.append(decompose.IncrementalCP(rank=3, max_iter=10, tol=1e-6, parts=1).fit(seq.arrived(t), seq.shapes[t], start[-1]))
+        for t in (1, 2):
+            rows += [(noise, t, "static", measures.fit_of(seq.at(t), static[t])), (noise, t, "incremental", measures.fit_of(seq.at(t), start[t]))]
+    return spark.createDataFrame(rows, "noise double, snap int, method string, fit double")
