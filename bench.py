@@ -1,7 +1,12 @@
 """Headline workloads, timed; prints one JSON line.
 
-Seconds per sweep of the incremental and the static decomposition (both partitioners) over the growth steps of
-the purchase tensor, rank 10, forgetting factor 0.8; balance sweeps; kernels by strategy.
+Seconds per sweep of the incremental and the static decomposition (both partitioners) over the growth steps of the
+stand-in tensors, rank 10, forgetting factor 0.8, at most ``SWEEPS`` sweeps a step, with the time of partitioning and
+the spread of non-zeros over tasks; seconds per sweep by number of parts; balance sweeps; kernels by strategy. Runs
+that would begin after ``BENCH_SECONDS`` are listed as left out.
+
+``--scaling``: seconds per sweep by local cores. ``--nodes MASTER``: the same on a cluster by number of executors
+(3, 6, .. 15), of ``BENCH_EXECUTOR_CORES`` cores each.
 """
 
 from __future__ import annotations
@@ -16,7 +21,11 @@ os.environ["PYTHONPATH"] = os.pathsep.join([ROOT, *filter(None, [os.environ.get(
 sys.path.insert(0, ROOT)
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
+SECONDS = float(os.environ.get("BENCH_SECONDS", "420"))
 PARTS = (8, 14, 20, 26, 32, 38)
+SWEEPS = 5
+#: Non-zeros and mode sizes of the generated uniform tensor.
+UNIFORM = (1_000_000, (2_000, 2_000, 2_000))
 
 
 def main() -> None:
@@ -24,6 +33,7 @@ def main() -> None:
 
     from growcp.operators import decompose, kernels, partitioning, snapshots, tensor
     from growcp.plans.tensor_queries import integer_factors
+    from growcp.session import stage
     from growcp.sources import workloads
 
     spark = (
@@ -31,8 +41,10 @@ def main() -> None:
         .config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
+    begun = time.time()
     seconds: dict[str, float] = {}
     detail: dict[str, object] = {}
+    left_out: list[str] = []
 
     def timed(name, f):
         began = time.time()
@@ -40,75 +52,117 @@ def main() -> None:
         seconds[name] = round(time.time() - began, 3)
         return out
 
-    tensors = {"purchase": workloads.purchase, "supply": workloads.supply, "market": workloads.market, "skewed": workloads.skewed}
-    held = {k: f(spark, SF_DIR).persist() for k, f in tensors.items()}
-    for k, t in held.items():
-        timed(f"ingest_{k}", t.count)
+    tensors = {"purchase": workloads.purchase, "skewed": workloads.skewed, "supply": workloads.supply, "market": workloads.market, "uniform": lambda s, d: workloads.uniform(s, *UNIFORM)}
+    stage(workloads.market(spark, SF_DIR), "warm")
+    held = {k: timed(f"ingest_{k}", lambda f=f: stage(f(spark, SF_DIR), k)).persist() for k, f in tensors.items()}  # read, joined, summed, written
     shapes = {k: tensor.shape_of(t) for k, t in held.items()}
     warm = decompose.IncrementalCP(rank=10, max_iter=1).fit(held["market"], shapes["market"])
     assert warm.history
     steps: dict[str, list] = {}
-    for k in ("purchase", "skewed"):
+
+    def told(m) -> dict:
+        return {"nnz": m.nnz_read, "sweep": round(m.seconds_per_iteration, 3), "sweeps": len(m.seconds), "partition": round(m.partition_seconds, 3), "tasks": len(m.task_loads), "task_std": round(partitioning.balance(m.task_loads)["std"], 1)}
+
+    def late(name) -> bool:
+        if time.time() - begun > SECONDS:
+            left_out.append(name)
+            return True
+        return False
+
+    factors = integer_factors(spark, shapes["purchase"], 10)
+    maps, _ = partitioning.divide(held["purchase"], shapes["purchase"], int(CPUS), "maxmin")
+    blocks = partitioning.place(partitioning.assign_cells(held["purchase"], maps), maps, int(CPUS), "maxmin")[0].persist()
+    routing = {k: stage(r, f"route{k}") for k, r in kernels.routes(blocks).items()}
+    for strategy in ("broadcast", "shuffle", "arrow", "cell"):
+        timed(f"kernel_{strategy}", lambda: kernels.mttkrp(blocks, factors, 1, strategy, routing=routing).write.format("noop").mode("overwrite").save())
+    blocks.unpersist()
+    spread = {}
+    for k in held:
+        hists = timed(f"histograms_{k}", lambda: partitioning.histograms(held[k], shapes[k]))
+        for kind, f in (("greedy", partitioning.greedy), ("maxmin", partitioning.maxmin)):
+            began = time.time()
+            spread[f"{k}_{kind}"] = {p: [round(partitioning.balance(f(hists[n], min(p, len(hists[n]))).loads)["std"], 1) for n in hists] for p in PARTS}
+            seconds[f"balance_{k}_{kind}"] = round(time.time() - began, 3)
+    for k in tensors:
         seq = snapshots.SnapshotSequence.by_box(held[k], shapes[k])
         seq.df = seq.df.persist()
         seq.df.count()
         for method, static in (("incremental", False), ("static", True)):
             for kind in ("greedy", "maxmin"):
-                algo = (decompose.StaticCP if static else decompose.IncrementalCP)(rank=10, mu=0.8, max_iter=3, tol=0, partitioner=kind, parts=8)
+                if late(name := f"growth_{k}_{method}_{kind}"):
+                    continue
+                algo = (decompose.StaticCP if static else decompose.IncrementalCP)(rank=10, mu=0.8, max_iter=SWEEPS, partitioner=kind, parts=int(CPUS))
                 try:
-                    models = timed(f"growth_{k}_{method}_{kind}", lambda: decompose.run_sequence(seq, algo, static))
-                    steps[f"{k}_{method}_{kind}"] = [[m.nnz_read, round(m.seconds_per_iteration, 3)] for m in models]
+                    steps[name] = [told(m) for m in timed(name, lambda: decompose.run_sequence(seq, algo, static))]
                 except Exception as e:  # that a method fails at a size is a result
-                    steps[f"{k}_{method}_{kind}"] = [["failed", str(e)[:200]]]
+                    steps[name] = [{"failed": str(e)[:200]}]
         seq.df.unpersist()
-    for p in (8, 20, 38):
-        own = held["skewed"].where(~tensor.inside(snapshots.cuts(shapes["skewed"], 0.95)))
-        model = timed(f"parts_{p}", lambda: decompose.IncrementalCP(rank=10, max_iter=3, tol=0, parts=p).fit(own, shapes["skewed"]))
-        steps[f"parts_{p}"] = [model.nnz_read, round(model.seconds_per_iteration, 3)]
-    spread = {}
-    for k in held:
-        hists = timed(f"histograms_{k}", lambda: partitioning.histograms(held[k], shapes[k]))
-        for kind, f in (("greedy", partitioning.greedy), ("maxmin", partitioning.maxmin)):
-            began = time.time()
-            spread[f"{k}_{kind}"] = {p: [round(partitioning.balance(f(hists[n], min(p, len(hists[n]))).loads)["std"], 1) for n in hists] for p in PARTS}
-            seconds[f"balance_{k}_{kind}"] = round(time.time() - began, 3)
-    factors = integer_factors(spark, shapes["purchase"], 10)
-    for strategy in ("broadcast", "shuffle", "arrow"):
-        timed(f"kernel_{strategy}", lambda: kernels.mttkrp(held["purchase"], factors, 1, strategy).write.format("noop").mode("overwrite").save())
-    detail |= {"seconds_per_sweep": steps, "std_nnz": spread}
+        if k in ("skewed", "uniform"):
+            own = held[k].where(~tensor.inside(snapshots.cuts(shapes[k], 0.75))).persist()
+            for kind in ("greedy", "maxmin"):
+                for p in PARTS:
+                    if not late(name := f"parts_{k}_{kind}_{p}"):
+                        algo = decompose.IncrementalCP(rank=10, max_iter=3, tol=0, parts=p, partitioner=kind)
+                        steps[name] = told(timed(name, lambda: algo.fit(own, shapes[k])))
+            own.unpersist()
+    detail |= {"steps": steps, "std_nnz": spread, "left_out": left_out}
     print(json.dumps({"metric": "headline workloads, total seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF_DIR.rstrip("/").rsplit("sf", 1)[-1], "detail": detail}))
     spark.stop()
 
 
-def scaling() -> None:
-    """Seconds per sweep of the static decomposition for 1, 2, 4, .. local cores, each in a process of its own."""
+_RUN = """
+import sys; sys.path.insert(0, {root!r})
+from pyspark.sql import SparkSession
+from growcp.operators import decompose
+from growcp.sources import workloads
+builder = SparkSession.builder.master({master!r}).config('spark.ui.enabled', 'false').config('spark.driver.memory', '6g').config('spark.sql.shuffle.partitions', '{workers}')
+for key, value in {settings!r}.items():
+    builder = builder.config(key, value)
+spark = builder.getOrCreate()
+spark.sparkContext.setLogLevel('OFF')
+for name, shape, cells in (('uniform', (5000, 5000, 5000), {cells}), ('small', (200, 200, 50), 50000)):
+    coo = workloads.uniform(spark, cells, shape).persist()
+    m = decompose.StaticCP(rank=10, max_iter=5, tol=0, parts={workers}).fit(coo, shape)
+    print('SECONDS', name, sorted(m.seconds[1:])[2])
+"""
+
+
+def _runs(kinds: dict[int, tuple[str, int, dict]], cells: int) -> dict:
+    """Median seconds per sweep, the first left out, for each number of workers, each in a process of its own."""
     import subprocess
 
-    code = (
-        "import sys; sys.path.insert(0, {0!r})\n"
-        "from pyspark.sql import SparkSession\n"
-        "from growcp.operators import decompose\nfrom growcp.sources import workloads\n"
-        "spark = SparkSession.builder.master('local[{1}]').config('spark.ui.enabled', 'false').config('spark.driver.memory', '6g').config('spark.sql.shuffle.partitions', '8').getOrCreate()\n"
-        "spark.sparkContext.setLogLevel('OFF')\ndecompose.CELL_TASK_ROWS = 400_000\n"
-        "for name, shape, cells in (('uniform', (5000, 5000, 5000), 4_000_000), ('small', (200, 200, 50), 50_000)):\n"
-        "    coo = workloads.uniform(spark, cells, shape).persist()\n"
-        "    m = decompose.StaticCP(rank=10, max_iter=3, tol=0, parts=8).fit(coo, shape)\n"
-        "    print('SECONDS', name, sorted(m.seconds)[1])\n"
-    )
-    cores, out = 1, {}
-    while cores <= int(CPUS):
+    out: dict = {}
+    for workers, (master, parts, settings) in kinds.items():
         try:
-            run = subprocess.run([sys.executable, "-c", code.format(ROOT, cores)], capture_output=True, text=True, timeout=600)
+            code = _RUN.format(root=ROOT, master=master, workers=parts, settings=settings, cells=cells)
+            run = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, timeout=1200)
             found = [x.split()[1:] for x in run.stdout.splitlines() if x.startswith("SECONDS")]
             for name, s in found:
-                out.setdefault(name, {})[cores] = round(float(s), 3)
+                out.setdefault(name, {})[workers] = round(float(s), 3)
             if not found:
-                out.setdefault("status", {})[cores] = "failed"
+                out.setdefault("status", {})[workers] = "failed"
         except subprocess.TimeoutExpired:
-            out.setdefault("status", {})[cores] = "timeout"
-        cores *= 2
-    print(json.dumps({"metric": "seconds per sweep by cores", "unit": "sec", "runs": out}))
+            out.setdefault("status", {})[workers] = "timeout"
+    return out
+
+
+def scaling() -> None:
+    cores = [c for c in (1, 2, 4, 8, 16, 32) if c <= int(CPUS)]
+    found = _runs({c: (f"local[{c}]", c, {}) for c in cores}, 4_000_000)
+    print(json.dumps({"metric": "seconds per sweep by cores", "unit": "sec", "runs": found}))
+
+
+def nodes(master: str) -> None:
+    """On a cluster whose nodes share ``BENCH_SHARED``: executors from 3 to 15, as many parts as executors have cores."""
+    cores, shared = int(os.environ.get("BENCH_EXECUTOR_CORES", "4")), os.environ["BENCH_SHARED"]
+    kinds = {n: (master, n * cores, {"spark.executor.instances": str(n), "spark.cores.max": str(n * cores), "spark.executor.cores": str(cores), "spark.checkpoint.dir": shared}) for n in (3, 6, 9, 12, 15)}
+    print(json.dumps({"metric": "seconds per sweep by executors", "unit": "sec", "runs": _runs(kinds, 500_000_000)}))
 
 
 if __name__ == "__main__":
-    scaling() if "--scaling" in sys.argv else main()
+    if "--scaling" in sys.argv:
+        scaling()
+    elif "--nodes" in sys.argv:
+        nodes(sys.argv[sys.argv.index("--nodes") + 1])
+    else:
+        main()

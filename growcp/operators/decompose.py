@@ -84,10 +84,11 @@ class IncrementalCP:
         """``arrived``: the non-zeros outside the box of ``prev`` (all of them without ``prev``)."""
         spark, order = arrived.sparkSession, order_of(arrived)
         began = time.time()
+        local = sum(shape) * self.rank * 8 <= LOCAL_FACTOR_BYTES if self.strategy == "auto" else self.strategy == "local"
         cells, model = self._partitioned(arrived.select(*(index(n) for n in range(1, order + 1)), "v"), tuple(shape))
-        norm = self._norm(cells)
+        cells = (kernels.packed(cells) if local else cells).persist()
+        norm = float(cells.agg(F.sum("norm" if local else F.col("v") * F.col("v"))).first()[0] or 0.0)
         model.partition_seconds = time.time() - began
-        local = sum(shape) * self.rank * 8 <= LOCAL_FACTOR_BYTES if self.strategy == "auto" else self.strategy == "local"
         if local:
             self._sweep_local(cells, shape, prev, model, norm)
         else:
@@ -96,16 +97,13 @@ class IncrementalCP:
         return model
 
     def _partitioned(self, coo: DataFrame, shape: tuple[int, ...]) -> tuple[DataFrame, Model]:
-        """The non-zeros in their blocks, held for all sweeps, and a model that knows how they lie."""
+        """The non-zeros in their blocks and a model that knows how they lie."""
         p = self.parts or partitioning.default_parts(coo.sparkSession, coo.count())
         maps, nnz = partitioning.divide(coo, shape, p, self.partitioner)
         self._tasks = self.tasks or p
         dealt, held = partitioning.place(partitioning.assign_cells(coo, maps), maps, self._tasks, self.partitioner)
         model = Model(shape, self.rank, {}, nnz_read=nnz, loads={n: m.loads for n, m in enumerate(maps, 1)}, task_loads=held)
-        return dealt.sortWithinPartitions("block", index(1)).persist(), model
-
-    def _norm(self, cells: DataFrame) -> float:
-        return float(cells.agg(F.sum(F.col("v") * F.col("v"))).first()[0] or 0.0)
+        return dealt.sortWithinPartitions("block", index(1)), model
 
     def _settled(self, model: Model, products: Products, norm: float, inner: float) -> bool:
         loss = products.loss_complement(norm, inner)

@@ -21,6 +21,8 @@ from growcp.session import ship_package
 BROADCAST_BYTES = 256 << 20
 #: Bytes of all tasks' partial sums together up to which they come to the driver without a shuffle.
 PARTIAL_BYTES = 64 << 20
+#: Non-zeros that a task packs into one row of arrays.
+PACKED = 1 << 18
 
 
 def rank_of(factor: DataFrame) -> int:
@@ -123,44 +125,90 @@ def split_rows(rows: DataFrame, old_size: int) -> tuple[DataFrame, DataFrame]:
     return rows.where(F.col("idx") < old_size), rows.where(F.col("idx") >= old_size)
 
 
+def packed(coo: DataFrame) -> DataFrame:
+    """The non-zeros of each task as arrays: rows (norm, p1.., v) of up to ``PACKED`` cells, whose indices and values
+    are binary, so that a sweep moves a few values a task instead of a row a cell; norm is the sum of squares."""
+    order = order_of(coo)
+    ship_package(coo.sparkSession)
+    columns = [f"p{n}" for n in range(1, order + 1)]
+
+    def whole(held):
+        arrays = [np.concatenate([b.column(c).to_numpy(zero_copy_only=False) for b in held]) for c in range(order + 1)]
+        v = arrays[-1].astype(np.float64)
+        blobs = [pa.array([a.astype(np.int64).tobytes()], pa.binary()) for a in arrays[:-1]] + [pa.array([v.tobytes()], pa.binary())]
+        return pa.RecordBatch.from_arrays([pa.array([float(v @ v)]), *blobs], names=["norm", *columns, "v"])
+
+    def run(batches):
+        held, rows = [], 0
+        for batch in batches:
+            held.append(batch)
+            rows += batch.num_rows
+            if rows >= PACKED:
+                yield whole(held)
+                held, rows = [], 0
+        if rows:
+            yield whole(held)
+
+    return coo.select(*(index(n) for n in range(1, order + 1)), "v").mapInArrow(run, ", ".join(["norm double", *(f"{c} binary" for c in columns), "v binary"]))
+
+
+def _arrays(batches, others: list[int], n: int, is_packed: bool):
+    """(indices of mode n, indices of the others, values) of each batch."""
+    for batch in batches:
+        if not is_packed:
+            columns = [batch.column(c).to_numpy(zero_copy_only=False) for c in range(len(others) + 2)]
+            yield columns[0], columns[1:-1], columns[-1]
+            continue
+        for blobs in zip(*(batch.column(c).to_pylist() for c in range(len(others) + 2))):
+            yield np.frombuffer(blobs[0], np.int64), [np.frombuffer(x, np.int64) for x in blobs[1:-1]], np.frombuffer(blobs[-1])
+
+
 def mttkrp_numpy(coo: DataFrame, factors: dict[int, np.ndarray], n: int, tasks: int | None = None) -> np.ndarray:
     """The kernel with factors of a checked size sent to tasks as arrays; the sums, as large as one factor, come back.
 
-    ``tasks``: how many tasks the tensor has, if known; few small partial sums need no shuffle.
+    ``coo`` may be ``packed``. ``tasks``: how many tasks the tensor has, if known; few small partial sums need no
+    shuffle and come as one value a task.
     """
     total = sum(f.nbytes for f in factors.values())
     if total > BROADCAST_BYTES:
         raise ValueError(f"factors of {total} bytes are not broadcast; use a joining strategy")
     spark = coo.sparkSession
     ship_package(spark)
-    others = [k for k in range(1, order_of(coo) + 1) if k != n]
+    is_packed = "p1" in coo.columns
+    others = [k for k in sorted(factors) if k != n]
     rows, rank = factors[n].shape
     shared = spark.sparkContext.broadcast({k: factors[k] for k in others})
+    few = rows * rank * 8 * (tasks or 1 << 20) <= PARTIAL_BYTES
     schema = StructType([StructField("idx", LongType()), *(StructField(f"m{r}", DoubleType()) for r in range(rank))])
 
     def run(batches):
-        held = shared.value
-        sums = None
-        for batch in batches:
-            v = batch.column(len(others) + 1).to_numpy(zero_copy_only=False)
-            at = batch.column(0).to_numpy(zero_copy_only=False)
-            part = v[:, None] * held[others[0]][batch.column(1).to_numpy(zero_copy_only=False)]
-            for j, k in enumerate(others[1:], 2):
-                part *= held[k][batch.column(j).to_numpy(zero_copy_only=False)]
+        held, sums = shared.value, None
+        for at, rest, v in _arrays(batches, others, n, is_packed):
+            part = v[:, None] * held[others[0]][rest[0]]
+            for k, i in zip(others[1:], rest[1:]):
+                part *= held[k][i]
             if sums is None:
-                sums = np.zeros((rows, rank))
+                sums = np.zeros((rank, rows))
             for r in range(rank):
-                sums[:, r] += np.bincount(at, weights=part[:, r], minlength=rows)
-        if sums is not None:
-            used = np.flatnonzero(sums.any(axis=1))
-            yield pa.RecordBatch.from_arrays([pa.array(used), *(pa.array(sums[used, r]) for r in range(rank))], names=schema.names)
-
-    partial = coo.select(index(n), *(index(k) for k in others), "v").mapInArrow(run, schema)
+                sums[r] += np.bincount(at, weights=part[:, r], minlength=rows)
+        if sums is None:
+            return
+        used = np.flatnonzero(sums.any(axis=0))
+        if few:
+            yield pa.RecordBatch.from_arrays([pa.array([used.tobytes()], pa.binary()), pa.array([sums[:, used].tobytes()], pa.binary())], names=["idx", "sums"])
+        else:
+            yield pa.RecordBatch.from_arrays([pa.array(used), *(pa.array(sums[r, used]) for r in range(rank))], names=schema.names)
+
+    letter = "p" if is_packed else "i"
+    partial = coo.select(*(f"{letter}{k}" for k in (n, *others)), "v").mapInArrow(run, "idx binary, sums binary" if few else schema)
     out = np.zeros((rows, rank))
-    if rows * rank * 8 * (tasks or 1 << 20) > PARTIAL_BYTES:  # else the few partial sums are added here
-        partial = partial.groupBy("idx").agg(*(F.sum(c).alias(c) for c in names(rank, "m")))
-    table = partial.toArrow()
-    np.add.at(out, table.column("idx").to_numpy(), np.stack([table.column(c).to_numpy() for c in names(rank, "m")], axis=1))
+    if few:
+        for x in partial.collect():
+            at = np.frombuffer(x.idx, np.int64)
+            out[at] += np.frombuffer(x.sums).reshape(rank, len(at)).T
+    else:
+        table = partial.groupBy("idx").agg(*(F.sum(c).alias(c) for c in names(rank, "m"))).toArrow()
+        out[table.column("idx").to_numpy()] = np.stack([table.column(c).to_numpy() for c in names(rank, "m")], axis=1)
     shared.destroy()
     return out
 

@@ -19,6 +19,7 @@ def test_tasks_hold_what_the_partitioner_dealt(spark, kind, p):
     coo = workloads.skewed(spark, SMALL).persist()
     algo = decompose.IncrementalCP(rank=2, parts=p, partitioner=kind)
     cells, model = algo._partitioned(coo, tensor.shape_of(coo))
+    cells = cells.persist()
     held = {r.task: r.n for r in cells.groupBy(F.spark_partition_id().alias("task")).agg(F.count(F.lit(1)).alias("n")).collect()}
     assert cells.rdd.getNumPartitions() == p and sum(held.values()) == coo.count()
     assert [held.get(k, 0) for k in range(p)] == model.task_loads.tolist()
@@ -56,7 +57,7 @@ def test_long_maps_are_joined(spark, monkeypatch):
 
 def test_sweeps_neither_route_again_nor_broadcast_unchecked(spark, monkeypatch):
     coo = stage(workloads.market(spark, SMALL), "market")
-    cells, _ = decompose.IncrementalCP(rank=3, parts=4)._partitioned(coo, (25, 25, 80))
+    cells = decompose.IncrementalCP(rank=3, parts=4)._partitioned(coo, (25, 25, 80))[0].persist()
     cells.count()
     routing = {k: stage(r, f"route{k}") for k, r in kernels.routes(cells).items()}
     factors = {n: stage(f, "factor") for n, f in tensor_queries.integer_factors(spark, (25, 25, 80)).items()}
@@ -132,7 +133,7 @@ def test_network_terms_bound_what_is_shuffled(spark):
     """Numbers that the model sends, eight bytes each and the rows' indices with them, against what Spark writes."""
     coo = workloads.purchase(spark, SMALL).persist()
     shape, nnz, rank, p = tensor.shape_of(coo), coo.count(), 4, 4
-    cells, _ = decompose.IncrementalCP(rank=rank, parts=p)._partitioned(coo, shape)
+    cells = decompose.IncrementalCP(rank=rank, parts=p)._partitioned(coo, shape)[0].persist()
     before = measures.shuffled_bytes(spark)
     cells.count()
     dealt = measures.shuffled_bytes(spark) - before
@@ -148,3 +149,17 @@ def test_network_terms_bound_what_is_shuffled(spark):
         swept = measures.shuffled_bytes(spark) - before
     rows = terms["retained_rows"] + terms["fresh_rows"]
     assert 0 < swept <= 8 * 12 * copies * rows
+
+
+def test_packed_blocks_give_the_same_sums(spark, monkeypatch):
+    coo = workloads.purchase(spark, SMALL).persist()
+    shape = tensor.shape_of(coo)
+    factors = {n: kernels.init_numpy(n, 0, s, 3) for n, s in enumerate(shape, 1)}
+    packed = kernels.packed(coo.repartition(3))
+    assert abs(packed.agg(F.sum("norm")).first()[0] - tensor.norm_sq(coo).first()[0]) < 1e-6
+    for n in (1, 2, 3):
+        want = kernels.mttkrp_numpy(coo, factors, n)
+        assert np.allclose(kernels.mttkrp_numpy(packed, factors, n, 3), want) and np.allclose(kernels.mttkrp_numpy(coo, factors, n, 3), want)
+        monkeypatch.setattr(kernels, "PARTIAL_BYTES", 10)
+        assert np.allclose(kernels.mttkrp_numpy(packed, factors, n, 3), want)
+        monkeypatch.undo()
