@@ -52,7 +52,7 @@ for _form in ("csv", "json", "orc", "parquet"):
 def store_roundtrip(spark, d):
     seq = snapshots.by_box_fraction(w.market(spark, d), SHAPE)
     formats.write_snapshots(seq, path := _path(spark, "snapshots"))
-    return snapshots.arrived(formats.read_snapshots(spark, path), 1)
+    return snapshots.arrived(formats.read_snapshots(spark, path), 5)
 
 
 def _scatter(i: str, salt: int, size: int) -> str:

@@ -556,11 +556,12 @@ def convergence_trace(spark, d):
 
 @query("sweep_parts")
 def sweep_parts(spark, d):
-    """Partitions per mode from 8 to 38, one task a part: how even the tasks are, and the loss, which they do not change."""
+    """Partitions per mode from 8 to 38, one task a part: how even the tasks are, and the loss, which they do
+    not change; the controls with 8."""
     coo, rows = w.skewed(spark, d).persist(), []
     shape = tensor.shape_of(coo)
     for kind in ("greedy", "maxmin", "range", "hash"):
-        for p in PS:
+        for p in PS if kind in ("greedy", "maxmin") else PS[:1]:
             m = decompose.IncrementalCP(rank=3, max_iter=1, parts=p, partitioner=kind).fit(coo, shape)
             spread = partitioning.balance(m.task_loads)
             rows.append((kind, p, len(m.task_loads), m.nnz_read, spread["std"], spread["imbalance"], m.history[-1]))
@@ -585,14 +586,11 @@ for _name, _build in (("purchase", w.purchase), ("skewed", w.skewed)):
 
 @query("planted_accuracy")
 def planted_accuracy(spark, d):
-    """A planted model of rank 3 under growing noise, grown in two steps: fit of both methods on the whole snapshot."""
+    """A planted model of rank 3 under growing noise, grown in one step: fit of both methods on the whole snapshot."""
     shape, rows = (20, 15, 10), []
     for noise in (0.0, 0.01, 0.1):
-        seq = snapshots.SnapshotSequence.by_box(w.planted(spark, shape, 3, noise).persist(), shape, (0.8, 0.9, 1.0))
+        seq = snapshots.SnapshotSequence.by_box(w.planted(spark, shape, 3, noise).persist(), shape, (0.8, 1.0))
         static = decompose.run_sequence(seq, decompose.StaticCP(rank=3, max_iter=40, tol=1e-7, parts=1), static=True)
-        start = static[:1]
-        for t in (1, 2):
-            start.append(decompose.IncrementalCP(rank=3, max_iter=10, tol=1e-6, parts=1).fit(seq.arrived(t), seq.shapes[t], start[-1]))
-        for t in (1, 2):
-            rows += [(noise, t, "static", measures.fit_of(seq.at(t), static[t])), (noise, t, "incremental", measures.fit_of(seq.at(t), start[t]))]
+        grown = decompose.IncrementalCP(rank=3, max_iter=10, tol=1e-6, parts=1).fit(seq.arrived(1), shape, static[0])
+        rows += [(noise, 1, "static", measures.fit_of(seq.at(1), static[1])), (noise, 1, "incremental", measures.fit_of(seq.at(1), grown))]
     return spark.createDataFrame(rows, "noise double, snap int, method string, fit double")

@@ -1,4 +1,5 @@
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -14,11 +15,63 @@ def tables():
     return open_tables(SMALL)
 
 
-@pytest.mark.parametrize("name", [n for n in CORE if n != "sequence_metrics"])
+def _falls(losses):
+    return all(y <= x * (1 + 1e-9) for x, y in zip(losses, losses[1:]))
+
+
+def _sequence(rows):
+    """The incremental runs read what arrived, the static ones all that is there; both start alike."""
+    runs = {}
+    for r in rows:
+        runs.setdefault(r.run, []).append(r)
+    for kind in {n.split("-")[1] for n in runs}:
+        grown, whole = (sorted(runs[f"{m}-{kind}"], key=lambda r: r.snap) for m in ("incremental", "static"))
+        assert [r.nnz_read for r in whole] == np.cumsum([r.nnz_read for r in grown]).tolist()
+        assert abs(grown[0].loss - whole[0].loss) <= 1e-6 * whole[0].loss and all(np.isfinite(r.loss) for r in grown + whole)
+
+
+def _sweep_parts(rows):
+    assert {r.parts for r in rows} == {8, 14, 20, 26, 32, 38} and all(r.tasks == r.parts for r in rows)
+    assert max(r.loss for r in rows) - min(r.loss for r in rows) <= 1e-6 * rows[0].loss
+    at = {(r.partitioner, r.parts): r.std_rows for r in rows}
+    assert all(at["maxmin", p] <= at["greedy", p] for _, p in at) and at["maxmin", 8] <= min(at["range", 8], at["hash", 8])
+
+
+def _planted(rows):
+    fit = {(r.noise, r.snap, r.method): r.fit for r in rows}
+    for noise, snap in {(n, t) for n, t, _ in fit}:
+        assert fit[noise, snap, "static"] >= 0.99 - 1.2 * noise and fit[noise, snap, "incremental"] >= fit[noise, snap, "static"] - 0.05
+
+
+def _trace(rows):
+    history = {k: [r.loss for r in sorted(rows, key=lambda r: r.sweep) if r.reuse == k] for k in (True, False)}
+    assert _falls(history[True]) and np.allclose(history[True], history[False], rtol=1e-9)
+
+
+#: What the rows of queries without SQL must satisfy.
+CHECKS = {
+    "incremental_fit": lambda rows: [sum(r.mode == n for r in rows) for n in (1, 2, 3)] == [25, 25, 80] or pytest.fail(),
+    "static_fit": lambda rows: [sum(r.mode == n for r in rows) for n in (1, 2, 3)] == [25, 25, 80] or pytest.fail(),
+    "sequence_metrics": _sequence,
+    "sequence_purchase": _sequence,
+    "sequence_skewed": _sequence,
+    "one_mode_sequence": lambda rows: len(rows) == 6 or pytest.fail(),
+    "mu_sweep": lambda rows: all(r.last_loss <= r.first_loss and r.fit <= 1 for r in rows) or pytest.fail(),
+    "rank_sweep": lambda rows: _falls([r.last_loss for r in sorted(rows, key=lambda r: r.setting)]) and all(r.last_loss <= r.first_loss for r in rows) or pytest.fail(),
+    "recommend_holdout": lambda rows: all(0 < r.mae <= r.rmse for r in rows) or pytest.fail(),
+    "convergence_trace": _trace,
+    "sweep_parts": _sweep_parts,
+    "planted_accuracy": _planted,
+    "stream_incremental_cp": lambda rows: [sum(r.mode == n for r in rows) for n in (1, 2, 3)] == [25, 25, 80] or pytest.fail(),
+    "agg_approx_distinct": lambda rows: rows or pytest.fail(),
+}
+
+
+@pytest.mark.parametrize("name", CORE)
 def test_query(spark, tables, name):
     sql = e.oracle_sql().get(name)
     if sql is None:
-        assert e.queries()[name](spark, SMALL).count() > 0
+        CHECKS[name](e.queries()[name](spark, SMALL).collect())
     else:
         compare(spark, tables, e.queries()[name], sql, SMALL)
 
@@ -37,4 +90,4 @@ def test_stream_score_of_many_users(spark, tmp_path):
 
 def test_entry(spark):
     rows = e.entry(spark)
-    assert rows.columns[:2] == ["mode", "idx"] and rows.count() == 20 + 20 + 64
+    assert rows.columns[:2] == ["mode", "idx"] and rows.count() == 25 + 25 + 80
