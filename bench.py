@@ -21,7 +21,7 @@ os.environ["PYTHONPATH"] = os.pathsep.join([ROOT, *filter(None, [os.environ.get(
 sys.path.insert(0, ROOT)
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-SECONDS = float(os.environ.get("BENCH_SECONDS", "420"))
+SECONDS = float(os.environ.get("BENCH_SECONDS", "300"))
 PARTS = (8, 14, 20, 26, 32, 38)
 SWEEPS = 5
 #: Non-zeros and mode sizes of the generated uniform tensor.

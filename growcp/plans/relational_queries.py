@@ -148,16 +148,16 @@ def join_range_partition(spark, d):
     return w.market(spark, d).join(F.broadcast(ranges), (F.col("i3") >= F.col("lo")) & (F.col("i3") < F.col("hi"))).groupBy("part").agg(rows_().alias("n"))
 
 
-@query("join_left_prev", f"SELECT i AS idx, coalesce(n, 0) AS new_cells FROM (SELECT unnest(range(19)) AS i) LEFT JOIN (SELECT i1, count(*) AS n FROM {Z} GROUP BY 1) ON i = i1")
+@query("join_left_prev", f"SELECT i AS idx, coalesce(n, 0) AS new_cells FROM (SELECT unnest(range({OLD[0]})) AS i) LEFT JOIN (SELECT i1, count(*) AS n FROM {Z} GROUP BY 1) ON i = i1")
 def join_left_prev(spark, d):
     new = market_complement(spark, d).groupBy(F.col("i1").alias("idx")).agg(rows_().alias("n"))
-    return spark.range(19).select(F.col("id").alias("idx")).join(new, "idx", "left").select("idx", F.coalesce("n", F.lit(0)).alias("new_cells"))
+    return spark.range(OLD[0]).select(F.col("id").alias("idx")).join(new, "idx", "left").select("idx", F.coalesce("n", F.lit(0)).alias("new_cells"))
 
 
-@query("join_full_outer", f"SELECT coalesce(a.i, b.i1) AS idx, a.i IS NOT NULL AS was, coalesce(n, 0) AS n FROM (SELECT unnest(range(19)) AS i) a FULL JOIN (SELECT i1, count(*) AS n FROM {Z} GROUP BY 1) b ON a.i = b.i1")
+@query("join_full_outer", f"SELECT coalesce(a.i, b.i1) AS idx, a.i IS NOT NULL AS was, coalesce(n, 0) AS n FROM (SELECT unnest(range({OLD[0]})) AS i) a FULL JOIN (SELECT i1, count(*) AS n FROM {Z} GROUP BY 1) b ON a.i = b.i1")
 def join_full_outer(spark, d):
     new = market_complement(spark, d).groupBy(F.col("i1").alias("idx")).agg(rows_().alias("n"))
-    old = spark.range(19).select(F.col("id").alias("idx"), F.lit(True).alias("had"))
+    old = spark.range(OLD[0]).select(F.col("id").alias("idx"), F.lit(True).alias("had"))
     return old.join(new, "idx", "full_outer").select("idx", F.coalesce("had", F.lit(False)).alias("was"), F.coalesce("n", F.lit(0)).alias("n"))
 
 
@@ -215,9 +215,9 @@ def agg_approx_distinct(spark, d):
     return w.purchase(spark, d).agg(*(F.approx_count_distinct(f"i{n}", 0.02).alias(f"s{n}") for n in (1, 2, 3)))
 
 
-@query("agg_cube_sub", f"SELECT i1 >= 19 AS a, i2 >= 19 AS b, i3 >= 60 AS c, count(*) AS n FROM {q.MARKET} GROUP BY CUBE (1, 2, 3)")
+@query("agg_cube_sub", f"SELECT i1 >= {OLD[0]} AS a, i2 >= {OLD[1]} AS b, i3 >= {OLD[2]} AS c, count(*) AS n FROM {q.MARKET} GROUP BY CUBE (1, 2, 3)")
 def agg_cube_sub(spark, d):
-    return w.market(spark, d).select((F.col("i1") >= 19).alias("a"), (F.col("i2") >= 19).alias("b"), (F.col("i3") >= 60).alias("c")).cube("a", "b", "c").agg(rows_().alias("n"))
+    return w.market(spark, d).select(*((F.col(f"i{n}") >= size).alias(x) for n, (size, x) in enumerate(zip(OLD, "abc"), 1))).cube("a", "b", "c").agg(rows_().alias("n"))
 
 
 @query("agg_rollup_geo", "SELECT r_name, n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)")
