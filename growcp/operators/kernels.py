@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, LongType, StructField, StructType
 
 from growcp.operators.tensor import index, order_of
-from growcp.session import ship_package
+from growcp.session import runtime_setting, ship_package
 
 #: Bytes of factor rows that are broadcast at most; larger factors are joined by shuffle or routed to cells.
 BROADCAST_BYTES = 256 << 20
@@ -203,7 +203,9 @@ def mttkrp_numpy(coo: DataFrame, factors: dict[int, np.ndarray], n: int, tasks:
     partial = coo.select(*(f"{letter}{k}" for k in (n, *others)), "v").mapInArrow(run, "idx binary, sums binary" if few else schema)
     out = np.zeros((rows, rank))
     if few:
-        for x in partial.collect():
+        with runtime_setting(spark, "spark.sql.adaptive.enabled", "false"), runtime_setting(spark, "spark.sql.codegen.wholeStage", "false"):
+            found = partial.collect()  # one stage over held blocks: nothing to plan anew or to compile
+        for x in found:
             at = np.frombuffer(x.idx, np.int64)
             out[at] += np.frombuffer(x.sums).reshape(rank, len(at)).T
     else:
