@@ -55,16 +55,12 @@ def store_roundtrip(spark, d):
     return snapshots.arrived(formats.read_snapshots(spark, path), 5)
 
 
-def _scatter(i: str, salt: int, size: int) -> str:
-    return f"((({i} * 1103515245 + 12345 + {salt * 7919}) % 2147483648 * 48271 + {salt}) % 2147483647 % {size})"
-
-
-@query("gen_uniform", q.coo([_scatter("i", n, s) for n, s in ((1, 40), (2, 30), (3, 20))], "count(*)", "(SELECT unnest(range(5000)) AS i)")[1:-1])
+@query("gen_uniform", q.uniform(5000, (40, 30, 20))[1:-1])
 def gen_uniform(spark, d):
     return w.uniform(spark, 5000, (40, 30, 20))
 
 
-@query("gen_skewed", q.coo([f"({_scatter('i', n, s)} * {_scatter('i', n + 10, s)}) // {s}" for n, s in ((1, 40), (2, 30), (3, 20))], "count(*)", "(SELECT unnest(range(5000)) AS i)")[1:-1])
+@query("gen_skewed", q.coo([f"({q.scatter('i', n, s)} * {q.scatter('i', n + 10, s)}) // {s}" for n, s in ((1, 40), (2, 30), (3, 20))], "count(*)", "(SELECT unnest(range(5000)) AS i)")[1:-1])
 def gen_skewed(spark, d):
     return w.generated_skew(spark, 5000, (40, 30, 20))
 

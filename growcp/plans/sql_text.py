@@ -16,11 +16,23 @@ ORDER_MONTH, SHIP_MONTH = MONTH.format("o_orderdate"), MONTH.format("l_shipdate"
 PURCHASE = coo(["o_custkey", "l_partkey", ORDER_MONTH], "sum(l_quantity)", _FACTS)
 PURCHASE4 = coo(["o_custkey", "l_partkey", "l_suppkey", ORDER_MONTH], "sum(l_quantity)", _FACTS)
 SUPPLY = coo(["l_suppkey", "l_partkey", SHIP_MONTH], "sum(l_quantity)", "lineitem")
+_BENT = f"(SELECT (i1 * i1 * i1) // (a * a) AS x1, (i2 * i2 * i2) // (b * b) AS x2, i3 AS x3, v AS x FROM {PURCHASE}, (SELECT max(i1) + 1 AS a, max(i2) + 1 AS b FROM {PURCHASE}))"
+SKEWED = coo(["x1", "x2", "x3"], "sum(x)", _BENT)
 MARKET = coo(["c_nationkey", "CAST(regexp_extract(p_brand, '([0-9]+)$', 1) AS BIGINT) - 1", ORDER_MONTH], "sum(l_quantity)", f"{_FACTS} JOIN part ON l_partkey = p_partkey JOIN customer ON o_custkey = c_custkey")
 _TYPES = "(SELECT event_type AS kind, row_number() OVER (ORDER BY event_type) - 1 AS type_no FROM (SELECT DISTINCT event_type FROM events))"
 HOUR = "(date_diff('second', TIMESTAMP '2024-01-01', date_trunc('second', ts)) // 3600)"
 ACTIVITY = coo(["user_id", "type_no", HOUR], "count(*)", f"events JOIN {_TYPES} ON event_type = kind")
 USER_TYPE = coo(["user_id", "type_no"], "count(*)", f"events JOIN {_TYPES} ON event_type = kind")
+
+
+def scatter(i: str, salt: int, size: int) -> str:
+    return f"((({i} * 1103515245 + 12345 + {salt * 7919}) % 2147483648 * 48271 + {salt}) % 2147483647 % {size})"
+
+
+def uniform(cells: int, shape: tuple[int, ...]) -> str:
+    return coo([scatter("i", n, s) for n, s in enumerate(shape, 1)], "count(*)", f"(SELECT unnest(range({cells})) AS i)")
+
+
 MARKET_SHAPE = (25, 25, 80)
 
 

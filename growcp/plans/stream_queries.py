@@ -61,10 +61,9 @@ def stream_slice_state(spark, d):
     return streams.drain(_events(spark, d).groupBy("user_id").agg(rows_().alias("nnz")), "complete")
 
 
-
 @query("stream_slice_counter", 'SELECT user_id AS "slice", count(*) AS nnz FROM events GROUP BY 1')
 def stream_slice_counter(spark, d):
-    return streams.drain(streams.slice_counters(_events(spark, d), "user_id"), "update").groupBy("slice").agg(F.max("nnz").alias("nnz"))
+    return streams.drain(streams.slice_counters(_events(spark, d), "user_id"), "update", store=streams.STATE_STORE).groupBy("slice").agg(F.max("nnz").alias("nnz"))
 
 
 @query("stream_late_side", f"SELECT late, count(*) AS n FROM (SELECT user_id < 40 AND {q.HOUR} < 360 AS late FROM (SELECT DISTINCT user_id, date_trunc('hour', ts) AS ts FROM events)) GROUP BY 1")

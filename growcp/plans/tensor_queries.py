@@ -423,26 +423,41 @@ def recommend_topk(spark, d):
     return recommend.recommend(integer_factor(spark, 1, shape[0]), integer_factor(spark, 2, shape[1]), 5, seen)
 
 
-def _x2(coo_sql: str, walk, ps) -> str:
-    parts = []
-    for p in ps:
+PS = (8, 14, 20, 26, 32, 38)
+#: Draws and mode sizes of the generated uniform tensor.
+UNIFORM = (50_000, (200, 150, 100))
+
+
+def _x2(coo_sql: str, walk, sizes=None) -> str:
+    """Spread of loads over the parts of each mode; sizes: of modes that may have fewer slices than parts."""
+    parts, walks = [], []
+    for p in PS:
         for n in (1, 2, 3):
-            parts.append(f"SELECT {p} AS p, {n} AS mode, stddev_pop(load) AS sd FROM (SELECT k, coalesce(sum(nnz), 0) AS load FROM (SELECT unnest(range(least({p}, {SHAPE[n - 1]}))) AS k) r LEFT JOIN w{n}_{p} ON part = k GROUP BY 1)")
-    walks = ", ".join(walk(f"w{n}_{p}", f"(SELECT i{n} AS idx, count(*) AS nnz FROM {coo_sql} GROUP BY 1)", min(p, SHAPE[n - 1])) for p in ps for n in (1, 2, 3))
-    return f"WITH RECURSIVE {walks} SELECT p, mode, round(sd, 6) AS std_nnz FROM ({' UNION ALL '.join(parts)})"
+            own = min(p, sizes[n - 1]) if sizes else p
+            walks.append(walk(f"w{n}_{p}", f"(SELECT i{n} AS idx, count(*) AS nnz FROM t GROUP BY 1)", own))
+            parts.append(f"SELECT {p} AS p, {n} AS mode, stddev_pop(load) AS sd FROM (SELECT k, coalesce(sum(nnz), 0) AS load FROM (SELECT unnest(range({own})) AS k) r LEFT JOIN w{n}_{p} ON part = k GROUP BY 1)")
+    return f"WITH RECURSIVE t AS MATERIALIZED (SELECT i1, i2, i3 FROM {coo_sql}), {', '.join(walks)} SELECT p, mode, round(sd, 6) AS std_nnz FROM ({' UNION ALL '.join(parts)})"
 
 
-PS = (8, 14, 20, 26, 32, 38)
-for _kind, _walk in (("greedy", q.walk_greedy), ("maxmin", q.walk_maxmin)):
+def balance_sweep(spark, coo: DataFrame, shape, kind: str) -> DataFrame:
+    """(p, mode, std_nnz) of a partitioner for every number of parts; a mode has no more parts than slices."""
+    f = {"greedy": partitioning.greedy, "maxmin": partitioning.maxmin}[kind]
+    hists = partitioning.histograms(coo, shape)
+    rows = [(p, n, round(partitioning.balance(f(hists[n], min(p, len(hists[n]))).loads)["std"], 6)) for p in PS for n in hists]
+    return spark.createDataFrame(rows, "p int, mode int, std_nnz double")
 
-    def _sweep_balance(spark, d, kind=_kind):
-        f = {"greedy": partitioning.greedy, "maxmin": partitioning.maxmin}[kind]
-        coo = w.market(spark, d)
-        hists = {n: partitioning.histogram(coo, n, SHAPE[n - 1]) for n in (1, 2, 3)}
-        rows = [(p, n, round(partitioning.balance(f(hists[n], min(p, SHAPE[n - 1])).loads)["std"], 6)) for p in PS for n in hists]
-        return spark.createDataFrame(rows, "p int, mode int, std_nnz double")
 
-    query(f"balance_sweep_{_kind}", _x2(q.MARKET, _walk, PS))(_sweep_balance)
+for _kind, _walk in (("greedy", q.walk_greedy), ("maxmin", q.walk_maxmin)):
+    query(f"balance_sweep_{_kind}", _x2(q.MARKET, _walk, SHAPE))(lambda spark, d, kind=_kind: balance_sweep(spark, w.market(spark, d), SHAPE, kind))
+    for _name, _source, _build in (
+        ("purchase", q.PURCHASE, w.purchase),
+        ("skewed", q.SKEWED, w.skewed),
+        ("uniform", q.uniform(*UNIFORM), lambda spark, d: w.uniform(spark, *UNIFORM)),
+    ):
+        query(f"balance_sweep_{_name}_{_kind}", _x2(_source, _walk))(
+            lambda spark, d, kind=_kind, build=_build: balance_sweep(spark, coo := build(spark, d), tensor.shape_of(coo), kind)
+        )
+    query(f"balance_sweep_tokens_{_kind}")(lambda spark, d, kind=_kind: balance_sweep(spark, coo := w.tokens(spark, d), tensor.shape_of(coo), kind))
 
 
 @query("cost_terms", f"SELECT CAST(3 * nnz * 10 AS DOUBLE) AS kernel, CAST(3 * 1000 AS DOUBLE) AS inverse, CAST(nnz + 15 * 3 * 100 + 3 * 20 * 10 + 3 * 4 * 10 AS DOUBLE) AS memory FROM (SELECT count(*) AS nnz FROM {Z})")

@@ -7,12 +7,15 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StatefulProcessor
 
 from growcp.operators import decompose, snapshots
 from growcp.operators.tensor import from_table, inside
-from growcp.session import staging_root
+from growcp.session import runtime_setting, ship_package, staging_root
 from growcp.sources.formats import FactorStore
 
+#: The state store that processors of arbitrary state need.
+STATE_STORE = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
 
@@ -28,8 +31,11 @@ def read_events(spark: SparkSession, path: str, files_per_batch: int | None = No
     return reader.parquet(path)
 
 
-def drain(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, int], None] | None = None) -> DataFrame | None:
-    """Run a stream over all that is there now. append, update: everything that was written; complete: the last state."""
+def drain(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, int], None] | None = None, store: str | None = None) -> DataFrame | None:
+    """Run a stream over all that is there now. append, update: everything that was written; complete: the last state.
+
+    store: class of the state store, if not the session's.
+    """
     spark = stream.sparkSession
     root = f"{staging_root(spark)}/growcp-{uuid.uuid4().hex}"
     schema, last = stream.schema, []
@@ -39,8 +45,9 @@ def drain(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, in
         last.append(number)
 
     writer = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{root}/state").trigger(availableNow=True)
-    run = writer.foreachBatch(each or keep).start()
-    run.awaitTermination()
+    with runtime_setting(spark, "spark.sql.streaming.stateStore.providerClass", store):
+        run = writer.foreachBatch(each or keep).start()
+        run.awaitTermination()
     if each is not None:
         return None
     if not last:
@@ -61,17 +68,27 @@ def split_late(batch: DataFrame, old_shape: tuple[int, ...], policy: str = "reje
     return batch.where(~inside(old_shape)), late
 
 
-def slice_counters(stream: DataFrame, key: str) -> DataFrame:
-    """Non-zeros per slice, kept as arbitrary state; a row for each slice that a batch touches."""
-    import pandas as pd
-    from pyspark.sql.streaming.state import GroupStateTimeout
+class SliceCounter(StatefulProcessor):
+    """Non-zeros of a slice as one value of state; a row for each slice that a batch touches."""
+
+    def init(self, handle) -> None:
+        self._nnz = handle.getValueState("nnz", "n long")
 
-    def update(own, frames, state):
-        n = (state.get[0] if state.exists else 0) + sum(len(f) for f in frames)
-        state.update((n,))
-        yield pd.DataFrame({"slice": [own[0]], "nnz": [n]})
+    def handleInputRows(self, key, rows, timerValues):
+        import pandas as pd
 
-    return stream.groupBy(key).applyInPandasWithState(update, "slice long, nnz long", "nnz long", "update", GroupStateTimeout.NoTimeout)
+        n = (self._nnz.get()[0] if self._nnz.exists() else 0) + sum(len(f) for f in rows)
+        self._nnz.update((n,))
+        yield pd.DataFrame({"slice": [key[0]], "nnz": [n]})
+
+    def close(self) -> None:
+        pass
+
+
+def slice_counters(stream: DataFrame, key: str) -> DataFrame:
+    """(slice, nnz) of the slices that a batch touches; the stream must run with ``STATE_STORE``."""
+    ship_package(stream.sparkSession)
+    return stream.select(key).groupBy(key).transformWithStateInPandas(SliceCounter(), "slice long, nnz long", "update", "None")
 
 
 class IncrementalStream:

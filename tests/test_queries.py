@@ -4,6 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as e
+from growcp.streaming import streams
 from tests.verify import compare, open_tables
 
 SMALL = "/root/testdata/sf0.001"
@@ -48,6 +49,38 @@ def _trace(rows):
     assert _falls(history[True]) and np.allclose(history[True], history[False], rtol=1e-9)
 
 
+def _brute_spread(kind):
+    """Deviations of part loads on the word tensor, by walking its slices one at a time."""
+    words = "SELECT doc_id AS i1, ('0x' || md5(word)[:4])::BIGINT AS i2, regexp_extract(source, '([0-9]+)$', 1)::BIGINT AS i3 FROM (SELECT doc_id, source, unnest(regexp_extract_all(lower(text), '[a-z]+')) AS word FROM documents)"
+    found = open_tables(SMALL).execute(f"SELECT DISTINCT * FROM ({words})").fetchnumpy()
+    out = {}
+    for n in (1, 2, 3):
+        nnz = np.bincount(np.asarray(found[f"i{n}"], dtype=np.int64))
+        for p in (8, 14, 20, 26, 32, 38):
+            loads, k = [0] * min(p, len(nnz)), 0
+            goal = nnz.sum() / len(loads)
+            for x in nnz.tolist() if kind == "greedy" else sorted(nnz.tolist(), reverse=True):
+                if kind == "maxmin":
+                    loads[loads.index(min(loads))] += x
+                    continue
+                last = k == len(loads) - 1
+                if not last and loads[k] and loads[k] + x >= goal and loads[k] + x - goal >= goal - loads[k]:
+                    k += 1
+                    last = k == len(loads) - 1
+                loads[k] += x
+                k += not last and loads[k] >= goal
+            out[p, n] = round(float(np.std(loads)), 6)
+    return out
+
+
+def _spread(kind):
+    def check(rows):
+        own, brute = {(r.p, r.mode): r.std_nnz for r in rows}, _brute_spread(kind)
+        assert own.keys() == brute.keys() and all(abs(own[k] - brute[k]) <= 1e-5 for k in brute)
+
+    return check
+
+
 #: What the rows of queries without SQL must satisfy.
 CHECKS = {
     "incremental_fit": lambda rows: [sum(r.mode == n for r in rows) for n in (1, 2, 3)] == [25, 25, 80] or pytest.fail(),
@@ -61,6 +94,8 @@ CHECKS = {
     "recommend_holdout": lambda rows: all(0 < r.mae <= r.rmse for r in rows) or pytest.fail(),
     "convergence_trace": _trace,
     "sweep_parts": _sweep_parts,
+    "balance_sweep_tokens_greedy": _spread("greedy"),
+    "balance_sweep_tokens_maxmin": _spread("maxmin"),
     "planted_accuracy": _planted,
     "stream_incremental_cp": lambda rows: [sum(r.mode == n for r in rows) for n in (1, 2, 3)] == [25, 25, 80] or pytest.fail(),
     "agg_approx_distinct": lambda rows: rows or pytest.fail(),
@@ -88,6 +123,16 @@ def test_stream_score_of_many_users(spark, tmp_path):
     assert e.queries()["stream_score"](spark, f"{tmp_path}/none").count() == 0
 
 
+def test_slice_counters_keep_state_over_batches(spark, tmp_path):
+    facts = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
+    users = [[1, 1, None], [2, 1], [None, 2, 2, 7]]
+    for own in users:
+        spark.createDataFrame([(0, None, u, None, None, None) for u in own], facts).coalesce(1).write.mode("append").parquet(f"{tmp_path}/events")
+    seen = streams.drain(streams.slice_counters(streams.read_events(spark, f"{tmp_path}/events", 1), "user_id"), "update", store=streams.STATE_STORE)
+    last = {r.slice: r.nnz for r in seen.groupBy("slice").agg(F.max("nnz").alias("nnz")).collect()}
+    assert last == {1: 3, 2: 3, 7: 1, None: 2} and seen.count() == 7
+
+
 def test_entry(spark):
     rows = e.entry(spark)
     assert rows.columns[:2] == ["mode", "idx"] and rows.count() == 25 + 25 + 80
