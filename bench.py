@@ -1,9 +1,9 @@
 """Headline workloads, timed; prints one JSON line.
 
 Seconds per sweep of the incremental and the static decomposition (both partitioners) over the growth steps of the
-stand-in tensors, rank 10, forgetting factor 0.8, at most ``SWEEPS`` sweeps a step, with the time of partitioning and
-the spread of non-zeros over tasks; seconds per sweep by number of parts; balance sweeps; kernels by strategy. Runs
-that would begin after ``BENCH_SECONDS`` are listed as left out.
+stand-in tensors, rank 10, forgetting factor 0.8, at most ``SWEEPS`` sweeps a step (mean, and median without the first),
+with the time of partitioning and the spread of non-zeros over tasks; seconds per sweep by number of parts; balance sweeps; kernels by strategy. Runs
+that would begin after ``BENCH_SECONDS`` are listed as left out. ``BENCH_TENSORS`` names the tensors to run.
 
 ``--scaling``: seconds per sweep by local cores. ``--nodes MASTER``: the same on a cluster by number of executors
 (3, 6, .. 15), of ``BENCH_EXECUTOR_CORES`` cores each.
@@ -52,16 +52,18 @@ def main() -> None:
         seconds[name] = round(time.time() - began, 3)
         return out
 
-    tensors = {"purchase": workloads.purchase, "skewed": workloads.skewed, "supply": workloads.supply, "market": workloads.market, "uniform": lambda s, d: workloads.uniform(s, *UNIFORM)}
+    tensors = {"purchase": workloads.purchase, "skewed": workloads.skewed, "uniform": lambda s, d: workloads.uniform(s, *UNIFORM), "supply": workloads.supply, "market": workloads.market}
+    tensors = {k: f for k, f in tensors.items() if k in os.environ.get("BENCH_TENSORS", k).split(",")}
     stage(workloads.market(spark, SF_DIR), "warm")
     held = {k: timed(f"ingest_{k}", lambda f=f: stage(f(spark, SF_DIR), k)).persist() for k, f in tensors.items()}  # read, joined, summed, written
     shapes = {k: tensor.shape_of(t) for k, t in held.items()}
-    warm = decompose.IncrementalCP(rank=10, max_iter=1).fit(held["market"], shapes["market"])
+    first = next(iter(held))
+    warm = decompose.IncrementalCP(rank=10, max_iter=1).fit(held[first], shapes[first])
     assert warm.history
     steps: dict[str, list] = {}
 
     def told(m) -> dict:
-        return {"nnz": m.nnz_read, "sweep": round(m.seconds_per_iteration, 3), "sweeps": len(m.seconds), "partition": round(m.partition_seconds, 3), "tasks": len(m.task_loads), "task_std": round(partitioning.balance(m.task_loads)["std"], 1)}
+        return {"nnz": m.nnz_read, "sweep": round(m.seconds_per_iteration, 3), "median": round(sorted(m.seconds[1:] or m.seconds)[len(m.seconds[1:] or m.seconds) // 2], 3), "sweeps": len(m.seconds), "partition": round(m.partition_seconds, 3), "tasks": len(m.task_loads), "task_std": round(partitioning.balance(m.task_loads)["std"], 1)}
 
     def late(name) -> bool:
         if time.time() - begun > SECONDS:
@@ -69,9 +71,9 @@ def main() -> None:
             return True
         return False
 
-    factors = integer_factors(spark, shapes["purchase"], 10)
-    maps, _ = partitioning.divide(held["purchase"], shapes["purchase"], int(CPUS), "maxmin")
-    blocks = partitioning.place(partitioning.assign_cells(held["purchase"], maps), maps, int(CPUS), "maxmin")[0].persist()
+    factors = integer_factors(spark, shapes[first], 10)
+    maps, _ = partitioning.divide(held[first], shapes[first], int(CPUS), "maxmin")
+    blocks = partitioning.place(partitioning.assign_cells(held[first], maps), maps, int(CPUS), "maxmin")[0].persist()
     routing = {k: stage(r, f"route{k}") for k, r in kernels.routes(blocks).items()}
     for strategy in ("broadcast", "shuffle", "arrow", "cell"):
         timed(f"kernel_{strategy}", lambda: kernels.mttkrp(blocks, factors, 1, strategy, routing=routing).write.format("noop").mode("overwrite").save())
@@ -83,6 +85,14 @@ def main() -> None:
             began = time.time()
             spread[f"{k}_{kind}"] = {p: [round(partitioning.balance(f(hists[n], min(p, len(hists[n]))).loads)["std"], 1) for n in hists] for p in PARTS}
             seconds[f"balance_{k}_{kind}"] = round(time.time() - began, 3)
+    for k in [k for k in ("skewed", "uniform") if k in held]:
+        own = held[k].where(~tensor.inside(snapshots.cuts(shapes[k], 0.75))).persist()
+        for p in PARTS:
+            for kind in ("greedy", "maxmin"):
+                if not late(name := f"parts_{k}_{kind}_{p}"):
+                    algo = decompose.IncrementalCP(rank=10, max_iter=3, tol=0, parts=p, partitioner=kind)
+                    steps[name] = told(timed(name, lambda: algo.fit(own, shapes[k])))
+        own.unpersist()
     for k in tensors:
         seq = snapshots.SnapshotSequence.by_box(held[k], shapes[k])
         seq.df = seq.df.persist()
@@ -97,14 +107,6 @@ def main() -> None:
                 except Exception as e:  # that a method fails at a size is a result
                     steps[name] = [{"failed": str(e)[:200]}]
         seq.df.unpersist()
-        if k in ("skewed", "uniform"):
-            own = held[k].where(~tensor.inside(snapshots.cuts(shapes[k], 0.75))).persist()
-            for kind in ("greedy", "maxmin"):
-                for p in PARTS:
-                    if not late(name := f"parts_{k}_{kind}_{p}"):
-                        algo = decompose.IncrementalCP(rank=10, max_iter=3, tol=0, parts=p, partitioner=kind)
-                        steps[name] = told(timed(name, lambda: algo.fit(own, shapes[k])))
-            own.unpersist()
     detail |= {"steps": steps, "std_nnz": spread, "left_out": left_out}
     print(json.dumps({"metric": "headline workloads, total seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF_DIR.rstrip("/").rsplit("sf", 1)[-1], "detail": detail}))
     spark.stop()

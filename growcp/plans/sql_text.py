@@ -26,7 +26,8 @@ USER_TYPE = coo(["user_id", "type_no"], "count(*)", f"events JOIN {_TYPES} ON ev
 
 
 def scatter(i: str, salt: int, size: int) -> str:
-    return f"((({i} * 1103515245 + 12345 + {salt * 7919}) % 2147483648 * 48271 + {salt}) % 2147483647 % {size})"
+    spread = f"(({i} * {pow(48271, salt + 3, 2147483647)} + 12345) % 2147483647)"
+    return f"({spread} * {spread} % 2147483629 % {size})"
 
 
 def uniform(cells: int, shape: tuple[int, ...]) -> str:

@@ -108,8 +108,10 @@ def chat(spark, sf_dir) -> DataFrame:
 
 
 def scatter(column: Column, salt: int, size: int) -> Column:
-    """Integer hash of an id into 0..size-1, the same in any engine."""
-    return ((column * 1103515245 + 12345 + salt * 7919) % 2147483648 * 48271 + salt) % 2147483647 % size
+    """Integer hash of an id into 0..size-1, the same in any engine; a multiplier for each salt and a square in between,
+    so that hashes of one id under different salts have little to do with each other."""
+    spread = (column * pow(48271, salt + 3, 2147483647) + 12345) % 2147483647
+    return spread * spread % 2147483629 % size
 
 
 def uniform(spark, cells: int, shape: tuple[int, ...]) -> DataFrame:

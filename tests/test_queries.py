@@ -4,6 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as e
+from growcp.sources import workloads
 from growcp.streaming import streams
 from tests.verify import compare, open_tables
 
@@ -133,6 +134,15 @@ def test_slice_counters_keep_state_over_batches(spark, tmp_path):
     assert last == {1: 3, 2: 3, 7: 1, None: 2} and seen.count() == 7
 
 
+def test_uniform_cells_are_uniform(spark):
+    coo = workloads.uniform(spark, 20_000, (40, 30, 20)).toPandas()
+    expected = 24_000 * (1 - np.exp(-20_000 / 24_000))
+    assert abs(len(coo) - expected) < 0.02 * expected and coo.v.sum() == 20_000
+    for a, b in (("i1", "i2"), ("i1", "i3"), ("i2", "i3")):
+        assert abs(np.corrcoef(coo[a], coo[b])[0, 1]) < 0.03
+    assert all(coo.groupby(c).v.sum().std() < 1.5 * coo.groupby(c).v.sum().mean() ** 0.5 for c in ("i1", "i2", "i3"))
+
+
 def test_entry(spark):
     rows = e.entry(spark)
     assert rows.columns[:2] == ["mode", "idx"] and rows.count() == 25 + 25 + 80
