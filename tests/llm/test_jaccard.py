@@ -145,3 +145,39 @@ def test_heap_merge_equals_counting():
         want = {d: n for d in range(40) if (n := sum(w for one, w in zip(lists, weight) if d in one)) >= need}
         found, got = jaccard_join._merged(docs, begin, end, weight, need)
         assert dict(zip(found.tolist(), got.tolist())) == want
+
+
+def test_linked_sets_send_an_equal_part():
+    """Of sets that link, however they differ, some part is sent by both."""
+    rng = np.random.default_rng(3)
+    for trial in range(3000):
+        size = int(rng.integers(2, 60)) if trial % 2 else int(np.exp(rng.uniform(1, 8)))
+        pool = rng.permutation(np.unique(rng.integers(0, 1 << 63, 2 * size).astype(np.uint64) << np.uint64(1)))
+        gone = int(rng.integers(0, size // 4 + 1))
+        come = int(rng.integers(0, max(1, (size - gone) * 4 // 3 - size + 1)))
+        one, two = np.sort(pool[:size]), np.sort(pool[gone : size + come])
+        if gone + come == 0 or 100 * (size - gone) < 75 * (size + come):
+            continue
+        hashes, ends = np.concatenate([one, two]), np.array([0, len(one), len(one) + len(two)])
+        level = (hashes >> np.uint64(61)).astype(np.uint8)
+        sent = (set(), set())
+        for role in jaccard_join._roles(np.diff(ends)):
+            sign, who, _ = jaccard_join._signed(hashes, ends, level, role)
+            for i in (0, 1):
+                sent[i].update(sign[who == i].tolist())
+        assert sent[0] & sent[1], (len(one), len(two))
+
+
+def test_texts_that_share_one_shingle_in_a_crowded_table_do_not_meet(spark, monkeypatch):
+    """With as few counters as a large table leaves, a shingle in common does not chain texts into one cluster."""
+    rng = random.Random(21)
+    phrases = [" ".join(f"c{rng.randrange(10**6)}" for _ in range(5)) for _ in range(400)]
+    texts = [" ".join(rng.choice(phrases) if k % 75 == 0 else f"w{rng.randrange(10**7)}" for k in range(300)) for _ in range(600)]
+    texts += [t + " more" for t in texts[:5]]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    level = np.full(jaccard_join.COUNTERS, 60, dtype=np.uint8)
+    with jaccard_join.runtime_setting(spark, "spark.sql.execution.arrow.maxRecordsPerBatch", "1000"):
+        met = jaccard_join._chained(df.select("text"), level, 250_000, 0).groupBy("root").count().agg({"count": "max"}).first()[0]
+    assert met < 200
+    rows = list(enumerate(texts))
+    assert sorted(map(tuple, jaccard_join.jaccard_components(df).collect())) == brute(rows)
