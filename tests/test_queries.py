@@ -146,3 +146,18 @@ def test_uniform_cells_are_uniform(spark):
 def test_entry(spark):
     rows = e.entry(spark)
     assert rows.columns[:2] == ["mode", "idx"] and rows.count() == 25 + 25 + 80
+
+
+@pytest.mark.parametrize("name", ["agg_vector_sum"])
+def test_rows_come_from_a_given_table(spark, tmp_path, name):
+    """Half the tables give another result, the one that SQL gives on them."""
+    for t in ("customer", "part", "orders"):
+        rows = spark.read.parquet(f"{SMALL}/{t}.parquet")
+        key = {"customer": "c_nationkey", "part": "p_partkey", "orders": "o_custkey"}[t]
+        rows.where(F.col(key) % 2 == 0).coalesce(1).write.parquet(f"{tmp_path}/{t}.parquet")
+    con = duckdb.connect()
+    for t in ("customer", "part", "orders"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{tmp_path}/{t}.parquet/*.parquet'")
+    compare(spark, con, e.queries()[name], e.oracle_sql()[name], str(tmp_path))
+    ordered = lambda at: sorted(map(str, e.queries()[name](spark, at).collect()))
+    assert ordered(SMALL) != ordered(str(tmp_path))
