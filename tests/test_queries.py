@@ -148,7 +148,7 @@ def test_entry(spark):
     assert rows.columns[:2] == ["mode", "idx"] and rows.count() == 25 + 25 + 80
 
 
-@pytest.mark.parametrize("name", ["agg_vector_sum", "balance_sweep_uniform_greedy", "balance_sweep_uniform_maxmin", "gen_uniform", "fn_array_dot", "fn_array_hadamard", "gen_skewed", "loss_old_box", "owner_rows", "pivot_rank", "reconstruct_full"])
+@pytest.mark.parametrize("name", ["agg_vector_sum", "balance_sweep_uniform_greedy", "balance_sweep_uniform_maxmin", "gen_uniform", "fn_array_dot", "fn_array_hadamard", "gen_skewed", "loss_old_box", "owner_rows", "pivot_rank", "reconstruct_full", "sql_functions"])
 def test_rows_come_from_a_given_table(spark, tmp_path, name):
     """Half the tables give another result, the one that SQL gives on them."""
     for t in ("customer", "part", "orders"):
