@@ -181,3 +181,70 @@ def test_texts_that_share_one_shingle_in_a_crowded_table_do_not_meet(spark, monk
     assert met < 200
     rows = list(enumerate(texts))
     assert sorted(map(tuple, jaccard_join.jaccard_components(df).collect())) == brute(rows)
+
+
+def test_a_group_that_meets_in_many_tasks_is_told_about_once(spark, monkeypatch):
+    """Near copies meet in nearly every task; the links that tasks tell do not grow with their number."""
+    rng = random.Random(31)
+    texts = family(rng, 400, 120, 3)
+    told = []
+    whole = jaccard_join.components
+    monkeypatch.setattr(jaccard_join, "components", lambda links: told.append(links.count()) or whole(links))
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    level = np.full(jaccard_join.COUNTERS, 60, dtype=np.uint8)
+    with jaccard_join.runtime_setting(spark, "spark.sql.shuffle.partitions", "40"):
+        found = jaccard_join._chained(df.select("text"), level, 40_000, 0)
+        assert found.count() == len(set(texts))
+    assert max(told) < 10 * len(set(texts))
+
+
+def test_waves_send_each_posting_once():
+    import pyarrow as pa
+    from types import SimpleNamespace
+
+    rng = random.Random(6)
+    texts = [t for n in (3, 9, 40, 300, 2000) for t in family(rng, 4, n, 3)]
+    batch = pa.RecordBatch.from_arrays([pa.array(texts), pa.array([7] * len(texts))], names=["text", "cluster"])
+    level = SimpleNamespace(value=np.full(jaccard_join.COUNTERS, 60, dtype=np.uint8).tobytes())
+
+    def sent(again, *waves):
+        out = []
+        for b in jaccard_join._postings(level, np.ones(256, np.int32), 16, again, *waves)([batch]):
+            for part, posts in zip(b.column(0).to_pylist(), b.column(3).to_pylist()):
+                out += [(part, *p) for p in np.frombuffer(posts, dtype=jaccard_join._POSTING).tolist()]
+        return out
+
+    for again, scans in ((0, jaccard_join.SCANS), (1, jaccard_join.SCANS_AGAIN)):
+        got, after = [], None
+        for waves in scans:
+            mine = sent(again, waves, after)
+            assert {part // 16 for part, *_ in mine} <= set(range(len(waves)))
+            got += [(part % 16, *rest) for part, *rest in mine]
+            after = waves[-1]
+        assert sorted(got) == sorted(sent(again))
+
+
+def test_links_folded_a_few_at_a_time():
+    import pyarrow as pa
+
+    rng = random.Random(8)
+    links = [(i, i + 1) for i in range(100)] + [(500, 500 + i) for i in range(1, 60)]
+    rng.shuffle(links)
+    batches = [pa.RecordBatch.from_arrays([pa.array(x) for x in zip(*links[i : i + 7])], names=["a", "b"]) for i in range(0, len(links), 7)]
+    for most in (0, 10, 1000):
+        (out,) = components._stars(iter(batches), most)
+        assert dict(zip(*(c.to_pylist() for c in out.columns))) == {**dict.fromkeys(range(101), 0), **dict.fromkeys(range(500, 560), 500)}
+    assert not list(components._stars(iter([]), 10))
+
+
+def test_staging_leaves_no_shuffle_files(spark):
+    import time
+
+    files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles
+    shuffles = lambda: sum(files().apply(i).getName().startswith("shuffle_") for i in range(files().size()))
+    before = shuffles()
+    jaccard_join.stage(spark.range(1000).repartition(3, "id"), "few")
+    until = time.time() + 20
+    while shuffles() > before and time.time() < until:
+        time.sleep(0.2)
+    assert shuffles() <= before
