@@ -241,7 +241,7 @@ def test_staging_leaves_no_shuffle_files(spark):
     import time
 
     files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles
-    shuffles = lambda: sum(files().apply(i).getName().startswith("shuffle_") for i in range(files().size()))
+    shuffles = lambda: files().mkString("|").count("/shuffle_")  # noqa: E731  one call, as files come and go
     before = shuffles()
     jaccard_join.stage(spark.range(1000).repartition(3, "id"), "few")
     until = time.time() + 20
