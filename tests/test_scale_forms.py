@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from growcp.functions import expressions
-from growcp.operators import decompose, dictionary, kernels, measures, partitioning, ranks, recommend, snapshots, tensor
+from growcp.operators import blocks, decompose, dictionary, kernels, measures, partitioning, ranks, recommend, snapshots, tensor
 from growcp.plans import checks, tensor_queries
 from growcp.session import runtime_setting, stage
 from growcp.sources import formats, workloads
@@ -163,3 +163,42 @@ def test_packed_blocks_give_the_same_sums(spark, monkeypatch):
         monkeypatch.setattr(kernels, "PARTIAL_BYTES", 10)
         assert np.allclose(kernels.mttkrp_numpy(packed, factors, n, 3), want)
         monkeypatch.undo()
+
+
+def test_factors_of_a_hundred_megabytes_stay_arrays(spark, monkeypatch):
+    """60 times sf 0.1 has 168 MB of factors; as frames, the first of twelve steps took minutes there."""
+    monkeypatch.setattr(decompose.IncrementalCP, "_sweep_frames", None)
+    shape, rng = (600_000, 900_000, 80), np.random.default_rng(3)
+    at = [rng.integers(0, s, 3000) for s in shape]
+    rows = {tuple(int(x) for x in k): float(v) for *k, v in zip(*at, rng.integers(1, 9, 3000))}
+    coo = spark.createDataFrame([(*k, v) for k, v in rows.items()], "i1 long, i2 long, i3 long, v double")
+    model = decompose.IncrementalCP(rank=10, max_iter=1, parts=3).fit(coo, shape)
+    keys, v = np.array(list(rows)).T, np.array(list(rows.values()))
+    y = np.prod([model.factors[n][keys[n - 1]] for n in (1, 2, 3)], axis=0).sum(axis=1)
+    loss = v @ v - 2 * v @ y + np.prod([f.T @ f for f in model.factors.values()], axis=0).sum()
+    assert model.task_loads.sum() == len(rows) and abs(model.history[0] - loss) <= 1e-6 * loss
+
+
+@pytest.mark.parametrize("kind", ["greedy", "maxmin"])
+def test_packed_cells_lie_where_rows_do(spark, kind):
+    coo = workloads.skewed(spark, SMALL).persist()
+    shape, algo = tensor.shape_of(coo), decompose.IncrementalCP(rank=2, parts=5, partitioner=kind)
+    want, one = algo._partitioned(coo, shape)
+    got, other = algo._packed(coo, shape)
+    assert one.task_loads.tolist() == other.task_loads.tolist() and one.nnz_read == other.nnz_read
+    rows = {tuple(r[:4]): r[4] for r in want.select("i1", "i2", "i3", "v", F.spark_partition_id()).collect()}
+    seen = 0
+    for r in got.select("p1", "p2", "p3", "v", F.spark_partition_id().alias("task")).collect():
+        cells = list(zip(*(np.frombuffer(r[c], np.int32).tolist() for c in ("p1", "p2", "p3")), np.frombuffer(r.v).tolist()))
+        assert cells == sorted(cells) and all(rows[c] == r.task for c in cells)
+        seen += len(cells)
+    assert seen == len(rows)
+
+
+def test_packed_cells_beyond_the_drivers_are_dealt_by_hash(spark, monkeypatch):
+    coo = workloads.market(spark, SMALL).persist()
+    algo = decompose.IncrementalCP(rank=2, parts=4)
+    monkeypatch.setattr(partitioning, "DRIVER_CELLS", 20)
+    cells, model = algo._packed(coo, (25, 25, 80))
+    assert model.task_loads is None and abs(cells.agg(F.sum("norm")).first()[0] - tensor.norm_sq(coo).first()[0]) < 1e-3
+    assert blocks.slice_counts(cells, (25, 25, 80))[3].tolist() == partitioning.histogram(coo, 3, 80).tolist()
