@@ -202,3 +202,44 @@ def test_packed_cells_beyond_the_drivers_are_dealt_by_hash(spark, monkeypatch):
     cells, model = algo._packed(coo, (25, 25, 80))
     assert model.task_loads is None and abs(cells.agg(F.sum("norm")).first()[0] - tensor.norm_sq(coo).first()[0]) < 1e-3
     assert blocks.slice_counts(cells, (25, 25, 80))[3].tolist() == partitioning.histogram(coo, 3, 80).tolist()
+
+
+def test_large_modes_are_summed_by_their_parts(spark, monkeypatch):
+    """Copies whose tasks are a mode's parts give the grid's factors, and no task's sums are added to another's."""
+    at = F.col("id")
+    cells = spark.range(70_000).select((at * 3).alias("i1"), (at * 7 % 50).alias("i2"), (at % 7).alias("i3"), (at % 5 + F.when(at < 9, 0.1).otherwise(1)).alias("v"))
+    coo, shape, algo = cells.persist(), (210_000, 60, 7), decompose.IncrementalCP(rank=2, parts=3, max_iter=2, tol=0)
+    want = algo.fit(coo, shape)
+    monkeypatch.setattr(kernels, "PARTIAL_BYTES", 10)
+    held, model = algo._packed(coo, shape)
+    row = held.first()
+    assert sorted(algo._owned) == [1, 2, 3] and len(row.p1) == 2 * len(row.p2) == 2 * len(row.p3)
+    monkeypatch.setattr(blocks, "slice_counts", lambda *a, whole=blocks.slice_counts(kernels.packed(coo), shape): whole)
+    monkeypatch.setattr(kernels, "added_up", None)
+    got = algo.fit(coo, shape)
+    assert got.task_loads.sum() == 70_000 and got.nnz_read == 70_000 and np.allclose(got.history, want.history, rtol=1e-9)
+    assert all(np.allclose(got.factors[n], want.factors[n]) for n in (1, 2, 3))
+
+
+def test_packed_sequence_has_the_same_steps(spark):
+    coo = workloads.skewed(spark, SMALL).persist()
+    shape = tensor.shape_of(coo)
+    seq = snapshots.SnapshotSequence.by_box(coo, shape)
+    arrays = seq.packed()
+    for step in (0, 3, 5):
+        for rows, got in ((seq.at(step), arrays.at(step)), (seq.arrived(step), arrays.arrived(step))):
+            counts = blocks.slice_counts(got, shape)
+            assert all(counts[n].tolist() == partitioning.histogram(rows, n, shape[n - 1]).tolist() for n in (1, 2, 3))
+            assert abs(got.agg(F.sum("norm")).first()[0] - tensor.norm_sq(rows).first()[0]) < 1e-3
+    algo = decompose.IncrementalCP(rank=2, parts=2, max_iter=1)
+    want, got = (algo.fit(s.arrived(0), seq.shapes[0]) for s in (seq, arrays))
+    assert np.allclose(want.history, got.history) and want.nnz_read == got.nnz_read
+    with pytest.raises(ValueError):
+        decompose.IncrementalCP(rank=2, strategy="cell").fit(arrays.arrived(0), seq.shapes[0])
+
+
+def test_purchase_sizes_are_those_of_its_cells(spark, tmp_path):
+    assert workloads.purchase_sizes(spark, SMALL) == tensor.shape_of(workloads.purchase(spark, SMALL))[:2]
+    spark.sql("SELECT id o_orderkey, id * 2000 o_custkey, timestamp'1995-03-01' o_orderdate FROM range(5)").write.parquet(f"{tmp_path}/orders.parquet")
+    spark.sql("SELECT id l_orderkey, id * 5 l_partkey, id l_suppkey, if(id < 4, 1D, null) l_quantity FROM range(5)").write.parquet(f"{tmp_path}/lineitem.parquet")
+    assert workloads.purchase_sizes(spark, str(tmp_path)) == (6001, 16)
