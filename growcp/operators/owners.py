@@ -21,8 +21,9 @@ def layout(hist: np.ndarray, part: np.ndarray) -> np.ndarray:
 class OwnedMode:
     """Mode n of a packed tensor, dealt by its parts to as many tasks.
 
-    The driver gets the rows of slices with non-zeros on their way to the tasks of the other modes, one mode at a time,
-    and products; it keeps neither the previous rows nor the new ones.
+    Rows of slices with non-zeros go to the tasks of the other modes by files in the shared folder, and the driver gets
+    products alone. Where Python has no access to that folder's file system, they are broadcast: the driver gets them one
+    mode at a time and does not keep them.
     """
 
     def __init__(self, packed: DataFrame, n: int, part: np.ndarray, tasks: int, used: dict[int, np.ndarray], rank: int, seed: int, old: DataFrame | None = None, old_size: int = 0):
@@ -87,27 +88,33 @@ class OwnedMode:
         with runtime_setting(spark, "spark.sql.adaptive.enabled", "false"), runtime_setting(spark, "spark.sql.codegen.wholeStage", "false"), runtime_setting(spark, "spark.sql.execution.arrow.maxRecordsPerBatch", "1"):
             return frame.toArrow().to_batches()
 
-    def _gathered(self, columns: list[str], work) -> tuple[np.ndarray, np.ndarray]:
-        """Rows of the used slices, and numbers added up over the tasks in their order, of what ``work`` returns."""
+    def _told(self, columns: list[str], work) -> tuple:
+        """Rows of the used slices as tasks receive them (None if there are none), and numbers added up over the tasks in
+        their order, of what ``work`` returns."""
+        folder = kernels.shared_folder(self.spark)
 
         def told(task, batches):
             rows, numbers = work(task, batches)
-            blobs = [pa.array([np.ascontiguousarray(x).tobytes()], pa.binary()) for x in (rows, numbers)]
+            held = b"" if not len(rows) else kernels.write_rows(folder, rows).encode() if folder else np.ascontiguousarray(rows).tobytes()
+            blobs = [pa.array([x], pa.binary()) for x in (held, numbers.tobytes())]
             yield pa.RecordBatch.from_arrays([pa.array([task.number], pa.int32()), *blobs], names=["task", "rows", "numbers"])
 
         found = self._arrow(self._run(columns, told, "task int, rows binary, numbers binary"))
-        out, sums = np.empty((int(self.bounds[-1]), self.rank)), {}
-        whole = False
+        files, sums, rows = [], {}, None
         while found:
             batch = found.pop()  # let go of as it is copied
             for k in range(batch.num_rows):
-                t = batch.column(0)[k].as_py()
-                rows = np.frombuffer(batch.column(1)[k].as_buffer()).reshape(-1, self.rank)
+                t, held = batch.column(0)[k].as_py(), batch.column(1)[k].as_buffer()
                 sums[t] = np.frombuffer(batch.column(2)[k].as_buffer()).copy()
-                whole = len(rows) > 0 or whole
-                if len(rows):
-                    out[self.bounds[t] : self.bounds[t + 1]] = rows
-        return out if whole else out[:0], sum(sums[t] for t in sorted(sums))
+                if held.size and folder:
+                    files.append((int(self.bounds[t]), held.to_pybytes().decode()))
+                elif held.size:
+                    rows = np.empty((int(self.bounds[-1]), self.rank)) if rows is None else rows
+                    rows[self.bounds[t] : self.bounds[t + 1]] = np.frombuffer(held).reshape(-1, self.rank)
+        numbers = sum(sums[t] for t in sorted(sums))
+        if files:
+            return kernels.RowFiles(folder, sorted(files), int(self.bounds[-1]), self.rank), numbers
+        return None if rows is None else kernels.send_rows(self.spark, rows), numbers
 
     def _columns(self) -> list[str]:
         return ["idx", "rows", *(f"p{k}" for k in (self.n, *(k for k in range(1, self.order + 1) if k != self.n))), "v"]
@@ -117,8 +124,8 @@ class OwnedMode:
         for k, held in enumerate((products.retained, products.fresh, products.cross)):
             held[self.n] = numbers[k * r2 : (k + 1) * r2].reshape(self.rank, self.rank)
 
-    def start(self, products: Products, rows: bool = True) -> np.ndarray:
-        """The start rows of the used slices (without ``rows`` none): previous ones and fresh ones."""
+    def start(self, products: Products, rows: bool = True):
+        """The start rows of the used slices (without ``rows`` none), previous ones and fresh ones, as tasks receive them."""
 
         def work(task, batches):
             task.hold(list(blocks.rows_held(batches)))
@@ -126,14 +133,14 @@ class OwnedMode:
             found = np.concatenate([task.old[task.at], task.start(task.used[task.kept :])]) if rows else np.zeros((0, task.old.shape[1]))
             return found, np.concatenate([x.ravel() for x in (gram, fresh.T @ fresh, gram)])
 
-        out, numbers = self._gathered(["idx", "rows"], work)
+        out, numbers = self._told(["idx", "rows"], work)
         self._put(products, numbers)
         products.previous[self.n] = products.retained[self.n].copy()
         return out
 
-    def update(self, products: Products, mu: float, sent: dict) -> tuple[np.ndarray, float]:
-        """The mode's rows solved, and its products with them: rows of the used slices, and the inner product of the
-        tensor and the model."""
+    def update(self, products: Products, mu: float, sent: dict) -> tuple:
+        """The mode's rows solved, and its products with them: rows of the used slices as tasks receive them, and the
+        inner product of the tensor and the model."""
         others = [k for k in range(1, self.order + 1) if k != self.n]
         tables = [sent[k] for k in others]
         weigh, solve = products.retained_solver(self.n, mu)
@@ -150,7 +157,7 @@ class OwnedMode:
             inner = np.array([(m * rows).sum()])
             return rows, np.concatenate([x.ravel() for x in (kept.T @ kept, fresh.T @ fresh, task.old.T @ kept, inner)])
 
-        out, numbers = self._gathered(self._columns(), work)
+        out, numbers = self._told(self._columns(), work)
         self._put(products, numbers)
         return out, float(numbers[-1])
 
@@ -163,7 +170,7 @@ class OwnedMode:
             inner = (m * kernels.received(own)[task.lo : task.hi]).sum()
             return m[:0], np.array([inner])
 
-        return float(self._gathered(self._columns(), work)[1][0])
+        return float(self._told(self._columns(), work)[1][0])
 
     def factor(self, sent) -> DataFrame:
         """All rows of the mode (``blocks.ROWS_FORM``): those of used slices as ``sent``, retained ones without cells from
@@ -175,7 +182,7 @@ class OwnedMode:
             kept = (task.old @ solved[0]) @ solved[1] if solved else task.old.copy()
             fresh_idx = task.fresh()
             fresh = np.zeros((len(fresh_idx), kept.shape[1])) if solved else task.start(fresh_idx)
-            rows = kernels.received(sent)[task.lo : task.hi]
+            rows = kernels.received(sent)[task.lo : task.hi] if task.hi > task.lo else np.zeros((0, kept.shape[1]))
             kept[task.at] = rows[: task.kept]
             fresh[np.searchsorted(fresh_idx, task.used[task.kept :])] = rows[task.kept :]
             yield from blocks.packed_rows(np.concatenate([task.old_idx, fresh_idx]), np.concatenate([kept, fresh]))
