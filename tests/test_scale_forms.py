@@ -243,3 +243,30 @@ def test_purchase_sizes_are_those_of_its_cells(spark, tmp_path):
     spark.sql("SELECT id o_orderkey, id * 2000 o_custkey, timestamp'1995-03-01' o_orderdate FROM range(5)").write.parquet(f"{tmp_path}/orders.parquet")
     spark.sql("SELECT id l_orderkey, id * 5 l_partkey, id l_suppkey, if(id < 4, 1D, null) l_quantity FROM range(5)").write.parquet(f"{tmp_path}/lineitem.parquet")
     assert workloads.purchase_sizes(spark, str(tmp_path)) == (6001, 16)
+
+
+def test_large_factors_pass_the_driver_by(spark, monkeypatch):
+    """60 times sf 0.1 has 168 MB of factors, which the driver held for each of twelve steps."""
+    from pyspark.sql.classic.dataframe import DataFrame
+
+    coo = workloads.skewed(spark, SMALL).persist()
+    shape, kind = tensor.shape_of(coo), {"rank": 10, "parts": 2, "max_iter": 2}
+    seq = snapshots.SnapshotSequence.by_box(coo, shape, (0.9, 1.0)).packed()
+    want = decompose.run_sequence(seq, decompose.IncrementalCP(**kind))
+    monkeypatch.setattr(kernels, "PARTIAL_BYTES", 10)
+    to_driver, fitted, fit, arrow = [], [], decompose.IncrementalCP.fit, DataFrame.toArrow
+    monkeypatch.setattr(DataFrame, "toArrow", lambda self: to_driver.append(arrow(self)) or to_driver[-1])
+    monkeypatch.setattr(decompose.IncrementalCP, "fit", lambda self, *a: fitted.append(fit(self, *a)) or fitted[-1])
+    algo = decompose.IncrementalCP(**kind)
+    algo.gather = False
+    got = decompose.run_sequence(seq, algo)
+    assert max(t.nbytes for t in to_driver) < min(shape) * 10 * 8 and not any(isinstance(f, np.ndarray) for m in fitted for f in m.factors.values())
+    monkeypatch.undo()
+    for a, b in zip(got, want):
+        assert np.allclose(a.history, b.history, rtol=1e-9) and all(np.allclose(a.array(n), b.factors[n]) for n in (1, 2, 3))
+        assert all(a.frame(spark, n).count() == a.shape[n - 1] for n in (1, 2, 3))
+    paths = [f.inputFiles()[0] for m in got for f in m.factors.values()]
+    monkeypatch.setattr(kernels, "PARTIAL_BYTES", 10)
+    monkeypatch.setattr(kernels, "shared_folder", lambda _: None)  # Python has no access to the folder: rows are broadcast
+    sent = decompose.run_sequence(seq, algo, keep=False)
+    assert [m.history for m in sent] == [m.history for m in got] and not any(m.factors for m in sent) and len(paths) == 6
