@@ -30,13 +30,15 @@ class OwnedMode:
         self.spark, self.n, self.rank, self.seed, self.old_size, self.order = packed.sparkSession, n, rank, seed, old_size, len(used)
         self.size = len(part)
         self.bounds = np.concatenate([[0], np.cumsum(np.bincount(part[used[n]], minlength=tasks))]).astype(np.int64)
-        self.cells = blocks.owned(packed, n, part, tasks, used, old).persist()
+        cells, self.dealt = blocks.owned(packed, n, part, tasks, used, old)
+        self.cells = cells.persist()
         self.layout = self.spark.sparkContext.broadcast((self.bounds, used[n].astype(np.int32), part.astype(np.int32)))
         self.solved: tuple | None = None
 
     def unpersist(self) -> None:
         self.cells.unpersist()
-        self.layout.destroy()
+        for x in (self.layout, self.dealt):
+            x.destroy()
 
     def _task(self):
         """What the functions below do in a task, without this object."""
